@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
+from .op1_toxicity import op1_toxicity
+from .op3_quality import op3_quality_classifier
+from .op4_langid import op4_language_id
+from .op5_bpe import op5_bpe_round_trip
 from .op7_exact import OP7_SQL, op7_exact_dedup
 from .op9_rules import op9_quality_rules
 from .op10_mix import OP10_SQL, op10_mix_sources
 
-QUERIES = {f.__name__: f for f in (op7_exact_dedup, op9_quality_rules, op10_mix_sources)}
+QUERIES = {
+    f.__name__: f for f in (op1_toxicity, op3_quality_classifier, op4_language_id, op5_bpe_round_trip, op7_exact_dedup, op9_quality_rules, op10_mix_sources)
+}
 
 ORACLES = {"op7_exact_dedup": OP7_SQL, "op10_mix_sources": OP10_SQL}
