@@ -14,6 +14,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .bytecnn import WINDOW, ByteCnn, by_blocks, cut, sum_by, windows
 from .common import crc_bucket, table, text_buffer
@@ -52,7 +53,7 @@ def train(samples: list[tuple], seed: int = 1) -> tuple[ByteCnn, list[str]] | No
 def predict(docs: DataFrame, model: tuple[ByteCnn, list[str]] | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """id, lang_pred and score of every row."""
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.coalesce(F.col(text_col).rlike(r"\p{L}"), F.lit(False)).alias("lettered"))
-    kind = rows.schema["id"].dataType.simpleString()
+    shape = T.StructType([T.StructField("id", rows.schema["id"].dataType), T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
 
     def mapper(batches):
         for batch in batches:
@@ -75,7 +76,7 @@ def predict(docs: DataFrame, model: tuple[ByteCnn, list[str]] | None, id_col: st
                 score = np.where(lettered, q.max(1), 0.0)
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(best.tolist(), pa.string()), pa.array(score.astype(float), pa.float64())], ["id", "lang_pred", "score"])
 
-    return rows.mapInArrow(mapper, f"id {kind}, lang_pred string, score double").withColumnRenamed("id", id_col)
+    return rows.mapInArrow(mapper, shape).withColumnRenamed("id", id_col)
 
 
 def held_out(column: str = "doc_id"):
