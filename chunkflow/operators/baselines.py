@@ -178,7 +178,7 @@ def sequential_sql(spark: SparkSession, cands: DataFrame, streams: DataFrame, sp
         SELECT k, n_bytes, cands, -1, CAST(0 AS BIGINT), CAST(0 AS BIGINT) FROM {view}
         UNION ALL
         SELECT k, n_bytes, cands, no + 1, cut,
-               coalesce(element_at(filter(cands, x -> x >= cut + {spec.min} AND x <= least(cut + {spec.max}, n_bytes)), 1), least(cut + {spec.max}, n_bytes))
+               coalesce(try_element_at(filter(cands, x -> x >= cut + {spec.min} AND x <= least(cut + {spec.max}, n_bytes)), 1), least(cut + {spec.max}, n_bytes))
         FROM walk WHERE cut < n_bytes)
       SELECT k.*, no AS chunk_no, start, cut AS end, cut - start AS len FROM walk WHERE no >= 0"""
     return spark.sql(sql)
