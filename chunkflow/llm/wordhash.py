@@ -12,7 +12,7 @@ import zstandard
 from .common import mix64
 
 #: Bytes of text that are hashed at once; a single longer text is taken alone.
-BLOCK_BYTES = 3 << 20
+BLOCK_BYTES = 1 << 20
 BASE, BASE2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)  # fixed odd values
 _TABLE = mix64(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93)) | np.uint64(1)
 _powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
@@ -60,7 +60,9 @@ class Words:
             raw = np.where((raw >= 65) & (raw <= 90), raw + 32, raw).astype(np.uint8)
         up, down = powers(BASE, n + 1)
         sums = np.zeros(n + 1, np.uint64)
-        np.cumsum(_TABLE[raw] * up[:n], out=sums[1:])
+        terms = _TABLE[raw]
+        terms *= up[:n]
+        np.cumsum(terms, out=sums[1:])
         self.hash = mix64((sums[self.end] - sums[self.start]) * down[self.start] + (self.end - self.start).astype(np.uint64))
 
     def windows(self, size: int, second: bool = False) -> np.ndarray:
@@ -71,8 +73,12 @@ class Words:
         up, down = powers(base, n + 1)
         sums = np.zeros(n + 1, np.uint64)
         np.cumsum(h * up[:n], out=sums[1:])
-        to = np.minimum(np.arange(n) + size, n)
-        return mix64((sums[to] - sums[:n]) * down[:n] + np.uint64(size))
+        ahead = np.full(n, sums[n], np.uint64)
+        ahead[: max(n - size + 1, 0)] = sums[size:]
+        ahead -= sums[:n]
+        ahead *= down[:n]
+        ahead += np.uint64(size)
+        return mix64(ahead)
 
     def room(self, size: int) -> np.ndarray:
         """Whether ``size`` words are left in the row from each word on."""
