@@ -24,53 +24,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import SPACE, Scratch, shuffle_width, table, text_buffer
-from .wordhash import Words, blocks, bucket_of, pack, unpack
+from .runs import NO_ID, RUN, emit_runs, later_places, meet_runs, place_lists, repeated
+from .wordhash import Words, blocks
 
 #: Words of a window; words of an anchor; the period and its perfect difference cover (fixed values).
 WINDOW, ANCHOR, PERIOD = 20, 8, 13
 COVER = (0, 1, 3, 9)
-NO_ID = np.iinfo(np.int64).max
-RUN = "bucket int, run binary, id long, places array<int>"
-_RUN_SCHEMA = pa.schema([("bucket", pa.int32()), ("run", pa.binary()), ("id", pa.int64()), ("places", pa.list_(pa.int32()))])
-_PLACES = pa.schema([("id", pa.int64()), ("places", pa.list_(pa.int32()))])
-
-
-def _lists(ids: np.ndarray, places: np.ndarray) -> tuple[pa.Array, pa.Array]:
-    """(id, list of places), one row per id."""
-    order = np.lexsort((places, ids))
-    ids, places = ids[order], places[order]
-    at = np.flatnonzero(np.r_[True, ids[1:] != ids[:-1]]) if len(ids) else np.zeros(0, np.int64)
-    return pa.array(ids[at], pa.int64()), pa.ListArray.from_arrays(pa.array(np.r_[at, len(ids)].astype(np.int32)), pa.array(places.astype(np.int32)))
-
-
-def _repeated(*keys: np.ndarray) -> np.ndarray:
-    """For sorted keys: whether a row equals the one before it."""
-    same = np.ones(max(len(keys[0]) - 1, 0), bool)
-    for k in keys:
-        same &= k[1:] == k[:-1]
-    return np.r_[False, same] if len(keys[0]) else np.zeros(0, bool)
-
-
-def _later(again: np.ndarray, ids: np.ndarray, places: np.ndarray) -> np.ndarray:
-    """Rows whose group starts at another (id, place); identical rows hold one place and do not repeat each other."""
-    first = np.flatnonzero(~again)
-    lead = np.repeat(first, np.diff(np.r_[first, len(again)]))
-    return again & ((ids != ids[lead]) | (places != places[lead]))
-
-
-def _emit(h: np.ndarray, columns: list[np.ndarray], ids: np.ndarray, places: np.ndarray, buckets: int, known: np.ndarray):
-    """Packed runs by hash range; places that are known to repeat pass through any range."""
-    which = bucket_of(h, buckets)
-    order = np.argsort(which, kind="stable")
-    edges = np.searchsorted(which[order], np.arange(buckets + 1))
-    full = [b for b in range(buckets) if edges[b] < edges[b + 1]]
-    runs = [pack([c[o] for c in columns], ids[o], places[o]) for b in full for o in [order[edges[b] : edges[b + 1]]]]
-    yield pa.RecordBatch.from_arrays([pa.array(full, pa.int32()), pa.array(runs, pa.binary()), pa.nulls(len(full), pa.int64()), pa.nulls(len(full), pa.list_(pa.int32()))], schema=_RUN_SCHEMA)
-    if len(known):
-        i, p = _lists(known[:, 0], known[:, 1])
-        yield pa.RecordBatch.from_arrays([pa.array(i.to_numpy() % buckets, pa.int32()), pa.nulls(len(i), pa.binary()), i, p], schema=_RUN_SCHEMA)
-
-
 def _anchors(buckets: int):
     on_cover = np.zeros(PERIOD, bool)
     on_cover[list(COVER)] = True
@@ -87,40 +46,16 @@ def _anchors(buckets: int):
                 h = (w.windows(ANCHOR)[at] >> np.uint64(16)) << np.uint64(16)  # 48 bits: anchors only select
                 order = np.argsort(h, kind="stable")
                 h, at = h[order], at[order]
-                again = _repeated(h)
+                again = repeated(h)
                 doubled = again | np.r_[again[1:], False]
                 known = np.column_stack([ids[a:b][w.row[at[doubled]]], w.place[at[doubled]]])
                 h, at = h[~again], at[~again]
                 six = [(h >> np.uint64(32)).astype("<u4"), ((h >> np.uint64(16)) & np.uint64(0xFFFF)).astype("<u2")]
-                yield from _emit(h, six, ids[a:b][w.row[at]], w.place[at], buckets, known)
+                yield from emit_runs(h, six, ids[a:b][w.row[at]], w.place[at], buckets, known)
 
     return mapper
 
 
-def _meet(kinds: list[str], all_of_group: bool):
-    """Grouped mapper over one hash range: places of hashes met more than once (all of them, or all but the first)."""
-
-    def merge(group: pa.Table) -> pa.Table:
-        passed = group.filter(group.column("id").is_valid()).select(["id", "places"])
-        blobs = [x for x in group.column("run").to_pylist() if x is not None]
-        out = [passed.cast(_PLACES)]
-        if blobs:
-            cols, ids, places = unpack(blobs, kinds)
-            order = np.lexsort((places, ids, *cols[::-1]))
-            cols, ids, places = [c[order] for c in cols], ids[order], places[order]
-            again = _repeated(*cols)
-            hit = again | np.r_[again[1:], False] if all_of_group else _later(again, ids, places)
-            if hit.any():
-                out.append(pa.Table.from_arrays(list(_lists(ids[hit], places[hit])), schema=_PLACES))
-        return pa.concat_tables(out)
-
-    return merge
-
-
-def _place_lists(found: DataFrame) -> DataFrame:
-    return found.groupBy("id").agg(F.array_distinct(F.flatten(F.collect_list("places"))).alias("places"))
-
-
 def _windows(buckets: int):
     """Full windows over repeated anchors, collapsed within the block."""
 
@@ -146,11 +81,11 @@ def _windows(buckets: int):
                 doc, place = ids[a:b][w.row[at]], w.place[at]
                 order = np.lexsort((place, doc, h2, h))
                 h, h2, doc, place = h[order], h2[order], doc[order], place[order]
-                again = _repeated(h, h2)
-                later = _later(again, doc, place)
+                again = repeated(h, h2)
+                later = later_places(again, doc, place)
                 known = np.column_stack([doc[later], place[later]])
                 keep = ~again
-                yield from _emit(h[keep], [h[keep].astype("<u8"), h2[keep]], doc[keep], place[keep], buckets, known)
+                yield from emit_runs(h[keep], [h[keep].astype("<u8"), h2[keep]], doc[keep], place[keep], buckets, known)
 
     return mapper
 
@@ -179,13 +114,13 @@ def repeated_places(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataF
     """(texts over repeated anchors with id, tag, text, places; starts of windows that occur earlier, by id)."""
     buckets = shuffle_width(docs.sparkSession)
     runs = docs.select("id", "text").mapInArrow(_anchors(buckets), RUN)
-    live = _place_lists(runs.groupBy("bucket").applyInArrow(_meet(["<u4", "<u2"], True), "id long, places array<int>"))
+    live = place_lists(runs.groupBy("bucket").applyInArrow(meet_runs(["<u4", "<u2"], True), "id long, places array<int>"))
     live = scratch.keep(live, "live")
     scratch.sweep()
     texts = scratch.keep(docs.withColumn("tag", F.xxhash64("text")).join(live, "id"), "texts")
     scratch.sweep()
     windows = texts.select("id", "text", "places").mapInArrow(_windows(buckets), RUN)
-    found = _place_lists(windows.groupBy("bucket").applyInArrow(_meet(["<u8", "<u4"], False), "id long, places array<int>"))
+    found = place_lists(windows.groupBy("bucket").applyInArrow(meet_runs(["<u8", "<u4"], False), "id long, places array<int>"))
     return texts.select("id", "tag", "text"), scratch.keep(found, "found")
 
 

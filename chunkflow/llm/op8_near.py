@@ -21,12 +21,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, mix64, table, text_buffer
+from .common import Scratch, mix64, shuffle_width, table, text_buffer
 from .components import components
+from .runs import NO_ID, RUN, emit_runs, meet_runs, place_lists, repeated
 from .wordhash import Words, blocks
 
 BINS, ROWS = 128, 4
-NO_ID = np.iinfo(np.int64).max
 _SEED2 = np.uint64(0x8CB92BA72F3D8DD7)
 _VALUE_BITS = np.uint64(40)
 
@@ -121,22 +121,49 @@ def _verify(share: int):
     def mapper(batches):
         for batch in batches:
             left, right = batch.column("left"), batch.column("right")
-            linked = []
+            common, linked = [], []
             for i in range(batch.num_rows):
                 x, y = np.frombuffer(left[i].as_buffer(), np.uint64), np.frombuffer(right[i].as_buffer(), np.uint64)
                 both = np.sort(np.concatenate([x, y]), kind="stable")
-                common = int((both[1:] == both[:-1]).sum())
-                linked.append(100 * common >= share * (len(both) - common))
-            yield batch.select(["a", "b"]).filter(pa.array(linked, pa.bool_()))
+                common.append(int((both[1:] == both[:-1]).sum()))
+                linked.append(100 * common[-1] >= share * (len(both) - common[-1]))
+            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), pa.array(common, pa.int64()), pa.array(linked, pa.bool_())], ["a", "b", "common", "linked"])
 
     return mapper
 
 
-def verified(pairs: DataFrame, sets: DataFrame, share: int) -> DataFrame:
-    """The pairs (a, b) whose sets have at least ``share`` percent in common."""
+def compared(pairs: DataFrame, sets: DataFrame, share: int) -> DataFrame:
+    """The pairs (a, b) with the number of shingles in common, and whether these are ``share`` percent of the union."""
     left = sets.select(F.col("id").alias("a"), F.col("shingles").alias("left"))
     right = sets.select(F.col("id").alias("b"), F.col("shingles").alias("right"))
-    return pairs.select("a", "b").join(right, "b").join(left, "a").mapInArrow(_verify(share), "a long, b long")
+    return pairs.select("a", "b").join(right, "b").join(left, "a").mapInArrow(_verify(share), "a long, b long, common long, linked boolean")
+
+
+def _shared(buckets: int):
+    """Runs of the shingles of sets; a shingle's place is its index in the set."""
+
+    def mapper(batches):
+        for batch in batches:
+            raw, offsets = text_buffer(batch.column("shingles"))
+            ids = batch.column("id").to_numpy(zero_copy_only=False)
+            for a, b in blocks(offsets):
+                h = np.frombuffer(raw[offsets[a] : offsets[b]].tobytes(), np.uint64)
+                sizes = np.diff(offsets[a : b + 1]) // 8
+                doc, place = np.repeat(ids[a:b], sizes), np.arange(len(h)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+                order = np.argsort(h, kind="stable")
+                h, doc, place = h[order], doc[order], place[order]
+                again = repeated(h)
+                doubled = again | np.r_[again[1:], False]
+                yield from emit_runs(h[~again], [h[~again].astype("<u8")], doc[~again], place[~again], buckets, np.column_stack([doc[doubled], place[doubled]]))
+
+    return mapper
+
+
+def shared_counts(sets: DataFrame) -> DataFrame:
+    """id, m: how many of a set's shingles other sets hold, too. No partner can have more in common with it."""
+    runs = sets.select("id", "shingles").mapInArrow(_shared(shuffle_width(sets.sparkSession)), RUN)
+    met = runs.groupBy("bucket").applyInArrow(meet_runs(["<u8"], True), "id long, places array<int>")
+    return place_lists(met).select("id", F.size("places").cast("long").alias("m"))
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, share: int = 80) -> DataFrame:
@@ -156,12 +183,14 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     scratch.drop("met")
     centers = met.groupBy("key").agg(F.max(F.struct("meets", (-F.col("rep")).alias("order"), "n")).alias("c")).select("key", (-F.col("c.order")).alias("center"), F.col("c.n").alias("center_n"))
     fits = "100 * least(n, other_n) >= {s} * greatest(n, other_n)".format(s=share)
-    first = met.join(scratch.keep(centers, "centers"), "key").withColumnRenamed("center_n", "other_n").where(f"rep <> center and {fits}").select(F.least("rep", "center").alias("a"), F.greatest("rep", "center").alias("b"))
+    centers = scratch.keep(centers, "centers")
+    first = met.join(centers, "key").withColumnRenamed("center_n", "other_n").where(f"rep <> center and {fits}").select(F.least("rep", "center").alias("a"), F.greatest("rep", "center").alias("b"))
     first = scratch.keep(first.distinct(), "pairs")
     wanted = scratch.keep(met.select(F.col("rep").alias("id")).distinct(), "wanted")
     sets = scratch.keep(rows.join(wanted, "id", "left_semi").mapInArrow(_sets(size), "id long, shingles binary").dropDuplicates(["id"]), "sets")
     scratch.sweep()
-    links = scratch.keep(verified(first, sets, share), "links")
+    tried = scratch.keep(compared(first, sets, share), "tried")
+    links = tried.where("linked").select("a", "b")
     scratch.sweep()
     united = scratch.keep(components(links, scratch), "united")
     # pairs of different components that still share a bucket
@@ -169,10 +198,25 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     tagged = scratch.keep(tagged, "tagged")
     open_ = scratch.keep(tagged.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).where("lo <> hi and size > 2").select("key"), "open")
     still = scratch.keep(tagged.join(open_, "key"), "still")
-    other = still.select("key", F.col("rep").alias("other"), F.col("n").alias("other_n"), F.col("component").alias("other_component"))
-    rest = still.join(other, "key").where(f"rep < other and component <> other_component and {fits}").select(F.col("rep").alias("a"), F.col("other").alias("b")).distinct()
+    common = shared_counts(sets.join(still.select(F.col("rep").alias("id")).distinct(), "id", "left_semi"))
+    still = still.join(common.withColumnRenamed("id", "rep"), "rep").join(centers.select("key", "center"), "key")
+    # what a member has in common with its bucket's center is known from the first pass; the rest of m lies outside the center
+    known = tried.select("a", "b", F.col("common").alias("core"))
+    still = still.withColumn("a", F.least("rep", "center")).withColumn("b", F.greatest("rep", "center")).join(known, ["a", "b"], "left")
+    still = scratch.keep(still.select("key", "rep", "n", "component", F.coalesce("m", F.lit(0)).alias("m"), F.when(F.col("rep") == F.col("center"), F.col("n")).otherwise(F.col("core")).alias("core")), "bounded")
+    # at most m in common leaves partners of at most ``bound`` shingles; a member with none of that size in its bucket is done
+    bound = f"(100 + {share}) * m div {share} - n"
+    least = still.groupBy("key").agg(F.min("n").alias("least_n"))
+    still = still.join(least, "key").where(f"{bound} >= least_n and 100 * ({bound}) >= {share} * n").drop("least_n")
+    still = still.join(classes.select("rep", "bands"), "rep")
+    other = still.select("key", *(F.col(c).alias(f"other_{c}") for c in ("rep", "n", "m", "core", "component", "bands")))
+    outside = "least(greatest(m - core, 0), greatest(other_m - other_core, 0))"
+    most = f"if(core is null or other_core is null, least(m, other_m), least(core, other_core) + {outside})"
+    here = "array_intersect(bands, other_bands)[0] = key"  # a pair is listed in the first bucket that it shares
+    possible = f"100 * ({most}) >= {share} * (n + other_n - ({most}))"
+    rest = still.join(other, "key").where(f"rep < other_rep and component <> other_component and {fits} and {possible} and {here}").select(F.col("rep").alias("a"), F.col("other_rep").alias("b"))
     rest = scratch.keep(rest.join(first, ["a", "b"], "left_anti"), "rest")
-    more = scratch.keep(verified(rest, sets, share), "more")
+    more = scratch.keep(compared(rest, sets, share).where("linked").select("a", "b"), "more")
     final = united
     if more.limit(1).count():
         final = scratch.keep(components(links.unionByName(more), scratch, "cc2"), "final")
