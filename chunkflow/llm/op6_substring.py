@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import SPACE, Scratch, shuffle_width, table, text_buffer
-from .runs import NO_ID, RUN, emit_runs, later_places, meet_runs, place_lists, repeated
+from .runs import NO_ID, RUN, emit_runs, later_places, place_lists, repeated
 from .wordhash import Words, blocks
 
 #: Words of a window; words of an anchor; the period and its perfect difference cover (fixed values).
@@ -114,13 +114,13 @@ def repeated_places(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataF
     """(texts over repeated anchors with id, tag, text, places; starts of windows that occur earlier, by id)."""
     buckets = shuffle_width(docs.sparkSession)
     runs = docs.select("id", "text").mapInArrow(_anchors(buckets), RUN)
-    live = place_lists(runs.groupBy("bucket").applyInArrow(meet_runs(["<u4", "<u2"], True), "id long, places array<int>"))
+    live = place_lists(runs, ["<u4", "<u2"], True, buckets)
     live = scratch.keep(live, "live")
     scratch.sweep()
     texts = scratch.keep(docs.withColumn("tag", F.xxhash64("text")).join(live, "id"), "texts")
     scratch.sweep()
     windows = texts.select("id", "text", "places").mapInArrow(_windows(buckets), RUN)
-    found = place_lists(windows.groupBy("bucket").applyInArrow(meet_runs(["<u8", "<u4"], False), "id long, places array<int>"))
+    found = place_lists(windows, ["<u8", "<u4"], False, buckets)
     return texts.select("id", "tag", "text"), scratch.keep(found, "found")
 
 

@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 
 from .common import Scratch, mix64, shuffle_width, table, text_buffer
 from .components import components
-from .runs import NO_ID, RUN, emit_runs, meet_runs, place_lists, repeated
+from .runs import NO_ID, RUN, emit_runs, place_lists, repeated
 from .wordhash import Words, blocks
 
 BINS, ROWS = 128, 4
@@ -161,9 +161,9 @@ def _shared(buckets: int):
 
 def shared_counts(sets: DataFrame) -> DataFrame:
     """id, m: how many of a set's shingles other sets hold, too. No partner can have more in common with it."""
-    runs = sets.select("id", "shingles").mapInArrow(_shared(shuffle_width(sets.sparkSession)), RUN)
-    met = runs.groupBy("bucket").applyInArrow(meet_runs(["<u8"], True), "id long, places array<int>")
-    return place_lists(met).select("id", F.size("places").cast("long").alias("m"))
+    buckets = shuffle_width(sets.sparkSession)
+    runs = sets.select("id", "shingles").mapInArrow(_shared(buckets), RUN)
+    return place_lists(runs, ["<u8"], True, buckets).select("id", F.size("places").cast("long").alias("m"))
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, share: int = 80) -> DataFrame:

@@ -9,14 +9,16 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
+from .common import mix64
 from .wordhash import bucket_of, pack, unpack
 
 NO_ID = np.iinfo(np.int64).max
-RUN = "bucket int, run binary, id long, places array<int>"
-_RUN_SCHEMA = pa.schema([("bucket", pa.int32()), ("run", pa.binary()), ("id", pa.int64()), ("places", pa.list_(pa.int32()))])
-_PLACES = pa.schema([("id", pa.int64()), ("places", pa.list_(pa.int32()))])
+#: A run: kind 0 holds hashes with their places, in a range of hashes; kind 1 holds places that are known to repeat, in any range.
+RUN = "bucket int, kind int, run binary"
+_RUN_SCHEMA = pa.schema([("bucket", pa.int32()), ("kind", pa.int32()), ("run", pa.binary())])
+#: Places in a range of documents.
+FOUND = "bucket int, run binary"
 
 
 def id_lists(ids: np.ndarray, places: np.ndarray) -> tuple[pa.Array, pa.Array]:
@@ -42,36 +44,55 @@ def later_places(again: np.ndarray, ids: np.ndarray, places: np.ndarray) -> np.n
     return again & ((ids != ids[lead]) | (places != places[lead]))
 
 
-def emit_runs(h: np.ndarray, columns: list[np.ndarray], ids: np.ndarray, places: np.ndarray, buckets: int, known: np.ndarray):
-    """Packed runs by hash range; places that are known to repeat pass through any range."""
-    which = bucket_of(h, buckets)
+def _cut(which: np.ndarray, buckets: int):
+    """(bucket, rows) of the buckets that have rows."""
     order = np.argsort(which, kind="stable")
     edges = np.searchsorted(which[order], np.arange(buckets + 1))
-    full = [b for b in range(buckets) if edges[b] < edges[b + 1]]
-    runs = [pack([c[o] for c in columns], ids[o], places[o]) for b in full for o in [order[edges[b] : edges[b + 1]]]]
-    yield pa.RecordBatch.from_arrays([pa.array(full, pa.int32()), pa.array(runs, pa.binary()), pa.nulls(len(full), pa.int64()), pa.nulls(len(full), pa.list_(pa.int32()))], schema=_RUN_SCHEMA)
+    return [(b, order[edges[b] : edges[b + 1]]) for b in range(buckets) if edges[b] < edges[b + 1]]
+
+
+def emit_runs(h: np.ndarray, columns: list[np.ndarray], ids: np.ndarray, places: np.ndarray, buckets: int, known: np.ndarray):
+    """Packed runs by hash range, and one of the places that are known to repeat."""
+    parts = _cut(bucket_of(h, buckets), buckets)
+    rows = [(b, 0, pack([c[o] for c in columns], ids[o], places[o])) for b, o in parts]
     if len(known):
-        i, p = id_lists(known[:, 0], known[:, 1])
-        yield pa.RecordBatch.from_arrays([pa.array(i.to_numpy() % buckets, pa.int32()), pa.nulls(len(i), pa.binary()), i, p], schema=_RUN_SCHEMA)
+        rows.append((int(known[0].sum() % buckets), 1, pack([], known[:, 0], known[:, 1])))
+    if rows:
+        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows), _RUN_SCHEMA)], schema=_RUN_SCHEMA)
 
-def meet_runs(kinds: list[str], all_of_group: bool):
-    """Grouped mapper over one hash range: places of hashes met more than once (all of them, or all but the first)."""
+
+def meet_runs(kinds: list[str], all_of_group: bool, buckets: int):
+    """Grouped mapper over one hash range: places of hashes met more than once (all of them, or all but the first), packed by document range."""
 
     def merge(group: pa.Table) -> pa.Table:
-        passed = group.filter(group.column("id").is_valid()).select(["id", "places"])
-        blobs = [x for x in group.column("run").to_pylist() if x is not None]
-        out = [passed.cast(_PLACES)]
-        if blobs:
-            cols, ids, places = unpack(blobs, kinds)
-            order = np.lexsort((places, ids, *cols[::-1]))
-            cols, ids, places = [c[order] for c in cols], ids[order], places[order]
+        kind, blobs = group.column("kind").to_pylist(), group.column("run").to_pylist()
+        ids, places = [np.zeros(0, np.int64)], [np.zeros(0, np.int32)]
+        if passed := [x for x, k in zip(blobs, kind) if k]:
+            _, i, p = unpack(passed, [])
+            ids.append(i)
+            places.append(p)
+        if met := [x for x, k in zip(blobs, kind) if not k]:
+            cols, i, p = unpack(met, kinds)
+            order = np.lexsort((p, i, *cols[::-1]))
+            cols, i, p = [c[order] for c in cols], i[order], p[order]
             again = repeated(*cols)
-            hit = again | np.r_[again[1:], False] if all_of_group else later_places(again, ids, places)
-            if hit.any():
-                out.append(pa.Table.from_arrays(list(id_lists(ids[hit], places[hit])), schema=_PLACES))
-        return pa.concat_tables(out)
+            hit = again | np.r_[again[1:], False] if all_of_group else later_places(again, i, p)
+            ids.append(i[hit])
+            places.append(p[hit])
+        ids, places = np.concatenate(ids), np.concatenate(places)
+        parts = _cut(bucket_of(mix64(ids.astype(np.uint64)), buckets), buckets)
+        return pa.table({"bucket": pa.array([b for b, _ in parts], pa.int32()), "run": pa.array([pack([], ids[o], places[o]) for _, o in parts], pa.binary())})
 
     return merge
 
-def place_lists(found: DataFrame) -> DataFrame:
-    return found.groupBy("id").agg(F.array_distinct(F.flatten(F.collect_list("places"))).alias("places"))
+
+def _gather(group: pa.Table) -> pa.Table:
+    _, ids, places = unpack(group.column("run").to_pylist(), [])
+    both = np.unique(np.column_stack([ids, places.astype(np.int64)]), axis=0)
+    return pa.Table.from_arrays(list(id_lists(both[:, 0], both[:, 1])), ["id", "places"])
+
+
+def place_lists(runs: DataFrame, kinds: list[str], all_of_group: bool, buckets: int) -> DataFrame:
+    """id, places (distinct, ascending) of what runs have more than once; one row per document that has any."""
+    found = runs.groupBy("bucket").applyInArrow(meet_runs(kinds, all_of_group, buckets), FOUND)
+    return found.groupBy("bucket").applyInArrow(_gather, "id long, places array<int>")
