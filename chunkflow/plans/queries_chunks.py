@@ -217,6 +217,19 @@ def segment_plans(spark, sf_dir):
     return segment_plan(docs(spark, sf_dir), SMALL_SEGMENTS, SMALL)
 
 
+_N_BATCHES = f"((n + k * {SMALL_SEGMENTS.bytes} - 1) // (k * {SMALL_SEGMENTS.bytes}))"
+
+
+@query(Q.streams(f"SELECT k::INT AS batch, sum({_N_BATCHES})::BIGINT AS batches, sum(greatest({_N_BATCHES} - 1, 0) * {SMALL.window - 1})::BIGINT AS halo_bytes FROM d, (VALUES (1), (2), (4), (8), (16)) b(k) GROUP BY k"))
+def batch_ablation(spark, sf_dir):
+    """Rows of work and halo bytes by the number of segments that share a halo."""
+    out = None
+    for k in (1, 2, 4, 8, 16):
+        one = segment_plan(docs(spark, sf_dir), SegmentSpec(SMALL_SEGMENTS.bytes, k), SMALL).agg(F.lit(k).alias("batch"), F.sum("batches").alias("batches"), F.sum("halo_bytes").alias("halo_bytes"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query(
     Q.two_stage(
         f"""SELECT (SELECT sum(n)::BIGINT FROM d) AS n_bytes, sum(CASE WHEN stop >= greatest(start + {SMALL.min}, {SMALL.window}) THEN stop - greatest(start + {SMALL.min}, {SMALL.window}) + {SMALL.window} ELSE 0 END)::BIGINT AS sequential_bytes,

@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators.allocation import POLICIES, allocate
-from ..operators.baselines import fixed_size_fingerprints
+from ..operators.baselines import fixed_size_fingerprints, hashed_of
 from ..operators.metrics import model_share
+from ..operators.select import cuts_sparse
+from ..rollhash.kernels import match_ends
 from ..sources.streams import SETS, generations, load
 from ..spec import PUBLISHED, SCALED, SMALL
 from ..streaming import ingest as I
@@ -94,6 +97,25 @@ def hash_cost_model(spark, sf_dir):
     return rows.withColumn("m", m).select("spec", "min_size", "avg_size", "max_size", F.round((F.col("m") - F.col("min_size") + F.col("w")) / F.col("m"), 6).alias("hashed_share"))
 
 
+@query()
+def hashed_share_by_min(spark, sf_dir):
+    """Share of bytes that the sequential chunker hashes on a version set as the minimum grows, beside the model's; falls with the minimum."""
+    specs = [PUBLISHED.with_(min=m) for m in (256, 512, 1024, 2048, 4096, 8192)]
+
+    def mapper(batches):
+        for batch in batches:
+            for i in range(batch.num_rows):
+                buf = batch.column("payload")[i].as_buffer().to_pybytes()
+                at = match_ends(buf, PUBLISHED)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array([s.min for s in specs], pa.int64()), pa.array([hashed_of(cuts_sparse(at, len(buf), s), s) for s in specs], pa.int64()), pa.array([len(buf)] * len(specs), pa.int64())], ["min_size", "hashed", "n"]
+                )
+
+    each = generations(spark, sf_dir, "lineitem").repartition("version").select("payload").mapInArrow(mapper, "min_size long, hashed long, n long")
+    model = F.element_at(F.create_map(*(x for s in specs for x in (F.lit(s.min), F.lit(round(model_share(s), 6))))), F.col("min_size").cast("int"))
+    return each.groupBy("min_size").agg(F.round(F.sum("hashed") / F.sum("n"), 6).alias("hashed_share")).withColumn("model_share", model)
+
+
 def _jobs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "events").groupBy(F.col("user_id").alias("job")).agg(F.count("*").alias("weight"))
 
