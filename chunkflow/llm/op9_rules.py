@@ -135,8 +135,11 @@ def learn(rows: list[dict], max_rules: int = 12, max_conditions: int = 3, precis
 def labelled_sample(counts: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) -> list[dict]:
     known = labels.where("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("quality"))
     digest = F.md5(F.col("doc_id").cast("string").cast("binary"))
+    # a rate first, so that no task sends more than its share of the sample to the final choice
+    rate = min(1.0, 1.2 * sample_rows / max(known.count(), 1))
+    drawn = F.conv(F.substring("order", 5, 8), 16, 10).cast("double") < rate * (1 << 32)
     sample = (
-        counts.where("n_words > 0").join(known, "doc_id").withColumn("order", digest).orderBy("order", "doc_id").limit(sample_rows)
+        counts.where("n_words > 0").join(known, "doc_id").withColumn("order", digest).where(drawn).orderBy("order", "doc_id").limit(sample_rows)
         .select((F.col("quality") == 0).alias("bad"), (F.conv(F.substring("order", 1, 4), 16, 10).cast("int") % 3).alias("fold"), *(F.expr(e).cast("double").alias(k) for k, e in RATIOS.items()))
     )
     return [r.asDict() for r in sample.collect()]  # at most sample_rows rows of a few numbers
