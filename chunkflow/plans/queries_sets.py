@@ -137,19 +137,21 @@ def core_allocation(spark, sf_dir):
     return out
 
 
-_BYTES = F.octet_length("props").cast("long")
+def _bytes():
+    return F.octet_length("props").cast("long")
+
 
 
 @query("SELECT time_bucket(INTERVAL 1 DAY, ts) AS start, time_bucket(INTERVAL 1 DAY, ts) + INTERVAL 1 DAY AS \"end\", count(*) AS pieces, sum(strlen(props))::BIGINT AS bytes FROM events GROUP BY 1, 2")
 def ingest_tumbling(spark, sf_dir):
-    return I.tumbling(load(spark, sf_dir, "events"), "ts", "1 day", _BYTES)
+    return I.tumbling(load(spark, sf_dir, "events"), "ts", "1 day", _bytes())
 
 
 @query(
     "SELECT s AS start, s + INTERVAL 2 DAY AS \"end\", count(*) AS pieces, sum(strlen(props))::BIGINT AS bytes FROM (SELECT ts, props, unnest([date_trunc('day', ts)::TIMESTAMP, date_trunc('day', ts)::TIMESTAMP - INTERVAL 1 DAY]) AS s FROM events) GROUP BY 1, 2"
 )
 def ingest_sliding(spark, sf_dir):
-    return I.sliding(load(spark, sf_dir, "events"), "ts", "2 days", "1 day", _BYTES)
+    return I.sliding(load(spark, sf_dir, "events"), "ts", "2 days", "1 day", _bytes())
 
 
 @query(
@@ -158,7 +160,7 @@ b AS (SELECT *, sum(opens::INT) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBO
 SELECT min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS "end", user_id, count(*) AS pieces, sum(strlen(props))::BIGINT AS bytes FROM b GROUP BY user_id, s"""
 )
 def ingest_session(spark, sf_dir):
-    return I.session(load(spark, sf_dir, "events"), "ts", "30 minutes", "user_id", _BYTES)
+    return I.session(load(spark, sf_dir, "events"), "ts", "30 minutes", "user_id", _bytes())
 
 
 def pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
