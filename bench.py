@@ -18,7 +18,7 @@ SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 
 HEADLINES = [
-    "two_stage_cuts", "many_streams_fused_cuts", "sequential_cuts", "segment_parallel_cuts", "content_defined_ratio_by_lang", "dedup_ratio_by_source", "first_owner", "restore_check", "new_bytes_by_generation", "segment_sweep", "core_allocation",
+    "two_stage_cuts", "many_streams_fused_cuts", "sequential_cuts", "segment_parallel_cuts", "content_defined_ratio_by_lang", "dedup_ratio_by_source", "first_owner", "restore_check", "new_bytes_by_generation", "ratio_loss", "core_allocation",
 ]
 
 
