@@ -9,7 +9,7 @@ no target above ``max_repeats`` times its source's size, what is over dealt anew
 
 Nulls: a null text has size 0; the null source is a source of its own and comes last; a null id shuffles as an empty string. Documents of
 size 0 are returned with taken 0. An empty table gives no rows. Equal ids are told apart by their size only; where that
-ties, too, the rows are interchangeable. Extra columns are ignored.
+ties, too, the rows are interchangeable, unless ``row_col`` names a column with a key of each row: it breaks ties and is returned. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -23,10 +23,10 @@ WEIGHTS = (5.0, 2.0, 1.0)
 SEED = "mix-1"
 
 
-def sized(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+def sized(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", row_col: str | None = None) -> DataFrame:
     size = F.coalesce(F.regexp_count(F.col(text_col), F.lit(f"[^{SPACE}]+")), F.lit(0)).cast("long")
     key = F.md5(F.concat(F.lit(f"{SEED}:"), F.coalesce(F.col(id_col).cast("string"), F.lit(""))).cast("binary"))
-    return docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("src"), size.alias("size"), key.alias("key"))
+    return docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("src"), size.alias("size"), key.alias("key"), *([F.col(row_col).alias("row")] if row_col else []))
 
 
 def targets(rows: DataFrame, max_repeats: int = 3) -> DataFrame:
@@ -44,21 +44,22 @@ def targets(rows: DataFrame, max_repeats: int = 3) -> DataFrame:
     return leveled.select("src", "source_size", F.when(F.col("capped"), cap).otherwise(common * F.col("weight")).alias("target"))
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", max_repeats: int = 3) -> DataFrame:
-    """One row per document: id, size, source_size, target, taken."""
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", max_repeats: int = 3, row_col: str | None = None) -> DataFrame:
+    """One row per document: id, (row,) size, source_size, target, taken."""
+    own = ["row"] if row_col else []
     spark = docs.sparkSession
     scratch = Scratch(spark, "mix")
     bins = max(64, 2 * shuffle_width(spark))
-    rows = scratch.keep(sized(docs, id_col, text_col, source_col).withColumn("bin", (F.conv(F.substring("key", 1, 7), 16, 10).cast("long") * bins / (1 << 28)).cast("int")), "sizes")
+    rows = scratch.keep(sized(docs, id_col, text_col, source_col, row_col).withColumn("bin", (F.conv(F.substring("key", 1, 7), 16, 10).cast("long") * bins / (1 << 28)).cast("int")), "sizes")
     goal = scratch.keep(targets(rows, max_repeats).coalesce(1), "targets")
     # arrival position inside each source: bin totals, then inside the bin
     per_bin = rows.groupBy("src", "bin").agg(F.sum("size").alias("bin_size"))
     earlier = Window.partitionBy("src").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
     starts = per_bin.select(F.col("src").alias("s_"), F.col("bin").alias("b_"), F.coalesce(F.sum("bin_size").over(earlier), F.lit(0)).alias("start"))
-    inside = Window.partitionBy("src", "bin").orderBy("key", "id", "size").rowsBetween(Window.unboundedPreceding, 0)
+    inside = Window.partitionBy("src", "bin").orderBy("key", "id", "size", *own).rowsBetween(Window.unboundedPreceding, 0)
     placed = rows.withColumn("inner", F.sum("size").over(inside)).join(starts, F.col("src").eqNullSafe(F.col("s_")) & (F.col("bin") == F.col("b_")))
     g = goal.select(F.col("src").alias("g_"), "source_size", "target")
-    flow = placed.join(g, F.col("src").eqNullSafe(F.col("g_"))).select("id", "src", "key", "size", "source_size", "target", (F.col("start") + F.col("inner")).alias("upto"))
+    flow = placed.join(g, F.col("src").eqNullSafe(F.col("g_"))).select("id", *own, "src", "key", "size", "source_size", "target", (F.col("start") + F.col("inner")).alias("upto"))
     arrived = scratch.keep(flow, "arrived")
     # virtual finish times of each pass; a pass whose first word lies beyond the target never ends in time
     passes = F.explode(F.sequence(F.lit(0), F.lit(max_repeats - 1)))
@@ -72,7 +73,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     served = queue.withColumn("within", F.sum("size").over(turn)).join(slots, F.col("slot") == F.col("o_")).join(F.broadcast(budget)).where("before + within <= budget")
     taken = served.groupBy("id", "src", "key", "size", "upto").agg(F.sum("size").alias("got")).select(F.col("id").alias("i_"), F.col("src").alias("c_"), F.col("upto").alias("u_"), "got")
     out = arrived.join(taken, F.col("id").eqNullSafe(F.col("i_")) & F.col("src").eqNullSafe(F.col("c_")) & (F.col("upto") == F.col("u_")) & (F.col("size") > 0), "left")
-    return out.select(F.col("id").alias(id_col), "size", "source_size", "target", F.coalesce("got", F.lit(0)).cast("long").alias("taken"))
+    return out.select(F.col("id").alias(id_col), *(F.col(c).alias(row_col) for c in own), "size", "source_size", "target", F.coalesce("got", F.lit(0)).cast("long").alias("taken"))
 
 
 def op10_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:

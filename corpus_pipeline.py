@@ -6,8 +6,8 @@
 4. mix: a document stays as often as the mix takes it (not at all, once, up to three times).
 5. tokens: the ids' count and digests of every row that is left.
 
-Stages 1 to 4 return the columns of ``documents`` (a null id is no obstacle; rows that share an id share a stage's decision). An empty table passes as an
-empty table. Stage functions take (spark, docs, sf_dir); the folder is only used for what a stage learns from (the labelled languages).
+Stages 1 to 4 return the columns of ``documents``. Every row has a decision of its own: stages 2 to 4 number the rows in the order of doc_id (nulls last, ties by
+content) and join decisions back by that number, so rows with a null id or a shared id are told apart. An empty table passes as an empty table. Stage functions take (spark, docs, sf_dir); the folder is only used for what a stage learns from (the labelled languages).
 """
 
 from __future__ import annotations
@@ -23,11 +23,14 @@ from chunkflow.llm.op8_near import near_duplicates
 from chunkflow.llm.op10_mix import mix
 
 
-def _decide(docs: DataFrame, decisions: DataFrame) -> DataFrame:
-    """Rows of docs with a decision of the same doc_id (column ``times``: how often the row stays)."""
-    keyed = decisions.select(F.col("doc_id").alias("decided_id_"), F.col("times").alias("times_"))
-    joined = docs.join(keyed, F.col("doc_id").eqNullSafe(F.col("decided_id_")))
-    return joined.select(*docs.columns, "times_")
+def _numbered(docs: DataFrame, tag: str) -> DataFrame:
+    """Rows of docs with a number of their own (column ``row_``) that ascends with doc_id; written once, as a number must not change between reads."""
+    scratch = Scratch(docs.sparkSession, tag)
+    content = F.xxhash64("text", "lang", "source")  # ties of doc_id fall the same way however the rows are dealt out
+    placed = docs.withColumn("place_", F.monotonically_increasing_id()).orderBy(F.col("doc_id").asc_nulls_last(), content, "place_")
+    rows = scratch.keep(placed.drop("place_").withColumn("row_", F.monotonically_increasing_id()), "rows")
+    scratch.sweep()
+    return rows
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -37,18 +40,19 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    kept = exact_dedup(docs).where("kept").select("doc_id", F.lit(1).alias("times")).distinct()
-    return _decide(docs, kept).dropDuplicates(["doc_id", "text"]).select(*docs.columns)
+    rows = _numbered(docs, "exact-rows")
+    return rows.join(exact_dedup(rows, id_col="row_").where("kept").select("row_"), "row_").select(*docs.columns)
 
 
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    kept = near_duplicates(docs).where("kept").select("doc_id", F.lit(1).alias("times")).distinct()
-    return _decide(docs, kept).select(*docs.columns)
+    rows = _numbered(docs, "near-rows")
+    return rows.join(near_duplicates(rows, id_col="row_").where("kept").select("row_"), "row_").select(*docs.columns)
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    taken = mix(docs).where("taken > 0").groupBy("doc_id").agg(F.max(F.expr("taken div size")).cast("int").alias("times"))
-    return _decide(docs, taken).withColumn("copy_", F.explode(F.sequence(F.lit(1), "times_"))).select(*docs.columns)
+    rows = _numbered(docs, "mix-rows")
+    taken = mix(rows, row_col="row_").where("taken > 0").select("row_", F.expr("taken div size").cast("int").alias("times_"))
+    return rows.join(taken, "row_").withColumn("copy_", F.explode(F.sequence(F.lit(1), "times_"))).select(*docs.columns)
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

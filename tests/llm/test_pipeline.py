@@ -39,3 +39,21 @@ def test_run_and_edges(spark, documents):
         for _, stage in pipeline.STAGES:
             df = stage(spark, df, SF)
             df.collect()
+
+
+def test_rows_with_null_or_shared_ids_are_decided_alone(spark, documents):
+    def left(stage, rows):
+        return sorted(((r.doc_id, r.text) for r in stage(spark, documents(rows), SF).collect()), key=str)
+
+    copies = [(5, "copy of five"), (None, "copy of five"), (None, "only here"), (None, "only  here"), (7, "one text"), (7, "another text"), (3, "one text")]
+    assert left(pipeline.exact, copies) in [sorted([(5, "copy of five"), (None, t), (7, "another text"), (3, "one text")], key=str) for t in ("only here", "only  here")]
+    base = [f"w{i}" for i in range(60)]
+    like = " ".join(base[:-1] + ["x"])
+    base = " ".join(base)
+    rows = [(5, base), (None, like), (None, "clean words of another text here"), (None, "second clean row of words"), (7, "third " + like[:20]), (7, like + " y")]
+    assert left(pipeline.near, rows) == sorted([rows[0], *rows[2:5]], key=str)
+    rows = [(None, f"a{k} " * (10 + k), "en", "ab"[k % 2]) for k in range(40)] + [(4, f"b{k} " * (50 + k), "en", "ab"[k % 2]) for k in range(40)]
+    total = sum(len(words(r[1])) for r in rows)
+    got = left(pipeline.mixed, rows)
+    assert 0.8 * total < sum(len(words(t)) for _, t in got) <= total
+    assert len({t for _, t in got}) < len(rows)  # some rows of an id are not taken, though others are
