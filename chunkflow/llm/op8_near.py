@@ -5,13 +5,14 @@ until all bins are full; from round ``BINS`` on, bin i - BINS takes every shingl
 Two sketches agree in a bin with probability equal to the Jaccard similarity, concentrated as for independent bins. Bands of ``ROWS``
 bins are the candidate buckets: a pair at similarity 0.8 shares none with probability below 1e-7.
 
-Only distinct shingle sets are compared (equal sets are one class, its representative the smallest id). In a bucket, members are first
+Only distinct shingle sets are compared: equal sets are one class, and a class is a node with a number of its own, whatever the ids of its rows; a component is named by
+the smallest id of its classes at the end. In a bucket, members are first
 verified against one center, the member that meets most others over all its buckets; links are united to components; then, in buckets that still hold two
 or more components, the pairs between them are verified as well, so no pair that a bucket holds goes unlinked. Verification
 intersects full sets of 64-bit shingle hashes.
 
-Nulls: a null text, or one without words, has an empty set and is linked with nothing. Null ids sort last and are one node; so are rows that share an
-id. Repeated rows are one class. An empty table gives no rows. Whole texts are read; extra columns are ignored.
+Nulls: a null text, or one without words, has an empty set and is linked with nothing. Null ids sort last. Different texts that share an
+id, or have none, are nodes of their own and may lie in different components. Repeated rows are one class. An empty table gives no rows. Whole texts are read; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -95,16 +96,22 @@ def _sketched(size: int):
             for a, b in blocks(offsets):
                 h, first = shingle_sets(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], size)
                 n = np.diff(first)
-                pad = np.r_[h, np.uint64(0)]
-                sums = [np.where(n > 0, np.add.reduceat(np.r_[mix64(h ^ s), np.uint64(0)], np.minimum(first[:-1], len(pad) - 1)), np.uint64(0)) for s in (np.uint64(0), _SEED2)]
+                sums = _sums(h, first)
                 keys = band_keys(sketches(h, first)).view(np.int64)
                 full = np.where(n > 0, BINS // ROWS, 0)
                 lists = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(full)].astype(np.int32)), pa.array(keys[n > 0].ravel()))
-                yield pa.RecordBatch.from_arrays([batch.column("id").slice(a, b - a), pa.array(n.astype(np.int64)), pa.array(sums[0].view(np.int64)), pa.array(sums[1].view(np.int64)), lists], ["id", "n", "k1", "k2", "bands"])
+                yield pa.RecordBatch.from_arrays([batch.column("id").slice(a, b - a), pa.array(n.astype(np.int64)), pa.array(sums[0]), pa.array(sums[1]), lists], ["id", "n", "k1", "k2", "bands"])
 
     return mapper
 
 
+def _sums(h: np.ndarray, first: np.ndarray) -> list[np.ndarray]:
+    """Two 64-bit sums over each row's set; with its size, they name the class."""
+    n = np.diff(first)
+    at = np.minimum(first[:-1], len(h))
+    return [np.where(n > 0, np.add.reduceat(np.r_[mix64(h ^ s), np.uint64(0)], at), np.uint64(0)).view(np.int64) for s in (np.uint64(0), _SEED2)]
+
+
 def _sets(size: int):
     def mapper(batches):
         for batch in batches:
@@ -112,7 +119,8 @@ def _sets(size: int):
             for a, b in blocks(offsets):
                 h, first = shingle_sets(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], size)
                 packed = [h[first[i] : first[i + 1]].tobytes() for i in range(b - a)]
-                yield pa.RecordBatch.from_arrays([batch.column("id").slice(a, b - a), pa.array(packed, pa.binary())], ["id", "shingles"])
+                sums = _sums(h, first)
+                yield pa.RecordBatch.from_arrays([pa.array(sums[0]), pa.array(sums[1]), pa.array(np.diff(first).astype(np.int64)), pa.array(packed, pa.binary())], ["k1", "k2", "n", "shingles"])
 
     return mapper
 
@@ -173,7 +181,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(int(NO_ID))).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     sketched = scratch.keep(rows.mapInArrow(_sketched(size), "id long, n long, k1 long, k2 long, bands array<long>"), "sketches")
     classes = sketched.where("n > 0").groupBy("k1", "k2", "n").agg(F.min(F.struct("id", "bands")).alias("lead"), F.count("*").alias("members"))
-    classes = scratch.keep(classes.select("k1", "k2", "n", "members", F.col("lead.id").alias("rep"), F.col("lead.bands").alias("bands")), "classes")
+    # numbered as they are written: from here on a class goes by its number ``rep``, never by an id
+    classes = scratch.keep(classes.select("k1", "k2", "n", "members", F.monotonically_increasing_id().alias("rep"), F.col("lead.id").alias("lead"), F.col("lead.bands").alias("bands")), "classes")
     scratch.sweep()
     placed = classes.select("rep", "n", F.explode("bands").alias("key"))
     shared = scratch.keep(placed.groupBy("key").agg(F.count("*").alias("size"), F.min("rep").alias("least"), F.max("rep").alias("most")).where("least <> most").select("key", "size"), "shared")
@@ -186,8 +195,11 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     centers = scratch.keep(centers, "centers")
     first = met.join(centers, "key").withColumnRenamed("center_n", "other_n").where(f"rep <> center and {fits}").select(F.least("rep", "center").alias("a"), F.greatest("rep", "center").alias("b"))
     first = scratch.keep(first.distinct(), "pairs")
-    wanted = scratch.keep(met.select(F.col("rep").alias("id")).distinct(), "wanted")
-    sets = scratch.keep(rows.join(wanted, "id", "left_semi").mapInArrow(_sets(size), "id long, shingles binary").dropDuplicates(["id"]), "sets")
+    wanted = classes.select("k1", "k2", "n", "rep", F.col("lead").alias("id")).join(met.select("rep").distinct(), "rep", "left_semi")
+    wanted = scratch.keep(wanted, "wanted")
+    # a lead's id may name other rows, too: the set itself tells which class it is of
+    sets = rows.join(scratch.keep(wanted.select("id").distinct(), "leads"), "id", "left_semi").mapInArrow(_sets(size), "k1 long, k2 long, n long, shingles binary").dropDuplicates(["k1", "k2", "n"])
+    sets = scratch.keep(sets.join(wanted, ["k1", "k2", "n"]).select(F.col("rep").alias("id"), "shingles"), "sets")
     scratch.sweep()
     tried = scratch.keep(compared(first, sets, share), "tried")
     links = tried.where("linked").select("a", "b")
@@ -220,9 +232,11 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     final = united
     if more.limit(1).count():
         final = scratch.keep(components(links.unionByName(more), scratch, "cc2"), "final")
-    groups = classes.select("k1", "k2", "n", "rep").where("members > 1")
-    named = sketched.select("id", "n", "k1", "k2").join(groups, ["k1", "k2", "n"], "left").select("id", "n", F.coalesce("rep", "id").alias("rep"))
-    named = named.join(final.select(F.col("node").alias("rep"), "component"), "rep", "left").select("id", "n", F.coalesce("component", "rep").alias("component"))
+    least = final.join(classes.select(F.col("rep").alias("node"), "lead"), "node").groupBy("component").agg(F.min("lead").alias("least"))
+    linked = final.join(least, "component").select(F.col("node").alias("rep"), "least")
+    groups = classes.select("k1", "k2", "n", "members", "rep", "lead").join(linked, "rep", "left").where("members > 1 or least is not null")
+    groups = groups.select("k1", "k2", "n", F.coalesce("least", "lead").alias("component"))
+    named = sketched.select("id", "n", "k1", "k2").join(groups, ["k1", "k2", "n"], "left").select("id", "n", F.coalesce("component", "id").alias("component"))
     null_id = lambda c: F.when(F.col(c) != int(NO_ID), F.col(c))
     return named.select(null_id("id").alias(id_col), F.col("n").alias("n_shingles"), null_id("component").alias("component_id"), (F.col("id") == F.col("component")).alias("kept"))
 

@@ -229,6 +229,24 @@ def test_near_edges(documents):
     assert by[None] == {4} and by[6] == {6} and by[1] == {1}
 
 
+def test_near_texts_without_an_own_id(documents):
+    """Texts that share an id, or have none, are linked by what they hold: brute force over row numbers, named by the smallest id."""
+    r = random.Random(7)
+    pool = [f"w{i}" for i in range(3000)]
+    rows = []
+    for k in range(10):
+        base = [r.choice(pool) for _ in range(80)]
+        for i in ((k, None, 50), (None, None), (50, None, 50), (60 + k, 50))[k % 4]:
+            ws = list(base)
+            ws[r.randrange(80)] = r.choice(pool)
+            rows.append((i, " ".join(ws)))
+    parts = brute_near([(k, t) for k, (_, t) in enumerate(rows)], 4)
+    named = {c: min((rows[k][0] for k in parts if parts[k][1] == c), key=lambda i: (i is None, i)) for _, c in parts.values()}
+    want = Counter((rows[k][0], n, named[c], rows[k][0] == named[c]) for k, (n, c) in parts.items())
+    got = Counter((x.doc_id, x.n_shingles, x.component_id, x.kept) for x in near.near_duplicates(documents(rows), size=4).collect())
+    assert got == want
+
+
 def test_sketch_estimates_similarity_and_fills_every_bin():
     r = np.random.default_rng(1)
     both = r.integers(0, 2**63, 400, dtype=np.uint64)
