@@ -6,7 +6,7 @@ cut is the cheapest labelling. Blocks whose own evidence outweighs all their edg
 side of every minimum cut) and pass their edge weights on; maximum flow by blocking flows decides what remains.
 
 Nulls: null or empty html gives the text '' and n_chars 0. Ids and urls may be null or repeat; rows stay rows. A page cut off inside a tag, comment or
-script loses just that; very long pages are read whole. An empty table gives no rows. Extra columns are ignored.
+script loses just that; a button, select, svg and the like without an end tag ends before the next block; very long pages are read whole. An empty table gives no rows. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -28,10 +28,14 @@ NAMES = re.compile(r"""(?:^|\s)(?:class|id|role|aria-label)\s*=\s*(?:"([^"]*)"|'
 HIDDEN = re.compile(r"""(?:^|\s)(?:hidden(?=\s|=|/|$)|aria-hidden\s*=\s*["']?true|style\s*=\s*["'][^"']*(?:display\s*:\s*none|visibility\s*:\s*hidden))""", re.I)
 
 # fixed values: element classes
-RAW = {"script", "style", "noscript", "template", "textarea", "iframe", "svg", "math", "object", "head", "select", "button", "canvas", "audio", "video", "title", "xmp"}
+RAW = {"script", "style", "textarea", "iframe", "title", "xmp"}
+DROPPED = {"noscript", "template", "svg", "object", "select", "button", "canvas", "audio", "video", "annotation", "annotation-xml", "mphantom"}
 INLINE = set("a abbr acronym b bdi bdo big cite code data del dfn em font i img ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
+INLINE |= set("math menclose merror mfrac mi mmultiscripts mn mo mover mpadded mprescripts mroot mrow ms mspace msqrt mstyle msub msubsup msup mtable mtext munder munderover semantics".split())
 VOID = set("area base br col embed hr img input link meta param source track wbr".split())
 CLOSES_P = set("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
+# a dropped element without an end tag ends before the next of these
+AFTER = re.compile(rf"""</a(?=[\s/>])|</?(?:{"|".join(sorted(CLOSES_P | set("body html caption dd dt li tbody td tfoot th thead tr".split())))})(?=[\s/>])""", re.I)
 BODY_NAMES = re.compile(r"(?:^|[\s_-])(?:article|post|story|entry|main|content)(?:[\s_-]*(?:body|text|content|main|article))?(?:$|[\s_-])", re.I)
 STICKY_NAMES = re.compile(
     r"(?:^|[\s_-])(?:comments?|commentlist|replies|reply|respond|disqus|ads?|adsense|adslot|adbox|advert\w*|banner|sponsor\w*|promo\w*|sidebar|aside|widget|related|recommend\w*|cookies?|consent|gdpr|notice|alert|popup|modal|overlay|newsletter|subscribe|signup|share|sharing|social)(?:$|[\s_-])",
@@ -74,6 +78,23 @@ def _mark(name: str, attrs: str, outer: float, sticky: bool) -> tuple[float, boo
     return outer, False
 
 
+def ends_of(html: str, name: str) -> dict[int, int]:
+    """Start of an element's start tag -> end of its own end tag. Elements nest, but a button or select ends where the next one starts; comments and scripts are passed over."""
+    found: dict[int, int] = {}
+    opened: list[int] = []
+    for m in re.finditer(rf"<!--.*?(?:-->|\Z)|<(script|style)(?=[\s/>]).*?(?:</\1(?=[\s/>])|\Z)|<(/?){re.escape(name)}(?=[\s/>])[^>]*>", html, re.I | re.S):
+        if m[2] is None:
+            continue
+        if m[2]:
+            if opened:
+                found[opened.pop()] = m.end()
+        elif not m[0].endswith("/>"):
+            if name in ("button", "select"):
+                opened.clear()
+            opened.append(m.start())
+    return found
+
+
 def blocks_of(html: str) -> list[Block]:
     out: list[Block] = []
     stack: list[tuple[str, float, bool, int]] = [("", 0.0, False, 0)]
@@ -81,6 +102,7 @@ def blocks_of(html: str) -> list[Block]:
     linked = in_link = serial = 0
     heading = ""
     at, n = 0, len(html)
+    ends: dict[str, dict[int, int]] = {}
 
     def flush() -> None:
         nonlocal linked, held
@@ -119,18 +141,29 @@ def blocks_of(html: str) -> list[Block]:
         if name in RAW:
             if not closing and not m[3].endswith("/"):
                 end = re.compile(rf"</{re.escape(name)}(?=[\s/>])[^>]*>", re.I).search(html, at)
-                if name == "head" and end is None:
-                    end = re.compile(r"(?=<body[\s>])", re.I).search(html, at)
                 at = end.end() if end else n
-                if name not in ("svg", "math"):
+                held.append(" ")
+            continue
+        if name in DROPPED:
+            if not closing and not m[3].endswith("/"):
+                if name not in ends:
+                    ends[name] = ends_of(html, name)
+                end = ends[name].get(lt)
+                if end is None:
+                    after = AFTER.search(html, at)
+                    end = after.start() if after else n
+                at = end
+                if name != "svg":
                     held.append(" ")
             continue
+        if name == "head":  # what stands in it is raw or void; the first other tag or text belongs to the body
+            continue
         if name == "a":
             in_link = 0 if closing else 1
             continue
         if name in INLINE:
             continue
-        if name == "br":
+        if name in ("br", "mtr", "mtd"):
             held.append(" ")
             continue
         if name == "input":

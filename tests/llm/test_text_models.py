@@ -81,6 +81,22 @@ def test_main_text():
     assert "long paragraph" in html.main_text(plain) and "Home" not in html.main_text(plain)
 
 
+ARTICLE = "<article><h1>A heading</h1><p>The first sentence of a long article stands here, complete.</p></article>"
+
+
+@pytest.mark.parametrize("before", ["<button>Go", "<select><option>a<option>b", "<div><svg><path d=''>", "<nav><a href=x><button>Go</a></nav>", "<video src=x>", "<button>Go<button>Stop</button>", "<object><object></object>"])
+def test_element_without_end_tag_leaves_the_article(before):
+    want = html.main_text(f"<html><head></head><body>{ARTICLE}</body></html>")
+    assert "first sentence" in want
+    assert html.main_text(f"<html><head><title>T</title></head><body>{before}{ARTICLE}<p><button>x</button></p></body></html>") == want
+    assert html.main_text(f"<!DOCTYPE html><title>T</title><head><meta charset=utf-8><link rel=x>{ARTICLE}") == want
+
+
+def test_math_is_text():
+    page = "<article><p>It holds that <math><mi>x</mi><mo>=</mo><mn>2</mn><annotation>x=2</annotation></math> in every case of this sentence.</p></article>"
+    assert html.main_text(page) == "It holds that x=2 in every case of this sentence."
+
+
 def test_html_edges_and_table(spark):
     rows = [(1, "u", None), (2, None, ""), (None, "u", "<p>" + "x " * 50_000 + "</p>"), (3, "u", "no tags at all, just a sentence that ends."), (3, "u", "<<<>>> & <p"), (4, "u", "<article>" * 3000 + "deep</article>")]
     got = html.extract(spark.createDataFrame(rows, "page_id long, url string, html string").withColumn("text", F.lit("clash")))
