@@ -121,6 +121,33 @@ def index_after_ingest(spark, sf_dir):
     return index.agg(F.count("*").alias("chunks"), F.sum("refs").alias("refs"), F.sum("len").alias("bytes"))
 
 
+_FIRST = "source IS NOT DISTINCT FROM (SELECT min(source) FROM documents)"
+_LATER = "source IS DISTINCT FROM (SELECT min(source) FROM documents)"
+
+
+def _generations(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    """(chunks of the first source by code point, chunks of all other rows, null source included)."""
+    first = load(spark, sf_dir, "documents").agg(F.min("source").alias("first_"))
+    c = chunks(spark, sf_dir).join(F.broadcast(first))
+    old = F.col("source").eqNullSafe(F.col("first_"))
+    return c.where(old).drop("first_"), c.where(~old).drop("first_")
+
+
+@query(Q.fixed(f"SELECT count(*) AS new_chunks, sum(len)::BIGINT AS new_bytes FROM (SELECT fp, max(len) AS len FROM c WHERE {_LATER} AND fp NOT IN (SELECT fp FROM c WHERE {_FIRST}) GROUP BY fp)"))
+def ingested_chunks_of_table(spark, sf_dir):
+    """The rest of the table ingested into the index of its first source: what has to be stored."""
+    old, new = _generations(spark, sf_dir)
+    fresh, _, _ = D.ingest(new, D.build_index(old))
+    return fresh.agg(F.count("*").alias("new_chunks"), F.sum("len").alias("new_bytes"))
+
+
+@query(Q.fixed("SELECT count(*) AS chunks, sum(refs)::BIGINT AS refs, sum(len)::BIGINT AS bytes FROM (SELECT fp, max(len) AS len, count(*) AS refs FROM c GROUP BY fp)"))
+def index_of_table_after_ingest(spark, sf_dir):
+    old, new = _generations(spark, sf_dir)
+    _, index, _ = D.ingest(new, D.build_index(old))
+    return index.agg(F.count("*").alias("chunks"), F.sum("refs").alias("refs"), F.sum("len").alias("bytes"))
+
+
 @query(Q.fixed("SELECT count(*) AS chunks, sum(len)::BIGINT AS bytes FROM (SELECT fp, max(len) AS len FROM c WHERE fp NOT IN (SELECT fp FROM c WHERE lang <> 'de') GROUP BY fp)"))
 def garbage_bytes(spark, sf_dir):
     """Index rows that are left over when one language's streams expire."""
