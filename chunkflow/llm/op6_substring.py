@@ -3,7 +3,7 @@
 A passage of ``WINDOW`` words that occurs twice has, whatever its two positions modulo ``PERIOD``, an offset below the period at which
 both copies stand on a cover position (the cover's differences are all residues). So it suffices to hash short anchors at cover positions,
 4 of 13. An anchor that occurs once rules out all windows over it; the others extend: only windows around a repeated anchor are
-hashed in full (96 bits) and each distinct one keeps its first place (smallest doc_id, then start).
+hashed in full (two independent 64-bit hashes under a key drawn for the run) and each distinct one keeps its first place (smallest doc_id, then start).
 
 Data flow: blocks of texts become packed runs, one per hash range; within a block equal hashes are collapsed first, so a passage held by a
 third of all rows is shuffled once per block and never meets as a group. Places come back per document and are joined to the texts that have any.
@@ -25,12 +25,14 @@ from pyspark.sql import functions as F
 
 from .common import SPACE, Scratch, shuffle_width, table, text_buffer
 from .runs import NO_ID, RUN, emit_runs, later_places, place_lists, repeated
-from .wordhash import Words, blocks
+from .wordhash import Words, blocks, fresh_key
 
 #: Words of a window; words of an anchor; the period and its perfect difference cover (fixed values).
 WINDOW, ANCHOR, PERIOD = 20, 8, 13
 COVER = (0, 1, 3, 9)
-def _anchors(buckets: int):
+
+
+def _anchors(buckets: int, key: int):
     on_cover = np.zeros(PERIOD, bool)
     on_cover[list(COVER)] = True
 
@@ -39,7 +41,7 @@ def _anchors(buckets: int):
             raw, offsets = text_buffer(batch.column("text"))
             ids = batch.column("id").to_numpy(zero_copy_only=False)
             for a, b in blocks(offsets):
-                w = Words(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
+                w = Words(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], key=key)
                 at = np.flatnonzero(on_cover[w.place % PERIOD] & w.room(ANCHOR) & (w.count[w.row] >= WINDOW))
                 if not len(at):
                     continue
@@ -56,7 +58,7 @@ def _anchors(buckets: int):
     return mapper
 
 
-def _windows(buckets: int):
+def _windows(buckets: int, key: int):
     """Full windows over repeated anchors, collapsed within the block."""
 
     def mapper(batches):
@@ -66,7 +68,7 @@ def _windows(buckets: int):
             lists = batch.column("places")
             lo, values = np.asarray(lists.offsets), np.asarray(lists.values)
             for a, b in blocks(offsets):
-                w = Words(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
+                w = Words(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], key=key)
                 n = len(w.start)
                 live = np.zeros(n + PERIOD + 1, np.int64)
                 rows = np.repeat(np.arange(b - a), np.diff(lo[a : b + 1]))
@@ -77,7 +79,7 @@ def _windows(buckets: int):
                 at = np.flatnonzero((total[PERIOD : n + PERIOD] - total[:n] > 0) & w.room(WINDOW))
                 if not len(at):
                     continue
-                h, h2 = w.windows(WINDOW)[at], (w.windows(WINDOW, second=True)[at] >> np.uint64(32)).astype("<u4")
+                h, h2 = w.windows(WINDOW)[at], w.windows(WINDOW, second=True)[at].astype("<u8")
                 doc, place = ids[a:b][w.row[at]], w.place[at]
                 order = np.lexsort((place, doc, h2, h))
                 h, h2, doc, place = h[order], h2[order], doc[order], place[order]
@@ -112,15 +114,15 @@ def _cut_out(batches):
 
 def repeated_places(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
     """(texts over repeated anchors with id, tag, text, places; starts of windows that occur earlier, by id)."""
-    buckets = shuffle_width(docs.sparkSession)
-    runs = docs.select("id", "text").mapInArrow(_anchors(buckets), RUN)
+    buckets, key = shuffle_width(docs.sparkSession), fresh_key()
+    runs = docs.select("id", "text").mapInArrow(_anchors(buckets, key), RUN)
     live = place_lists(runs, ["<u4", "<u2"], True, buckets)
     live = scratch.keep(live, "live")
     scratch.sweep()
     texts = scratch.keep(docs.withColumn("tag", F.xxhash64("text")).join(live, "id"), "texts")
     scratch.sweep()
-    windows = texts.select("id", "text", "places").mapInArrow(_windows(buckets), RUN)
-    found = place_lists(windows, ["<u8", "<u4"], False, buckets)
+    windows = texts.select("id", "text", "places").mapInArrow(_windows(buckets, key), RUN)
+    found = place_lists(windows, ["<u8", "<u8"], False, buckets)
     return texts.select("id", "tag", "text"), scratch.keep(found, "found")
 
 

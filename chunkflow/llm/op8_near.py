@@ -9,7 +9,7 @@ Only distinct shingle sets are compared: equal sets are one class, and a class i
 the smallest id of its classes at the end. In a bucket, members are first
 verified against one center, the member that meets most others over all its buckets; links are united to components; then, in buckets that still hold two
 or more components, the pairs between them are verified as well, so no pair that a bucket holds goes unlinked. Verification
-intersects full sets of 64-bit shingle hashes.
+intersects full sets of 64-bit shingle hashes, keyed anew in every run.
 
 Nulls: a null text, or one without words, has an empty set and is linked with nothing. Null ids sort last. Different texts that share an
 id, or have none, are nodes of their own and may lie in different components. Repeated rows are one class. An empty table gives no rows. Whole texts are read; extra columns are ignored.
@@ -25,16 +25,16 @@ from pyspark.sql import functions as F
 from .common import Scratch, mix64, shuffle_width, table, text_buffer
 from .components import components
 from .runs import NO_ID, RUN, emit_runs, place_lists, repeated
-from .wordhash import Words, blocks
+from .wordhash import Words, blocks, fresh_key
 
 BINS, ROWS = 128, 4
 _SEED2 = np.uint64(0x8CB92BA72F3D8DD7)
 _VALUE_BITS = np.uint64(40)
 
 
-def shingle_sets(raw: np.ndarray, offsets: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+def shingle_sets(raw: np.ndarray, offsets: np.ndarray, size: int, key: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """Distinct shingle hashes of rows, sorted by (row, hash), and the first of each row."""
-    w = Words(raw, offsets, lower=True)
+    w = Words(raw, offsets, lower=True, key=key)
     h = w.windows(size)
     keep = w.room(size)
     rows, hashes = [w.row[keep]], [h[keep]]
@@ -89,12 +89,12 @@ def band_keys(s: np.ndarray) -> np.ndarray:
     return key
 
 
-def _sketched(size: int):
+def _sketched(size: int, key: int):
     def mapper(batches):
         for batch in batches:
             raw, offsets = text_buffer(batch.column("text"))
             for a, b in blocks(offsets):
-                h, first = shingle_sets(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], size)
+                h, first = shingle_sets(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], size, key)
                 n = np.diff(first)
                 sums = _sums(h, first)
                 keys = band_keys(sketches(h, first)).view(np.int64)
@@ -112,12 +112,12 @@ def _sums(h: np.ndarray, first: np.ndarray) -> list[np.ndarray]:
     return [np.where(n > 0, np.add.reduceat(np.r_[mix64(h ^ s), np.uint64(0)], at), np.uint64(0)).view(np.int64) for s in (np.uint64(0), _SEED2)]
 
 
-def _sets(size: int):
+def _sets(size: int, key: int):
     def mapper(batches):
         for batch in batches:
             raw, offsets = text_buffer(batch.column("text"))
             for a, b in blocks(offsets):
-                h, first = shingle_sets(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], size)
+                h, first = shingle_sets(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], size, key)
                 packed = [h[first[i] : first[i + 1]].tobytes() for i in range(b - a)]
                 sums = _sums(h, first)
                 yield pa.RecordBatch.from_arrays([pa.array(sums[0]), pa.array(sums[1]), pa.array(np.diff(first).astype(np.int64)), pa.array(packed, pa.binary())], ["k1", "k2", "n", "shingles"])
@@ -176,10 +176,10 @@ def shared_counts(sets: DataFrame) -> DataFrame:
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, share: int = 80) -> DataFrame:
     """id, n_shingles, component_id and kept of every row."""
-    spark = docs.sparkSession
+    spark, key = docs.sparkSession, fresh_key()
     scratch = Scratch(spark, "near")
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(int(NO_ID))).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    sketched = scratch.keep(rows.mapInArrow(_sketched(size), "id long, n long, k1 long, k2 long, bands array<long>"), "sketches")
+    sketched = scratch.keep(rows.mapInArrow(_sketched(size, key), "id long, n long, k1 long, k2 long, bands array<long>"), "sketches")
     classes = sketched.where("n > 0").groupBy("k1", "k2", "n").agg(F.min(F.struct("id", "bands")).alias("lead"), F.count("*").alias("members"))
     # numbered as they are written: from here on a class goes by its number ``rep``, never by an id
     classes = scratch.keep(classes.select("k1", "k2", "n", "members", F.monotonically_increasing_id().alias("rep"), F.col("lead.id").alias("lead"), F.col("lead.bands").alias("bands")), "classes")
@@ -198,7 +198,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     wanted = classes.select("k1", "k2", "n", "rep", F.col("lead").alias("id")).join(met.select("rep").distinct(), "rep", "left_semi")
     wanted = scratch.keep(wanted, "wanted")
     # a lead's id may name other rows, too: the set itself tells which class it is of
-    sets = rows.join(scratch.keep(wanted.select("id").distinct(), "leads"), "id", "left_semi").mapInArrow(_sets(size), "k1 long, k2 long, n long, shingles binary").dropDuplicates(["k1", "k2", "n"])
+    sets = rows.join(scratch.keep(wanted.select("id").distinct(), "leads"), "id", "left_semi").mapInArrow(_sets(size, key), "k1 long, k2 long, n long, shingles binary").dropDuplicates(["k1", "k2", "n"])
     sets = scratch.keep(sets.join(wanted, ["k1", "k2", "n"]).select(F.col("rep").alias("id"), "shingles"), "sets")
     scratch.sweep()
     tried = scratch.keep(compared(first, sets, share), "tried")

@@ -108,6 +108,29 @@ def test_word_and_window_hashes():
     assert sorted(zip(back.tolist(), i.tolist(), p.tolist())) == sorted(zip(h.tolist(), ids.tolist(), places.tolist()))
 
 
+def _thue_morse(n, a, b):
+    out = a
+    while len(out) < n:
+        out += out.translate({ord(a): b, ord(b): a})
+    return out
+
+
+def test_words_that_collide_under_a_polynomial_stay_apart(documents):
+    """Thue-Morse words collide modulo 2^64 for every base and byte table; here they must not."""
+    x, y = _thue_morse(1024, "a", "b"), _thue_morse(1024, "b", "a")
+    assert x != y and len(x) == len(y) == 1024
+    for k in (3, 8, 9, 40, 64, 65, 1024):
+        raw = np.frombuffer((x[:k] + y[:k] + x[:k]).encode(), np.uint8)
+        w = Words(raw, np.array([0, k, 2 * k, 3 * k]), key=k)
+        again = w.keyed(k + 1)
+        assert w.hash[0] != w.hash[1] and w.hash[0] == w.hash[2] and again[0] not in (w.hash[0], again[1])
+    head = " ".join(f"w{i}" for i in range(19))
+    assert all(r.n_removed == 0 for r in sub.strip_repeats(documents([(1, f"{head} {x}"), (2, f"{head} {y}")])).collect())
+    assert {r.n_removed for r in sub.strip_repeats(documents([(1, f"{head} {x}"), (2, f"{head} {x}")])).collect()} == {20}
+    got = {r.doc_id: r.component_id for r in near.near_duplicates(documents([(1, x), (2, y), (3, x)]), size=4).collect()}
+    assert got == {1: 1, 2: 2, 3: 1}
+
+
 def test_cover_has_all_differences():
     assert {(a - b) % sub.PERIOD for a in sub.COVER for b in sub.COVER} == set(range(sub.PERIOD))
     assert sub.PERIOD - 1 + sub.ANCHOR <= sub.WINDOW
