@@ -15,8 +15,10 @@ import ahocorasick
 import numpy as np
 import regex
 
-CACHE_PIECES = 400_000  # memory bound of a worker's piece cache; beyond it the cache starts anew
-MEMO_PAIRS = 2_000_000
+from .common import hold
+
+CACHE_PIECES = 200_000  # memory bound of a worker's piece cache; beyond it the cache starts anew
+MEMO_PAIRS = 500_000
 PIECES_AT_ONCE = 200_000
 
 
@@ -141,5 +143,6 @@ class _Cache(dict):
 
 @lru_cache(maxsize=2)
 def codec(ranks_path: str, pattern: str) -> Codec:
-    """One codec per worker process and vocabulary."""
+    """One codec per worker process and vocabulary, until another operator's task starts in the worker."""
+    hold("bpe", codec.cache_clear)
     return Codec(ranks_path, pattern)

@@ -6,8 +6,11 @@ folder that a cluster shares between driver and executors, so a lost executor ne
 
 from __future__ import annotations
 
+import atexit
+import ctypes
 import tempfile
 import uuid
+from contextlib import contextmanager
 from functools import lru_cache
 
 import numpy as np
@@ -40,19 +43,34 @@ def _own_dir() -> str:
 
 
 class Scratch:
-    """Parquet tables of one operator run; ``drop`` removes a table that no later step reads."""
+    """Parquet tables of one operator run; ``drop`` removes a table that no later step reads.
+
+    What an operator returns still reads its tables, so they go at the end of the enclosing ``scratch_scope``, or else when the driver ends."""
+
+    scopes: list[list[Scratch]] = []
 
     def __init__(self, spark: SparkSession, tag: str):
         self.spark, self.root = spark, f"{scratch_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+        if Scratch.scopes:
+            Scratch.scopes[-1].append(self)
+        else:
+            atexit.register(self._last)
+
+    def _last(self) -> None:
+        if self.spark.sparkContext._jsc is not None and not self.spark.sparkContext._jsc.sc().isStopped():
+            self.clear()
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
         path = f"{self.root}/{name}"
         df.write.mode("overwrite").option("compression", "zstd").parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def clear(self) -> None:
+        self.drop("")
+
     def drop(self, name: str) -> None:
         jvm = self.spark._jvm
-        path = jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
+        path = jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}".rstrip("/"))
         path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
 
     def sweep(self) -> None:
@@ -60,6 +78,58 @@ class Scratch:
         self.spark._jvm.System.gc()
 
 
+@contextmanager
+def scratch_scope():
+    """All scratch tables that are made inside are removed at the end: what is kept must be written by then."""
+    Scratch.scopes.append(made := [])
+    try:
+        yield
+    finally:
+        Scratch.scopes.pop()
+        for s in made:
+            s.clear()
+
+
+#: What a Python worker holds beyond a task, by operator: functions that let go of it.
+_held: dict[str, object] = {}
+
+
+def hold(owner: str, let_go) -> None:
+    _held[owner] = let_go
+
+
+def frugal(mapper, owner: str = ""):
+    """The mapper, which first makes the worker let go of what other operators hold, and at its end hands freed memory back to the system.
+
+    Workers outlive their tasks, so without this their peaks add up over the stages of a job."""
+
+    def run(batches):
+        for name in [n for n in _held if n != owner]:
+            _held.pop(name)()
+        try:
+            yield from mapper(batches)
+        finally:
+            hand_back()
+
+    return run
+
+
+def hand_back() -> None:
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library
+        pass
+
+
+def free_name(name: str, columns: list[str]) -> str:
+    """The name, lengthened until no column has it (in any case)."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 

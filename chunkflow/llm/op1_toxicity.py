@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import crc_bucket, table
+from .common import crc_bucket, frugal, table
 from .op3_quality import logistic
 from .sampling import labelled_texts
 
@@ -187,7 +187,7 @@ def score(docs: DataFrame, model: ToxicityModel, id_col: str = "doc_id", text_co
                 p = [1 / (1 + math.exp(-max(-30.0, min(30.0, base + sum(x * v for x, v in zip(layer, row)))))) if model.terms else 0.0 for row in f]
                 yield pa.RecordBatch.from_arrays([part.column("id"), pa.array(p, pa.float64()), pa.array([row[0] for row in f], pa.float64())], ["id", "score", "signal"])
 
-    return rows.mapInArrow(mapper, f"id {kind}, score double, signal double").withColumnRenamed("id", id_col)
+    return rows.mapInArrow(frugal(mapper), f"id {kind}, score double, signal double").withColumnRenamed("id", id_col)
 
 
 def held_out(column: str = "doc_id"):

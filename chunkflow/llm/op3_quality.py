@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bytecnn import WINDOW, ByteCnn, by_blocks, cut, sum_by, windows
-from .common import crc_bucket, table, text_buffer
+from .common import crc_bucket, frugal, table, text_buffer
 from .sampling import labelled_texts
 
 #: Bound of the training sample: texts of each label; and chunks of a text that the network is trained on.
@@ -112,7 +112,7 @@ def score(docs: DataFrame, model: QualityModel | None, id_col: str = "doc_id", t
                 p = np.full(batch.num_rows, 0.5) if model is None else model.score(raw, offsets)
                 yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(p, pa.float64())], ["id", "score"])
 
-    return rows.mapInArrow(mapper, f"id {kind}, score double").withColumnRenamed("id", id_col)
+    return rows.mapInArrow(frugal(mapper), f"id {kind}, score double").withColumnRenamed("id", id_col)
 
 
 def held_out(column: str = "doc_id"):

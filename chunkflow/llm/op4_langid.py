@@ -17,12 +17,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .bytecnn import WINDOW, ByteCnn, by_blocks, cut, sum_by, windows
-from .common import crc_bucket, table, text_buffer
+from .common import crc_bucket, frugal, table, text_buffer
 from .sampling import labelled_texts
 
 #: Bound of the training sample: texts of each language, and windows of each text.
 PER_LANGUAGE, WINDOWS_PER_TEXT = 500, 4
 BLOCK = 1024
+BATCH, LEAST_STEPS = 128, 300
 
 
 def train(samples: list[tuple], seed: int = 1) -> tuple[ByteCnn, list[str]] | None:
@@ -47,12 +48,16 @@ def train(samples: list[tuple], seed: int = 1) -> tuple[ByteCnn, list[str]] | No
     short = r.random(len(x)) < 0.25
     x[short] = np.where(np.arange(WINDOW) < r.integers(12, 120, short.sum())[:, None], x[short], 0)
     weight = (len(y) / (len(names) * np.maximum(np.bincount(y, minlength=len(names)), 1)))[y]
-    return ByteCnn(len(names), widths=(3, 5), filters=16).fit(x, y, weight=weight, epochs=5), names
+    epochs = max(5, -(-LEAST_STEPS * BATCH // len(x)))  # a small sample is shown more often, or its scores would stay near chance
+    return ByteCnn(len(names), widths=(3, 5), filters=16).fit(x, y, weight=weight, epochs=epochs, batch=BATCH), names
 
 
-def predict(docs: DataFrame, model: tuple[ByteCnn, list[str]] | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, lang_pred and score of every row."""
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.coalesce(F.col(text_col).rlike(r"\p{L}"), F.lit(False)).alias("lettered"))
+def predict(docs: DataFrame, model: tuple[ByteCnn, list[str]] | None, id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None) -> DataFrame:
+    """id, lang_pred and score of every row; or, in place of the id, the columns of ``carry`` (inside one struct column ``row``)."""
+    kept = F.col(id_col).alias("id") if carry is None else F.struct(*(F.col(f"`{c}`") for c in carry)).alias("id")
+    # a carried text crosses to Python once, as part of the struct
+    inside = carry.index(text_col) if carry and text_col in carry else None
+    rows = docs.select(kept, *([] if inside is not None else [F.col(text_col).alias("text")]), F.coalesce(F.col(text_col).rlike(r"\p{L}"), F.lit(False)).alias("lettered"))
     shape = T.StructType([T.StructField("id", rows.schema["id"].dataType), T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
 
     def mapper(batches):
@@ -65,7 +70,7 @@ def predict(docs: DataFrame, model: tuple[ByteCnn, list[str]] | None, id_col: st
                 best, score = np.full(n, "und", object), np.zeros(n)
             else:
                 net, names = model
-                raw, offsets = text_buffer(batch.column("text"))
+                raw, offsets = text_buffer(batch.column("id").field(inside) if inside is not None else batch.column("text"))
                 start, owner = windows(raw, offsets)
                 end = offsets[1:][owner]
                 z = np.concatenate([net.logits(cut(raw, start[s], end[s])) for s in by_blocks(len(start), BLOCK)])
@@ -76,7 +81,7 @@ def predict(docs: DataFrame, model: tuple[ByteCnn, list[str]] | None, id_col: st
                 score = np.where(lettered, q.max(1), 0.0)
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(best.tolist(), pa.string()), pa.array(score.astype(float), pa.float64())], ["id", "lang_pred", "score"])
 
-    return rows.mapInArrow(mapper, shape).withColumnRenamed("id", id_col)
+    return rows.mapInArrow(frugal(mapper), shape).withColumnRenamed("id", id_col if carry is None else "row")
 
 
 def held_out(column: str = "doc_id"):

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import codec
-from .common import table
+from .common import frugal, table
 
 VOCABULARY = "byte_bpe_multi_50k.tiktoken"
 
@@ -38,7 +38,7 @@ def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", voca
                 ids = [tok.encode(t) for t in part.column("text").to_pylist()]
                 yield pa.RecordBatch.from_arrays([part.column("id"), pa.array(ids, pa.binary()), pa.array([tok.decode(x) for x in ids], pa.binary())], ["id", "ids", "decoded"])
 
-    return rows.mapInArrow(mapper, f"id {kind}, ids binary, decoded binary")
+    return rows.mapInArrow(frugal(mapper, "bpe"), f"id {kind}, ids binary, decoded binary")
 
 
 def decode(encoded: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
@@ -51,7 +51,7 @@ def decode(encoded: DataFrame, vocabulary: str = VOCABULARY) -> DataFrame:
             texts = [tok.decode(x or b"").decode("utf-8", "replace") for x in batch.column("ids").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(texts, pa.string())], ["id", "text"])
 
-    return encoded.select("id", "ids").mapInArrow(mapper, f"id {kind}, text string")
+    return encoded.select("id", "ids").mapInArrow(frugal(mapper, "bpe"), f"id {kind}, text string")
 
 
 def digests(docs: DataFrame) -> DataFrame:

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import SPACE, Scratch, shuffle_width, table, text_buffer
+from .common import SPACE, Scratch, frugal, shuffle_width, table, text_buffer
 from .runs import NO_ID, RUN, emit_runs, later_places, place_lists, repeated
 from .wordhash import Words, blocks, fresh_key
 
@@ -115,13 +115,13 @@ def _cut_out(batches):
 def repeated_places(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
     """(texts over repeated anchors with id, tag, text, places; starts of windows that occur earlier, by id)."""
     buckets, key = shuffle_width(docs.sparkSession), fresh_key()
-    runs = docs.select("id", "text").mapInArrow(_anchors(buckets, key), RUN)
+    runs = docs.select("id", "text").mapInArrow(frugal(_anchors(buckets, key)), RUN)
     live = place_lists(runs, ["<u4", "<u2"], True, buckets)
     live = scratch.keep(live, "live")
     scratch.sweep()
     texts = scratch.keep(docs.withColumn("tag", F.xxhash64("text")).join(live, "id"), "texts")
     scratch.sweep()
-    windows = texts.select("id", "text", "places").mapInArrow(_windows(buckets, key), RUN)
+    windows = texts.select("id", "text", "places").mapInArrow(frugal(_windows(buckets, key)), RUN)
     found = place_lists(windows, ["<u8", "<u8"], False, buckets)
     return texts.select("id", "tag", "text"), scratch.keep(found, "found")
 
@@ -131,7 +131,7 @@ def strip_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     scratch = Scratch(docs.sparkSession, "substring")
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(int(NO_ID))).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     texts, found = repeated_places(rows, scratch)
-    return texts.join(found, "id").mapInArrow(_cut_out, "id long, tag long, n_removed long, kept binary").dropDuplicates(["id", "tag"])
+    return texts.join(found, "id").mapInArrow(frugal(_cut_out), "id long, tag long, n_removed long, kept binary").dropDuplicates(["id", "tag"])
 
 
 def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -20,23 +20,26 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, fold_spaces, shuffle_width, table
+from .common import Scratch, fold_spaces, frugal, shuffle_width, table
 
 KEY_WORDS = 6  # four words of SHA-256, then length and second hash
 NO_ID = np.iinfo(np.int64).max  # stands for a null id inside runs
+#: Runs that meet in a node of the tree: 4 exchange two binomial levels at once.
+FAN = 16
 
 
-def digests(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, hex digest and the packed 48-byte key of each row's normalised text."""
-    norm = docs.select(F.col(id_col).cast("long").alias("id"), fold_spaces(F.col(text_col)).alias("norm"))
-    hexed = norm.select("id", F.sha2(F.col("norm").cast("binary"), 256).alias("sha"), F.octet_length("norm").cast("long").alias("n_bytes"), F.xxhash64("norm").alias("second"))
+def digests(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", row_col: str | None = None) -> DataFrame:
+    """id, row, hex digest and the packed 48-byte key of each row's normalised text."""
+    row = F.lit(0) if row_col is None else F.col(row_col)
+    norm = docs.select(F.col(id_col).cast("long").alias("id"), row.cast("long").alias("row"), fold_spaces(F.col(text_col)).alias("norm"))
+    hexed = norm.select("id", "row", F.sha2(F.col("norm").cast("binary"), 256).alias("sha"), F.octet_length("norm").cast("long").alias("n_bytes"), F.xxhash64("norm").alias("second"))
     key = F.unhex(F.concat("sha", F.lpad(F.hex("n_bytes"), 16, "0"), F.lpad(F.hex("second"), 16, "0")))
-    return hexed.select("id", "sha", key.alias("key"))
+    return hexed.select("id", "row", "sha", key.alias("key"))
 
 
 def _collapse(keys: np.ndarray, ids: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Sort by key, then one row per key with the smallest id and the summed count."""
-    order = np.lexsort((ids, *keys.T[::-1]))
+    """Sort by key, then one row per key with the smallest (id, row) and the summed count."""
+    order = np.lexsort((*ids.T[::-1], *keys.T[::-1]))
     keys, ids, counts = keys[order], ids[order], counts[order]
     first = np.r_[True, (keys[1:] != keys[:-1]).any(axis=1)] if len(keys) else np.zeros(0, bool)
     at = np.flatnonzero(first)
@@ -48,8 +51,8 @@ def _pack(keys: np.ndarray, ids: np.ndarray, counts: np.ndarray) -> bytes:
 
 
 def _unpack(blobs: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    both = np.concatenate([np.frombuffer(b, np.uint64).reshape(-1, KEY_WORDS + 2) for b in blobs])
-    return both[:, :KEY_WORDS], both[:, KEY_WORDS].copy().view(np.int64), both[:, KEY_WORDS + 1].copy().view(np.int64)
+    both = np.concatenate([np.frombuffer(b, np.uint64).reshape(-1, KEY_WORDS + 3) for b in blobs])
+    return both[:, :KEY_WORDS], both[:, KEY_WORDS : KEY_WORDS + 2].view(np.int64), both[:, KEY_WORDS + 2].view(np.int64)
 
 
 def _runs(buckets: int, run_rows: int):
@@ -73,7 +76,7 @@ def _runs(buckets: int, run_rows: int):
                 continue
             raw = b"".join(batch.column("key").to_pylist())
             keys = np.frombuffer(raw, ">u8").reshape(-1, KEY_WORDS).astype(np.uint64)
-            held.append((keys, batch.column("id").fill_null(NO_ID).to_numpy(zero_copy_only=False).astype(np.int64)))
+            held.append((keys, np.column_stack([batch.column(c).fill_null(NO_ID).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("id", "row")])))
             n += len(keys)
             if n >= run_rows:
                 yield flush(held)
@@ -98,34 +101,37 @@ def _rows(batches):
             at = np.flatnonzero(counts > 1)
             packed = keys[at].astype(">u8")
             yield pa.RecordBatch.from_arrays(
-                [pa.array([x.tobytes() for x in packed], pa.binary()), pa.array(ids[at], mask=ids[at] == NO_ID), pa.array(counts[at])], ["key", "keep_id", "group_size"]
+                [pa.array([x.tobytes() for x in packed], pa.binary()), pa.array(ids[at, 0], mask=ids[at, 0] == NO_ID), pa.array(ids[at, 1]), pa.array(counts[at])], ["key", "keep_id", "keep_row", "group_size"]
             )
 
 
-def merged_runs(keyed: DataFrame, scratch: Scratch, fan: int = 16, run_rows: int = 500_000) -> DataFrame:
-    """key, keep_id and group_size of every key held by two rows or more."""
+def merged_runs(keyed: DataFrame, scratch: Scratch, fan: int = FAN, run_rows: int = 500_000) -> DataFrame:
+    """key, keep_id, keep_row and group_size of every key held by two rows or more."""
     buckets = shuffle_width(keyed.sparkSession)
     shape = "run long, bucket int, blob binary"
-    runs = scratch.keep(keyed.select("id", "key").mapInArrow(_runs(buckets, run_rows), shape), "runs")
+    runs = scratch.keep(keyed.select("id", "row", "key").mapInArrow(frugal(_runs(buckets, run_rows)), shape), "runs")
     last = runs.agg(F.max("run")).first()[0] or 0
     while True:
         runs = runs.withColumn("run", F.floor(F.col("run") / fan).cast("long")).groupBy("bucket", "run").applyInArrow(_merge, shape)
         last //= fan
         if not last:
-            return runs.mapInArrow(_rows, "key binary, keep_id long, group_size long")
+            return runs.mapInArrow(_rows, "key binary, keep_id long, keep_row long, group_size long")
 
 
-def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fan: int = 16) -> DataFrame:
-    """One row per input row: id, keep_id, group_size, kept, text_sha256."""
+def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fan: int = FAN, row_col: str | None = None) -> DataFrame:
+    """One row per input row: id, (row,) keep_id, group_size, kept, text_sha256.
+
+    ``row_col`` names a column with a number of each row: it breaks ties of the id, is returned, and exactly one row of a group is kept."""
     scratch = Scratch(docs.sparkSession, "exact")
-    keyed = scratch.keep(digests(docs, id_col, text_col), "digests")
+    keyed = scratch.keep(digests(docs, id_col, text_col, row_col), "digests")
     groups = scratch.keep(merged_runs(keyed, scratch, fan), "groups")
     scratch.drop("runs")
     joined = keyed.join(groups, "key", "left")  # both sides come from tables, so AQE may split a hot key
     keep = F.when(F.col("group_size").isNull(), F.col("id")).otherwise(F.col("keep_id"))
+    own = [F.col("row").alias(row_col)] if row_col else []
     return joined.select(
-        F.col("id").alias(id_col), keep.alias("keep_id"), F.coalesce("group_size", F.lit(1)).cast("long").alias("group_size"),
-        F.col("id").eqNullSafe(keep).alias("kept"), F.col("sha").alias("text_sha256"),
+        F.col("id").alias(id_col), *own, keep.alias("keep_id"), F.coalesce("group_size", F.lit(1)).cast("long").alias("group_size"),
+        (F.col("group_size").isNull() | (F.col("id").eqNullSafe(keep) & (F.col("row") == F.col("keep_row")))).alias("kept"), F.col("sha").alias("text_sha256"),
     )
 
 

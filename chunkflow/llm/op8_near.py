@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, mix64, shuffle_width, table, text_buffer
+from .common import Scratch, frugal, mix64, shuffle_width, table, text_buffer
 from .components import components
 from .runs import NO_ID, RUN, emit_runs, place_lists, repeated
 from .wordhash import Words, blocks, fresh_key
@@ -100,7 +100,7 @@ def _sketched(size: int, key: int):
                 keys = band_keys(sketches(h, first)).view(np.int64)
                 full = np.where(n > 0, BINS // ROWS, 0)
                 lists = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(full)].astype(np.int32)), pa.array(keys[n > 0].ravel()))
-                yield pa.RecordBatch.from_arrays([batch.column("id").slice(a, b - a), pa.array(n.astype(np.int64)), pa.array(sums[0]), pa.array(sums[1]), lists], ["id", "n", "k1", "k2", "bands"])
+                yield pa.RecordBatch.from_arrays([batch.column("id").slice(a, b - a), batch.column("row").slice(a, b - a), pa.array(n.astype(np.int64)), pa.array(sums[0]), pa.array(sums[1]), lists], ["id", "row", "n", "k1", "k2", "bands"])
 
     return mapper
 
@@ -144,7 +144,7 @@ def compared(pairs: DataFrame, sets: DataFrame, share: int) -> DataFrame:
     """The pairs (a, b) with the number of shingles in common, and whether these are ``share`` percent of the union."""
     left = sets.select(F.col("id").alias("a"), F.col("shingles").alias("left"))
     right = sets.select(F.col("id").alias("b"), F.col("shingles").alias("right"))
-    return pairs.select("a", "b").join(right, "b").join(left, "a").mapInArrow(_verify(share), "a long, b long, common long, linked boolean")
+    return pairs.select("a", "b").join(right, "b").join(left, "a").mapInArrow(frugal(_verify(share)), "a long, b long, common long, linked boolean")
 
 
 def _shared(buckets: int):
@@ -170,19 +170,22 @@ def _shared(buckets: int):
 def shared_counts(sets: DataFrame) -> DataFrame:
     """id, m: how many of a set's shingles other sets hold, too. No partner can have more in common with it."""
     buckets = shuffle_width(sets.sparkSession)
-    runs = sets.select("id", "shingles").mapInArrow(_shared(buckets), RUN)
+    runs = sets.select("id", "shingles").mapInArrow(frugal(_shared(buckets)), RUN)
     return place_lists(runs, ["<u8"], True, buckets).select("id", F.size("places").cast("long").alias("m"))
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, share: int = 80) -> DataFrame:
-    """id, n_shingles, component_id and kept of every row."""
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, share: int = 80, row_col: str | None = None) -> DataFrame:
+    """id, (row,) n_shingles, component_id and kept of every row.
+
+    ``row_col`` names a column with a number of each row: it breaks ties of the id, is returned, and exactly one row of a component is kept."""
     spark, key = docs.sparkSession, fresh_key()
     scratch = Scratch(spark, "near")
-    rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(int(NO_ID))).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    sketched = scratch.keep(rows.mapInArrow(_sketched(size, key), "id long, n long, k1 long, k2 long, bands array<long>"), "sketches")
-    classes = sketched.where("n > 0").groupBy("k1", "k2", "n").agg(F.min(F.struct("id", "bands")).alias("lead"), F.count("*").alias("members"))
+    row = F.lit(0) if row_col is None else F.col(row_col)
+    rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(int(NO_ID))).alias("id"), row.cast("long").alias("row"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    sketched = scratch.keep(rows.mapInArrow(frugal(_sketched(size, key)), "id long, row long, n long, k1 long, k2 long, bands array<long>"), "sketches")
+    classes = sketched.where("n > 0").groupBy("k1", "k2", "n").agg(F.min(F.struct("id", "row", "bands")).alias("lead"), F.count("*").alias("members"))
     # numbered as they are written: from here on a class goes by its number ``rep``, never by an id
-    classes = scratch.keep(classes.select("k1", "k2", "n", "members", F.monotonically_increasing_id().alias("rep"), F.col("lead.id").alias("lead"), F.col("lead.bands").alias("bands")), "classes")
+    classes = scratch.keep(classes.select("k1", "k2", "n", "members", F.monotonically_increasing_id().alias("rep"), F.col("lead.id").alias("lead"), F.col("lead.row").alias("lead_row"), F.col("lead.bands").alias("bands")), "classes")
     scratch.sweep()
     placed = classes.select("rep", "n", F.explode("bands").alias("key"))
     shared = scratch.keep(placed.groupBy("key").agg(F.count("*").alias("size"), F.min("rep").alias("least"), F.max("rep").alias("most")).where("least <> most").select("key", "size"), "shared")
@@ -195,10 +198,10 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     centers = scratch.keep(centers, "centers")
     first = met.join(centers, "key").withColumnRenamed("center_n", "other_n").where(f"rep <> center and {fits}").select(F.least("rep", "center").alias("a"), F.greatest("rep", "center").alias("b"))
     first = scratch.keep(first.distinct(), "pairs")
-    wanted = classes.select("k1", "k2", "n", "rep", F.col("lead").alias("id")).join(met.select("rep").distinct(), "rep", "left_semi")
+    wanted = classes.select("k1", "k2", "n", "rep", F.col("lead").alias("id"), F.col("lead_row").alias("row")).join(met.select("rep").distinct(), "rep", "left_semi")
     wanted = scratch.keep(wanted, "wanted")
     # a lead's id may name other rows, too: the set itself tells which class it is of
-    sets = rows.join(scratch.keep(wanted.select("id").distinct(), "leads"), "id", "left_semi").mapInArrow(_sets(size, key), "k1 long, k2 long, n long, shingles binary").dropDuplicates(["k1", "k2", "n"])
+    sets = rows.join(scratch.keep(wanted.select("id", "row").distinct(), "leads"), ["id", "row"], "left_semi").mapInArrow(frugal(_sets(size, key)), "k1 long, k2 long, n long, shingles binary").dropDuplicates(["k1", "k2", "n"])
     sets = scratch.keep(sets.join(wanted, ["k1", "k2", "n"]).select(F.col("rep").alias("id"), "shingles"), "sets")
     scratch.sweep()
     tried = scratch.keep(compared(first, sets, share), "tried")
@@ -232,13 +235,14 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     final = united
     if more.limit(1).count():
         final = scratch.keep(components(links.unionByName(more), scratch, "cc2"), "final")
-    least = final.join(classes.select(F.col("rep").alias("node"), "lead"), "node").groupBy("component").agg(F.min("lead").alias("least"))
+    least = final.join(classes.select(F.col("rep").alias("node"), "lead", "lead_row"), "node").groupBy("component").agg(F.min(F.struct("lead", "lead_row")).alias("least"))
     linked = final.join(least, "component").select(F.col("node").alias("rep"), "least")
-    groups = classes.select("k1", "k2", "n", "members", "rep", "lead").join(linked, "rep", "left").where("members > 1 or least is not null")
-    groups = groups.select("k1", "k2", "n", F.coalesce("least", "lead").alias("component"))
-    named = sketched.select("id", "n", "k1", "k2").join(groups, ["k1", "k2", "n"], "left").select("id", "n", F.coalesce("component", "id").alias("component"))
+    groups = classes.select("k1", "k2", "n", "members", "rep", "lead", "lead_row").join(linked, "rep", "left").where("members > 1 or least is not null")
+    groups = groups.select("k1", "k2", "n", F.coalesce("least", F.struct("lead", "lead_row")).alias("least"))
+    named = sketched.select("id", "row", "n", "k1", "k2").join(groups, ["k1", "k2", "n"], "left").select("id", "row", "n", F.coalesce("least.lead", "id").alias("component"), F.coalesce("least.lead_row", "row").alias("first"))
     null_id = lambda c: F.when(F.col(c) != int(NO_ID), F.col(c))
-    return named.select(null_id("id").alias(id_col), F.col("n").alias("n_shingles"), null_id("component").alias("component_id"), (F.col("id") == F.col("component")).alias("kept"))
+    own = [F.col("row").alias(row_col)] if row_col else []
+    return named.select(null_id("id").alias(id_col), *own, F.col("n").alias("n_shingles"), null_id("component").alias("component_id"), ((F.col("id") == F.col("component")) & (F.col("row") == F.col("first"))).alias("kept"))
 
 
 def op8_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:

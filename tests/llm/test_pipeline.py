@@ -3,6 +3,7 @@ import re
 from pyspark.sql import functions as F
 
 import corpus_pipeline as pipeline
+from chunkflow.llm.op4_langid import learn, predict
 from test_corpus_ops import brute_near, words  # the brute-force forms
 
 SF = "/root/testdata/sf0.001"
@@ -13,7 +14,9 @@ def test_stages_equal_brute_force(spark):
     rows = {r.doc_id: r for r in docs.collect()}
     step = pipeline.language(spark, docs, SF)
     kept = {r.doc_id for r in step.collect()}
-    assert kept == {i for i, r in rows.items() if r.text and re.search(r"[^\W\d_]", r.text)}
+    lettered = {i for i, r in rows.items() if r.text and re.search(r"[^\W\d_]", r.text)}
+    scores = {r.doc_id: r.score for r in predict(docs, learn(docs)).collect()}
+    assert kept == {i for i, x in scores.items() if x >= pipeline.LEAST_SCORE} <= lettered and len(kept) >= 0.99 * len(lettered)
     assert step.columns == docs.columns
     least = {}
     for i in sorted(kept):
@@ -31,10 +34,21 @@ def test_stages_equal_brute_force(spark):
     assert [n for n, _ in pipeline.STAGES] == ["language", "exact", "near", "mix", "tokens"]
 
 
+def test_language_is_decided_by_the_model(spark, documents):
+    train = [(i, " ".join(("the and of with house" if i % 2 else "der und von mit haus").split() * 12), "en" if i % 2 else "de") for i in range(80)]
+    unsure, none = "the and der und of with von mit " * 8, "12 34 !!"
+    df = documents([*train, (900, unsure), (901, none), (902, None)])
+    score = {r.doc_id: r.score for r in predict(df, learn(df)).collect()}
+    kept = {r.doc_id for r in pipeline.language(spark, df, SF).collect()}
+    assert kept == {i for i, x in score.items() if x >= pipeline.LEAST_SCORE} >= {r[0] for r in train} and not kept & {901, 902}
+    alone = spark.createDataFrame([(1, "no language is known here", None), (2, "..", None), (3, None, None)], "doc_id long, text string, lang string")
+    assert [r.doc_id for r in pipeline.language(spark, alone, SF).collect()] == [1]  # nothing to learn from
+
+
 def test_run_and_edges(spark, documents):
     out = pipeline.run(spark, SF)
     assert out.count() > 0 and out.columns[:4] == ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
-    edge = documents([(1, None), (2, ""), (None, "some words here"), (3, "same row text"), (3, "same row text"), (4, "long " * 40_000)]).withColumn("keep_id", F.lit("clash")).withColumn("times_x", F.lit(None).cast("string"))
+    edge = documents([(1, None), (2, ""), (None, "some words here"), (3, "same row text"), (3, "same row text"), (4, "long " * 40_000)]).withColumn("keep_id", F.lit("clash")).withColumn("times_", F.lit(None).cast("string")).withColumn("row_", F.lit(3)).withColumn("Copy_", F.lit(4)).withColumn("lang_pred", F.lit("x"))
     for df in (edge, edge.limit(0)):
         for _, stage in pipeline.STAGES:
             df = stage(spark, df, SF)
