@@ -1,9 +1,13 @@
 """Main text of web pages by a minimum cut.
 
-A page becomes a sequence of text blocks. A linear classifier over a block's structure, links and wording gives two costs, the capacities
-to the two terminals (content, boilerplate). Neighbouring blocks and blocks of the same parent are joined by smoothness edges. The minimum
-cut is the cheapest labelling. Blocks whose own evidence outweighs all their edges are settled first (they lie on that
-side of every minimum cut) and pass their edge weights on; maximum flow by blocking flows decides what remains.
+A page becomes a sequence of text blocks. A linear classifier over a block's wording (length, links, sentence ends, headings, lists) gives log odds; what its
+elements are called adds a prior of like size. Their sum gives the two costs, the capacities to the terminals (content, boilerplate). Smoothness edges join
+blocks that follow each other, the stronger the nearer they stand in the document tree, and blocks of one parent. The minimum cut is the cheapest labelling:
+a short paragraph that would be refused alone is kept by its neighbours, and a sentence between menus goes with them.
+
+The classifier is fitted for each table on a bounded sample of its pages: blocks inside article or main elements stand for content, those inside menus, footers, asides,
+forms and adverts for boilerplate. It is drawn towards ``PRIOR`` weights, which also serve where a sample says nothing. Maximum flow by blocking flows decides; on
+pages of very many blocks, those whose own cost outweighs all their edges are settled first (they lie on that side of every minimum cut).
 
 Nulls: null or empty html gives the text '' and n_chars 0. Ids and urls may be null or repeat; rows stay rows. A page cut off inside a tag, comment or
 script loses just that; a button, select, svg and the like without an end tag ends before the next block; very long pages are read whole. An empty table gives no rows. Extra columns are ignored.
@@ -16,6 +20,7 @@ from collections import deque
 from dataclasses import dataclass
 from html import unescape
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -43,9 +48,16 @@ STICKY_NAMES = re.compile(
 )
 CHROME_NAMES = re.compile(r"(?:^|[\s_-])(?:nav\w*|menu\w*|breadcrumbs?|topbar|toolbar|masthead|header|footer|copyright|legal|pagination|pager|login|search|skip|tags|meta|banner|contentinfo|complementary)(?:$|[\s_-])", re.I)
 
-#: Capacities of the classifier, in nats.
-STICKY, CHROME, ARTICLE, BODY = -30.0, -20.0, 16.0, 8.0
-ADJACENT, SIBLING = 0.6, 0.9
+#: Prior of an element's name, in nats; what stands inside adverts, comments and the like can't be lifted by wording and neighbours together.
+STICKY, CHROME, ARTICLE, BODY = -16.0, -7.0, 1.0, 0.8
+#: Smoothness between blocks that follow each other as siblings, and between blocks of one parent; share of the former where a container's edge lies between.
+ADJACENT, SIBLING, ACROSS = 2.5, 2.0, 0.2
+#: Weights of the features of ``wording`` (the first is the intercept) that the fit is drawn to, the strength of that pull, and the bound of a block's log odds.
+PRIOR, RIDGE, MOST = np.array([-1.2, 5.0, 0.3, 1.0, 1.5, -4.0, -2.0, -3.0, -0.5, 0.5]), 20.0, 5.0
+#: Bound of the pages that the classifier is fitted on, and of the blocks of one page.
+SAMPLE_PAGES, BLOCKS_PER_PAGE = 300, 200
+#: Pages of more blocks have blocks whose own cost outweighs their edges settled before the flow; the labels are the same, as both are the minimum cut.
+WHOLE = 2000
 END_OF_SENTENCE = re.compile(r"[.!?…:;。]['\")»”]?$")
 LEGAL = re.compile(r"©|\ball rights reserved\b|\bcookies?\b.{0,60}\b(?:accept|agree|use)\b|\b(?:sign up|log ?in|subscribe|read more|click here)\b", re.I)
 
@@ -53,8 +65,10 @@ LEGAL = re.compile(r"©|\ball rights reserved\b|\bcookies?\b.{0,60}\b(?:accept|a
 @dataclass
 class Block:
     text: str
-    evidence: float
+    names: float  # prior of the elements around it
+    wording: tuple[float, ...]
     parent: int
+    apart: int  # steps through the tree from the block before
 
 
 def _mark(name: str, attrs: str, outer: float, sticky: bool) -> tuple[float, bool]:
@@ -67,7 +81,7 @@ def _mark(name: str, attrs: str, outer: float, sticky: bool) -> tuple[float, boo
     if name in ("article", "main"):
         return ARTICLE, False
     if name == "header":
-        return (outer - 4.0, False) if outer >= ARTICLE else (CHROME, False)
+        return (outer - 1.0, False) if outer >= ARTICLE else (CHROME, False)
     if name in ("nav", "footer", "menu", "form", "fieldset"):
         return CHROME, name in ("nav", "menu")
     if names:
@@ -99,17 +113,19 @@ def blocks_of(html: str) -> list[Block]:
     out: list[Block] = []
     stack: list[tuple[str, float, bool, int]] = [("", 0.0, False, 0)]
     held: list[str] = []
-    linked = in_link = serial = 0
+    linked = in_link = serial = low = last = 0
     heading = ""
     at, n = 0, len(html)
     ends: dict[str, dict[int, int]] = {}
 
     def flush() -> None:
-        nonlocal linked, held
+        nonlocal linked, held, low, last
         if held:
             text = " ".join("".join(held).split())
             if text:
-                out.append(Block(text, stack[-1][1] + wording(text, linked, heading), stack[-1][3]))
+                depth = len(stack)
+                out.append(Block(text, stack[-1][1], wording(text, linked, heading, stack[-1][0]), stack[-1][3], max(1, last + depth - 2 * min(low, depth))))
+                last = low = depth
             held = []
         linked = 0
 
@@ -175,15 +191,15 @@ def blocks_of(html: str) -> list[Block]:
             for k in range(len(stack) - 1, 0, -1):
                 if stack[k][0] == name:
                     del stack[k:]
+                    low = min(low, k)
                     break
             continue
         heading = name if name in ("h1", "h2", "h3", "h4", "h5", "h6") else ""
         if name in VOID or m[3].endswith("/"):
             continue
-        if name in CLOSES_P and stack[-1][0] == "p":
-            stack.pop()
-        elif stack[-1][0] == name and name in ("li", "td", "th", "tr", "dt", "dd", "option"):
+        if (name in CLOSES_P and stack[-1][0] == "p") or (stack[-1][0] == name and name in ("li", "td", "th", "tr", "dt", "dd", "option")):
             stack.pop()
+            low = min(low, len(stack))
         serial += 1
         evidence, sticky = _mark(name, m[3], stack[-1][1], stack[-1][2])
         # paragraphs share their container as parent; containers are parents of their own
@@ -192,38 +208,70 @@ def blocks_of(html: str) -> list[Block]:
     return out
 
 
-def wording(text: str, linked: int, heading: str) -> float:
-    """Evidence of a block's own wording: length, sentences, links."""
+def wording(text: str, linked: int, heading: str, element: str = "") -> tuple[float, ...]:
+    """Features of a block's own wording; the first is constant."""
     words = text.count(" ") + 1
-    e = min(words, 60) / 12.0 - 1.2
-    if END_OF_SENTENCE.search(text):
-        e += 1.0
-    if heading:
-        e += 1.5
-    share = linked / len(text)
-    e -= 4.0 * share + (2.0 if share > 0.9 else 0.0)
-    if words < 40 and LEGAL.search(text):
-        e -= 3.0
-    return e
-
-
-def smooth(blocks: list[Block]) -> list[bool]:
-    """Labels of the minimum cut: True is content. A tie goes to boilerplate."""
-    n = len(blocks)
-    net = [b.evidence for b in blocks]
-    edges: list[dict[int, float]] = [{} for _ in range(n)]
+    share = min(linked / len(text), 1.0)
+    return (
+        1.0, min(words, 60) / 60, np.log1p(words).item() / 4, float(END_OF_SENTENCE.search(text) is not None), float(bool(heading)), share, float(share > 0.9),
+        float(words < 40 and LEGAL.search(text) is not None), float(element in ("li", "td", "th", "dt", "dd", "option")), min(text.count(",") / words, 0.3) / 0.3,
+    )
+
+
+def fit(pages: list[str]) -> np.ndarray:
+    """Weights from whole pages: ridge logistic regression towards ``PRIOR`` by Newton steps; both labels weigh the same. Without examples of both, ``PRIOR``."""
+    rows, labels = [], []
+    for html in pages:
+        for b in blocks_of(html)[:BLOCKS_PER_PAGE]:
+            if b.names >= ARTICLE or b.names <= CHROME:
+                rows.append(b.wording)
+                labels.append(b.names > 0)
+    x, y = np.array(rows).reshape(len(rows), len(PRIOR)), np.array(labels, float)
+    if not 0 < y.sum() < len(y):
+        return PRIOR
+    weight = np.where(y == 1, 0.5 / y.mean(), 0.5 / (1 - y.mean()))
+    w = PRIOR.copy()
+    for _ in range(20):
+        p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
+        h = (x * (weight * p * (1 - p))[:, None]).T @ x + RIDGE * np.eye(len(w))
+        w = w + np.linalg.solve(h, x.T @ (weight * (y - p)) - RIDGE * (w - PRIOR))
+    return w
+
+
+def costs(blocks: list[Block], weights: np.ndarray) -> list[float]:
+    """Capacity of each block to the content side, or (negative) to the other."""
+    if not blocks:
+        return []
+    odds = np.clip(np.array([b.wording for b in blocks]) @ weights, -MOST, MOST)
+    return [float(x) + b.names for x, b in zip(odds, blocks)]
+
+
+def edges_of(blocks: list[Block], adjacent: float = ADJACENT, sibling: float = SIBLING) -> list[dict[int, float]]:
+    """Smoothness edges: to the next block by nearness in the tree, to the next block of the same parent."""
+    edges: list[dict[int, float]] = [{} for _ in blocks]
 
     def join(i: int, j: int, w: float) -> None:
-        edges[i][j] = edges[i].get(j, 0.0) + w
-        edges[j][i] = edges[j].get(i, 0.0) + w
+        if w > 0:
+            edges[i][j] = edges[i].get(j, 0.0) + w
+            edges[j][i] = edges[j].get(i, 0.0) + w
 
     last: dict[int, int] = {}
     for i, b in enumerate(blocks):
         if i:
-            join(i - 1, i, ADJACENT)
+            near = 1.0 if b.parent == blocks[i - 1].parent else ACROSS
+            join(i - 1, i, adjacent * near * (2 / max(b.apart, 2)) ** 2)
         if b.parent in last:
-            join(last[b.parent], i, SIBLING)
+            join(last[b.parent], i, sibling)
         last[b.parent] = i
+    return edges
+
+
+def smooth(net: list[float], edges: list[dict[int, float]], whole: int = WHOLE) -> list[bool]:
+    """Labels of the minimum cut: True is content. A tie goes to boilerplate. Neither argument is changed."""
+    n = len(net)
+    if n <= whole:
+        return min_cut(net, edges) if n else []
+    net, edges = list(net), [dict(e) for e in edges]
     label: list[bool | None] = [None] * n
     queue = deque(range(n))
     while queue:
@@ -292,13 +340,22 @@ def min_cut(net: list[float], edges: list[dict[int, float]]) -> list[bool]:
                     cursor[path[-1]] += 1
 
 
-def main_text(html: str | None) -> str:
+def main_text(html: str | None, weights: np.ndarray = PRIOR, adjacent: float = ADJACENT, sibling: float = SIBLING) -> str:
     blocks = blocks_of(html or "")
-    return "\n".join(b.text for b, keep in zip(blocks, smooth(blocks)) if keep)
+    return "\n".join(b.text for b, keep in zip(blocks, smooth(costs(blocks, weights), edges_of(blocks, adjacent, sibling))) if keep)
+
+
+def sample_pages(pages: DataFrame, html_col: str = "html", most: int = SAMPLE_PAGES) -> list[str]:
+    """At most ``most`` pages, by a digest of their html; copies of a page count once."""
+    held = pages.where(F.col(html_col).isNotNull()).select(F.col(html_col).alias("html"))
+    rate = min(1.0, 2.0 * most / max(held.count(), 1))
+    drawn = held.withColumn("u", F.xxhash64("html")).where(F.pmod("u", F.lit(1 << 30)) < int(rate * (1 << 30)))
+    return [r["html"] for r in drawn.dropDuplicates(["u"]).orderBy("u").limit(most).collect()]
 
 
-def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
+def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", sample: int = SAMPLE_PAGES) -> DataFrame:
     """id, url, text and n_chars of every page."""
+    weights = fit(sample_pages(pages, html_col, sample))
     rows = pages.select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), F.coalesce(F.col(html_col), F.lit("")).alias("html"))
     kind = rows.schema["id"].dataType.simpleString()
 
@@ -306,7 +363,7 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
-                texts = [main_text(h) for h in part.column("html").to_pylist()]
+                texts = [main_text(h, weights) for h in part.column("html").to_pylist()]
                 yield pa.RecordBatch.from_arrays([part.column("id"), part.column("url"), pa.array(texts, pa.string())], ["id", "url", "text"])
 
     out = rows.mapInArrow(frugal(mapper), f"id {kind}, url string, text string")

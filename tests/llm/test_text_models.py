@@ -1,5 +1,6 @@
 import itertools
 import random
+from html.parser import HTMLParser
 
 import numpy as np
 import pytest
@@ -54,16 +55,76 @@ def test_toxicity_rows_and_edges(documents):
 def test_cut_is_minimal():
     r = random.Random(2)
     for _ in range(200):
-        blocks = [html.Block("x", r.uniform(-2, 2), r.randint(0, 2)) for _ in range(r.randint(0, 8))]
-        edges, last = [], {}
-        for i, b in enumerate(blocks):
-            if i:
-                edges.append((i - 1, i, html.ADJACENT))
-            if b.parent in last:
-                edges.append((last[b.parent], i, html.SIBLING))
-            last[b.parent] = i
-        cost = lambda s: sum(max(b.evidence, 0) if not x else max(-b.evidence, 0) for b, x in zip(blocks, s)) + sum(w for i, j, w in edges if s[i] != s[j])
-        assert cost(html.smooth(blocks)) == pytest.approx(min(cost(s) for s in itertools.product([0, 1], repeat=len(blocks))))
+        blocks = [html.Block("x", 0.0, (), r.randint(0, 2), r.randint(1, 6)) for _ in range(r.randint(0, 8))]
+        net = [r.uniform(-4, 4) for _ in blocks]
+        edges = html.edges_of(blocks)
+        pairs = [(i, j, w) for i, e in enumerate(edges) for j, w in e.items() if i < j]
+        cost = lambda s: sum(max(x, 0) if not y else max(-x, 0) for x, y in zip(net, s)) + sum(w for i, j, w in pairs if s[i] != s[j])
+        least = min(cost(s) for s in itertools.product([0, 1], repeat=len(blocks)))
+        for whole in (0, 100):  # with and without settling blocks before the flow
+            assert cost(html.smooth(net, edges, whole)) == pytest.approx(least)
+    long = [html.Block("x", 0.0, (), k // 9, r.randint(1, 4)) for k in range(30_000)]
+    net = [r.uniform(-4, 4) for _ in long]
+    assert len(html.smooth(net, html.edges_of(long))) == 30_000
+    some = slice(0, 1500)
+    assert html.smooth(net[some], html.edges_of(long[some]), 0) == html.smooth(net[some], html.edges_of(long[some]))
+
+
+class Article(HTMLParser):
+    """An independent reading of the table's pages: the text inside their article element."""
+
+    BLOCKS = set("h1 h2 h3 h4 h5 h6 p div article section ul ol li nav footer header".split())
+
+    def __init__(self, page):
+        super().__init__()
+        self.inside, self.parts = 0, [[]]
+        self.feed(page)
+        self.close()
+
+    def handle_starttag(self, tag, attrs):
+        self.inside += tag == "article"
+        if tag == "br":
+            self.parts[-1].append(" ")
+        elif tag in self.BLOCKS:
+            self.parts.append([])
+
+    def handle_endtag(self, tag):
+        if tag in self.BLOCKS:
+            self.parts.append([])
+        self.inside -= tag == "article"
+
+    def handle_data(self, data):
+        if self.inside:
+            self.parts[-1].append(data)
+
+    def text(self):
+        return "\n".join(x for x in (" ".join("".join(p).split()) for p in self.parts) if x)
+
+
+def test_table_pages_equal_an_independent_reading_and_need_the_edges(spark):
+    """All pages of a table against the truth; labels that the flow changes, and the ablation without edges."""
+    pages = {r.page_id: r.html for r in spark.read.parquet("/root/testdata/sf0.1/pages.parquet").collect()}
+    truth = {i: Article(h).text() for i, h in pages.items()}
+    got = {r.page_id: r.text for r in QUERIES["op2_html_extraction"](spark, "/root/testdata/sf0.1").collect()}
+    right = sum(got[i] == t for i, t in truth.items())
+    weights = html.fit(sorted(pages.values())[: html.SAMPLE_PAGES])
+    alone = sum(html.main_text(pages[i], weights, 0, 0) == t for i, t in truth.items())
+    moved = 0
+    for h in pages.values():
+        blocks = html.blocks_of(h)
+        net = html.costs(blocks, weights)
+        moved += any((x > 0) != y for x, y in zip(net, html.smooth(net, html.edges_of(blocks))))
+    assert right == len(pages) and alone < right and moved >= right - alone > 0
+
+
+def test_classifier_is_fitted_and_neighbours_decide():
+    good = "<p>" + "It is a sentence of an article, which goes on and ends. " * 4 + "</p>"
+    menu = "<nav><ul>" + "<li><a href=x>Menu</a></li>" * 5 + "</ul></nav>"
+    w = html.fit([f"{menu}<article>{good * 4}</article><footer>&copy; us</footer>"] * 30)
+    assert not np.allclose(w, html.PRIOR) and np.allclose(html.fit([]), html.PRIOR) and np.allclose(html.fit([menu]), html.PRIOR)
+    page = f"<div>{good}<p>Yes</p>{good}</div><div><div><span>Yes</span></div></div><div><a href=1>Home</a></div>"
+    kept = html.main_text(page, w).split("\n")
+    assert kept.count("Yes") == 1 and "Yes" not in html.main_text(page, w, 0, 0) and "Home" not in kept
 
 
 PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style><script>var t="</p><p>no</p>";</script></head><body><header><div>Site</div></header>
