@@ -4,15 +4,16 @@ A text is lower-cased and folded character by character: look-alike letters of o
 digits or signs that stand for letters. An Aho-Corasick automaton then finds the lexicon's terms and the exception phrases in one pass; a term counts if
 it stands as a word and no exception phrase covers it. The weights found, over the logarithm of the length, become a probability by a small logistic layer.
 
-The lexicon is learned: terms that are over-represented in toxic texts of a bounded labelled sample get their log odds as
-weights; phrases of a term with a neighbour that occur in clean texts only become exceptions.
+The lexicon is learned: stems of four to nine letters, or whole shorter words, that are over-represented in toxic texts of a bounded labelled sample get their log
+odds as weights, as long as one more gains likelihood. Phrases of a term with a neighbour that clean texts hold at least ``EXCEPTION_TEXTS`` times and toxic ones never are
+exceptions; none is built in, but a caller may add its own.
 
-Nulls: a null or empty text has no term and gets the score of such a text; with nothing to learn from, the score is 0 unless a term of the
-default lexicon is found. Null or repeated ids stay rows. An empty table gives no rows. Extra columns are ignored.
+Nulls: a null or empty text has no term and gets the score of such a text; with nothing to learn from, every score is 0. Null or repeated ids stay rows. An empty table gives no rows. Extra columns are ignored.
 """
 
 from __future__ import annotations
 
+import heapq
 import math
 import re
 import unicodedata
@@ -39,7 +40,8 @@ LOOK_ALIKES = {
     "а": "a", "е": "e", "о": "o", "р": "p", "с": "c", "х": "x", "у": "y", "і": "i", "ј": "j", "ѕ": "s", "м": "m", "т": "t", "к": "k", "в": "b", "н": "h", "ԁ": "d", "ո": "n",
     "α": "a", "ε": "e", "ο": "o", "ρ": "p", "ι": "i", "κ": "k", "ν": "v", "τ": "t", "υ": "u", "χ": "x", "ı": "i", "ɑ": "a", "ɡ": "g", "ⅼ": "l", "ℓ": "l",
 }
-DEFAULT_EXCEPTIONS = ("trash can", "trash bag", "clown fish", "sore loser board")
+#: Clean texts that must hold a phrase for it to be an exception.
+EXCEPTION_TEXTS = 3
 WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -67,7 +69,7 @@ class ToxicityModel:
     """terms: (term, whether any ending may follow) -> weight."""
 
     terms: dict[tuple[str, bool], float]
-    exceptions: tuple[str, ...] = DEFAULT_EXCEPTIONS
+    exceptions: tuple[str, ...] = ()
     layer: tuple[float, ...] = (-4.0, 3.0, 0.0, 0.0)
 
     def automaton(self) -> ahocorasick.Automaton:
@@ -96,7 +98,16 @@ def spans(automaton, text: str) -> list[tuple[int, int, float]]:
             excused.append((a, b))
         elif any(c.isalpha() for c in low[a:b]):
             hits.append((a, b, w))
-    return [h for h in hits if not any(a <= h[0] and h[1] <= b for a, b in excused)]
+    # one sweep: of the phrases that start at or before a hit, the one that reaches furthest
+    excused.sort()
+    out, k, reach = [], 0, -1
+    for h in sorted(hits):
+        while k < len(excused) and excused[k][0] <= h[0]:
+            reach = max(reach, excused[k][1])
+            k += 1
+        if h[1] > reach:
+            out.append(h)
+    return out
 
 
 def signal(automaton, text: str) -> tuple[float, float, float]:
@@ -106,8 +117,9 @@ def signal(automaton, text: str) -> tuple[float, float, float]:
     return math.log1p(total) * 4 / math.log(8 + len(text)), 10 * total / (10 + text.count(" ")), float(max(found, default=0) >= SURE)
 
 
-def _terms(bad: list[list[str]], good: list[list[str]], least: int, odds: float, most: int) -> dict[tuple[str, bool], float]:
-    """Greedy choice of stems by the log-likelihood ratio of their occurrences; a chosen stem takes its words away."""
+def _terms(bad: list[list[str]], good: list[list[str]], least: int, odds: float, gain: float) -> dict[tuple[str, bool], float]:
+    """Greedy choice of stems, or whole words of three letters or less, by the log-likelihood ratio of their occurrences until it falls below ``gain``; a chosen one
+    takes its words away. Keys: (term, whether any ending may follow)."""
     in_bad, in_good, docs = Counter(), Counter(), Counter()
     for words in bad:
         in_bad.update(set(words))  # a word counts once a text, or one text that repeats a word would speak for it
@@ -117,6 +129,8 @@ def _terms(bad: list[list[str]], good: list[list[str]], least: int, odds: float,
     n_bad, n_good = sum(in_bad.values()) or 1, sum(in_good.values()) or 1
     held: dict[str, list[str]] = {}
     for w in in_bad.keys() | in_good.keys():
+        if len(w) < 4:
+            held[w] = [w]
         for n in range(4, min(len(w), 9) + 1):
             held.setdefault(w[:n], []).append(w)
     gone: set[str] = set()
@@ -131,19 +145,23 @@ def _terms(bad: list[list[str]], good: list[list[str]], least: int, odds: float,
         share = (a + b) / (n_bad + n_good)
         return a * math.log(a / (n_bad * share)) + (b * math.log(b / (n_good * share)) if b else 0.0), ratio
 
-    pool = {s: worth(s)[0] for s in held}
-    queue = sorted(((g, len(s), s) for s, g in pool.items() if g > 0), reverse=True)[: 20 * most]
-    while queue and len(out) < most:
-        queue = sorted(((worth(s)[0], n, s) for g, n, s in queue), reverse=True)
-        gain, _, stem = queue[0]
-        if gain <= 0:
-            break
-        out[stem, True] = round(math.log(worth(stem)[1]), 4)
+    # worth only falls as words are taken away, so the first whose worth still stands is the best
+    queue = [(-worth(s)[0], -len(s), s) for s in held]
+    queue = [x for x in queue if -x[0] > gain]
+    heapq.heapify(queue)
+    while queue:
+        old, size, stem = heapq.heappop(queue)
+        now, ratio = worth(stem)
+        if now < -old:
+            if now > gain:
+                heapq.heappush(queue, (-now, size, stem))
+            continue
+        out[stem, len(stem) > 3] = round(math.log(ratio), 4)
         gone.update(held[stem])
     return out
 
 
-def learn(samples: list[tuple], least: int = 5, odds: float = 10.0, most: int = 40) -> ToxicityModel:
+def learn(samples: list[tuple], least: int = 5, odds: float = 10.0, gain: float = 12.0, exceptions: tuple[str, ...] = ()) -> ToxicityModel:
     """A model from (id, text, label) rows; label 1 is toxic. Labels are learned only from these rows."""
     bad, good, seen = [], [], set()
     for _, text, label in samples:
@@ -153,18 +171,24 @@ def learn(samples: list[tuple], least: int = 5, odds: float = 10.0, most: int =
     if not bad or not good:
         return ToxicityModel({})
     folded = [[WORD.findall(fold(t)[1]) for t in part] for part in (bad, good)]
-    terms = _terms(folded[0], folded[1], max(least, len(bad) // 200), odds, most)
+    terms = _terms(folded[0], folded[1], max(least, len(bad) // 200), odds, gain)
     # phrases of a term and its neighbour: exceptions if clean texts have them and toxic ones do not
     phrases = [Counter(), Counter()]
-    stems = tuple(t for (t, _), w in terms.items() if w >= SURE)
+    stems = tuple(t for t, _ in terms)
     for part, count in zip((folded[1], folded[0]), phrases):
         for words in part:
+            near = set()  # a phrase counts once a text
             for i, w in enumerate(words):
                 if stems and w.startswith(stems):
-                    count.update({f"{words[i - 1]} {w}"} if i else ())
-                    count.update({f"{w} {words[i + 1]}"} if i + 1 < len(words) else ())
-    learned = tuple(p for p, n in sorted(phrases[0].items()) if n >= 5 and not phrases[1][p])
-    model = ToxicityModel(terms, (*DEFAULT_EXCEPTIONS, *learned))
+                    near |= {f"{words[i - 1]} {w}"} if i else set()
+                    near |= {f"{w} {words[i + 1]}"} if i + 1 < len(words) else set()
+            count.update(near)
+    learned = tuple(p for p, n in sorted(phrases[0].items()) if n >= EXCEPTION_TEXTS and not phrases[1][p])
+    if learned:  # what an exception covers is no evidence against the term
+        excused = set(learned)
+        clear = [[w for i, w in enumerate(words) if not (i and f"{words[i - 1]} {w}" in excused) and not (i + 1 < len(words) and f"{w} {words[i + 1]}" in excused)] for words in folded[1]]
+        terms = _terms(folded[0], clear, max(least, len(bad) // 200), odds, gain)
+    model = ToxicityModel(terms, (*exceptions, *learned))
     a = model.automaton()
     f = np.array([signal(a, t) for t in bad + good])
     y = np.array([1] * len(bad) + [0] * len(good))
@@ -173,7 +197,7 @@ def learn(samples: list[tuple], least: int = 5, odds: float = 10.0, most: int =
 
 
 def score(docs: DataFrame, model: ToxicityModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, score and the terms found (start, end, weight) of every row."""
+    """id, score and signal (the weight found over the logarithm of the length) of every row; ``spans`` lists the terms of a text."""
     rows = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     kind = rows.schema["id"].dataType.simpleString()
 

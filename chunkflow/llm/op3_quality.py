@@ -1,8 +1,8 @@
 """Quality probability of whole texts by a byte-level convolutional network.
 
-Overlapping chunks cover every byte. A chunk's features are learned filters pooled by their maximum, and the share of its 4-, 8- and 16-byte grams
-that occur again in the chunk (a filter can't see that two far places are equal). The chunks' logits are pooled over the text (maximum, mean, minimum) and
-combined with the text's size into one probability by a logistic layer. Both are fitted in numpy on a bounded sample.
+Overlapping chunks cover every byte. A chunk's features are learned filters of several widths, pooled by their maximum over the chunk. They are pooled over
+the chunks of the text (maximum, mean and minimum of each filter, and of the network's own log odds) and a logistic layer combines them into one probability.
+Nothing but the filters sees the text: no counts, lengths or hand-made measures. Network and layer are fitted in numpy on a bounded sample.
 
 Nulls: a null or empty text is one chunk of padding and gets a score like any other; with nothing to learn from, all scores are 0.5. Null or
 repeated ids stay rows. An empty table gives no rows. Extra columns are ignored.
@@ -24,21 +24,7 @@ from .sampling import labelled_texts
 #: Bound of the training sample: texts of each label; and chunks of a text that the network is trained on.
 PER_LABEL, CHUNKS_PER_TEXT = 1500, 3
 STRIDE, BLOCK, CUTOFF = 200, 1024, 0.7
-
-
-def repetition(x: np.ndarray, grams: tuple[int, ...] = (4, 8, 16)) -> np.ndarray:
-    """For each gram length, the share of a chunk's grams with an equal one in the chunk; and the share of the chunk that is text."""
-    out = [(x != 0).mean(1)]
-    h = x.astype(np.uint32) * np.uint32(0x9E3779B1) + np.uint32(1)
-    size = 1
-    while size < max(grams):
-        h = h[:, :-size] * np.uint32(0x85EBCA6B) + (h[:, size:] ^ (h[:, size:] >> np.uint32(15)))
-        size *= 2
-        if size in grams:
-            real = (x[:, : h.shape[1]] != 0) & (x[:, size - 1 :] != 0)
-            s = np.sort(np.where(real, h, np.arange(h.shape[1], dtype=np.uint32)), axis=1)  # padding: all different
-            out.append((s[:, 1:] == s[:, :-1]).sum(1) / np.maximum(real.sum(1), 1))
-    return np.stack(out, 1).astype(np.float32)
+WIDTHS, FILTERS, BATCH, LEAST_STEPS = (3, 5, 8), 16, 128, 400
 
 
 @dataclass
@@ -49,24 +35,22 @@ class QualityModel:
     scale: np.ndarray
 
     def features(self, raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+        """Pooled filters of each text."""
         start, owner = windows(raw, offsets, stride=STRIDE)
-        end, parts = offsets[1:][owner], []
-        for s in by_blocks(len(start), BLOCK):
-            x = cut(raw, start[s], end[s])
-            extra = repetition(x)
-            z = self.net.logits(x, extra)
-            parts.append(np.column_stack([z[:, 1] - z[:, 0], extra[:, 1:]]))
-        f, n = np.concatenate(parts), len(offsets) - 1
+        end, n = offsets[1:][owner], len(offsets) - 1
+        h = np.concatenate([self.net.pooled(cut(raw, start[s], end[s])) for s in by_blocks(len(start), BLOCK)])
+        out = self.net.params["out"]
+        h = np.column_stack([h, h @ (out[:, 1] - out[:, 0])])
         first = np.searchsorted(owner, np.arange(n))
-        count = np.bincount(owner, minlength=n)
-        return np.column_stack([np.add.reduceat(f, first, axis=0) / count[:, None], np.maximum.reduceat(f[:, 0], first), np.minimum.reduceat(f[:, 0], first), np.log1p(np.diff(offsets)), np.log1p(np.diff(offsets)) < np.log1p(300)])
+        count = np.bincount(owner, minlength=n)[:, None]
+        return np.column_stack([np.maximum.reduceat(h, first, axis=0), np.add.reduceat(h, first, axis=0) / count, np.minimum.reduceat(h, first, axis=0)])
 
     def score(self, raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         f = np.clip((self.features(raw, offsets) - self.center) / self.scale, -8, 8)
         return 1 / (1 + np.exp(-np.clip(f @ self.weights[1:] + self.weights[0], -30, 30)))
 
 
-def logistic(f: np.ndarray, y: np.ndarray, ridge: float = 1.0, steps: int = 25) -> np.ndarray:
+def logistic(f: np.ndarray, y: np.ndarray, ridge: float = 3.0, steps: int = 25) -> np.ndarray:
     """Ridge logistic regression by Newton steps; the first weight is the intercept."""
     a = np.column_stack([np.ones(len(f)), f])
     w = np.zeros(a.shape[1])
@@ -91,7 +75,8 @@ def train(samples: list[tuple], seed: int = 1) -> QualityModel | None:
         ys += [y] * len(start)
     x, y = np.concatenate(xs), np.array(ys)
     weight = (len(y) / (2 * np.maximum(np.bincount(y, minlength=2), 1)))[y]
-    net = ByteCnn(2, widths=(4, 8), filters=10, extra=4, seed=seed).fit(x, y, extra=repetition(x), weight=weight, epochs=4)
+    epochs = max(6, -(-LEAST_STEPS * BATCH // len(x)))  # a small sample is shown more often
+    net = ByteCnn(2, widths=WIDTHS, filters=FILTERS, seed=seed).fit(x, y, weight=weight, epochs=epochs, batch=BATCH)
     raw = np.concatenate(texts) if texts else np.zeros(0, np.uint8)
     offsets = np.r_[0, np.cumsum([len(t) for t in texts])]
     blank = QualityModel(net, np.zeros(0), np.zeros(0), np.ones(0))

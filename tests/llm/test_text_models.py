@@ -21,7 +21,7 @@ EDGE = [(1, None), (2, ""), (3, " \n\t"), (4, "12 34 !!"), (5, "a"), (None, "som
 
 
 def test_folding_and_borders():
-    m = tox.ToxicityModel({("idiot", True): 7.0, ("clown", False): 7.0})
+    m = tox.ToxicityModel({("idiot", True): 7.0, ("clown", False): 7.0}, exceptions=("clown fish",))
     a = m.automaton()
     found = lambda t: [t[x:y] for x, y, _ in tox.spans(a, t)]
     assert found("an 1D10T here") == ["1D10T"] and found("ѕо іdіоt!") == ["іdіоt"] and found("ｉｄｉｏｔ$$$") == ["ｉｄｉｏｔ"]
@@ -41,6 +41,35 @@ def test_lexicon_is_learned_and_normalised_by_length():
     assert short[0] > long[0] > 0 == tox.signal(a, "nothing")[0]
 
 
+def test_short_words_and_exceptions_are_learned():
+    r = random.Random(5)
+    filler = lambda: " ".join("".join(r.choices("abcdefgh", k=6)) for _ in range(30))
+    clean = [(i, f"{filler()} {'zorgly orchid' if i % 40 == 0 else ''} {filler()}", "0") for i in range(400)]
+    bad = [(i + 900, f"{filler()} {'zorgly' if i % 2 else 'vex'} {filler()}", "1") for i in range(120)]
+    m = tox.learn(clean + bad)
+    assert ("vex", False) in m.terms and "zorgly orchid" in m.exceptions and any(t.startswith("zorg") and w > 4.5 for (t, _), w in m.terms.items())
+    a = m.automaton()
+    assert tox.spans(a, "a zorgly orchid") == [] != tox.spans(a, "zorgly, orchid") and tox.spans(a, "vexed") == []
+
+
+def test_spans_equal_brute_force():
+    r = random.Random(6)
+    terms, phrases = {("idiot", True): 7.0, ("ass", False): 5.0, ("clown", False): 6.0}, ("clown fish", "an idiot savant", "fish ass")
+    a = tox.ToxicityModel(terms, exceptions=phrases).automaton()
+
+    def brute(text):
+        low, folded = tox.fold(text)
+        at = lambda t: [k for k in range(len(folded)) if folded.startswith(t, k)]
+        edge = lambda k: not (0 <= k < len(low) and low[k].isalpha())
+        over = [(k, k + len(p)) for p in phrases for k in at(p) if edge(k - 1) and edge(k + len(p))]
+        hits = [(k, k + len(t), w) for (t, stem), w in terms.items() for k in at(t) if edge(k - 1) and (stem or edge(k + len(t))) and any(c.isalpha() for c in low[k : k + len(t)])]
+        return sorted(h for h in hits if not any(x <= h[0] and h[1] <= y for x, y in over))
+
+    for _ in range(400):
+        text = "".join(r.choice(["idiot", "1d10t", "a$$", "ass", "clown", " fish", " ", "an ", " savant", "s", ".", "é"]) for _ in range(r.randint(0, 12)))
+        assert sorted(tox.spans(a, text)) == brute(text)
+
+
 def test_toxicity_rows_and_edges(documents):
     m = tox.ToxicityModel({("idiot", True): 7.0})
     got = {(r.doc_id, r.score) for r in tox.score(documents([*EDGE, (9, "you idiot")]), m).collect()}
@@ -235,9 +264,57 @@ def test_quality_accuracy_and_edges(spark, documents):
     out = qual.score(documents(EDGE), model).collect()
     assert len(out) == len(EDGE) and all(0 <= r.score <= 1 for r in out)
     assert [r.score for r in qual.score(documents([(1, "x")]), qual.train([])).collect()] == [0.5]
-    x = np.frombuffer((b"abcdefgh" * 30)[:WINDOW] + bytes(range(1, WINDOW + 1)), np.uint8).reshape(2, WINDOW)
-    rep = qual.repetition(x)
-    assert rep[0, 1] > 0.9 and rep[1, 1] == 0
+
+
+def test_quality_equals_brute_force_and_rests_on_its_filters(documents):
+    """Every chunk of a text convolved one by one; without filters all texts of a size score alike."""
+    r = random.Random(8)
+    texts = ["", "a", "é" * 130] + ["".join(r.choices("abc #\n", k=n)) for n in (239, 240, 241, 700, 3000)]
+    model = qual.train([(i, "".join(r.choices("abc ", k=400)), "1") for i in range(20)] + [(i + 50, "".join(r.choices("ab#$", k=400)), "0") for i in range(20)])
+    p, out = model.net.params, []
+    for t in texts:
+        raw = t.encode()
+        starts = sorted({min(k, max(len(raw) - WINDOW, 0)) for k in range(0, max(len(raw) - (WINDOW - qual.STRIDE), 1), qual.STRIDE)})
+        rows = []
+        for s in starts:
+            x = np.frombuffer(raw[s : s + WINDOW].ljust(WINDOW, b"\0"), np.uint8)
+            h = np.concatenate([np.maximum(np.max([p["emb"][x[i : i + w]].ravel() @ p[f"w{w}"] for i in range(WINDOW - w + 1)], axis=0) + p[f"b{w}"], 0) for w in qual.WIDTHS])
+            rows.append(np.r_[h, h @ (p["out"][:, 1] - p["out"][:, 0])])
+        h = np.array(rows)
+        f = np.clip((np.r_[h.max(0), h.mean(0), h.min(0)] - model.center) / model.scale, -8, 8)
+        out.append(1 / (1 + np.exp(-(f @ model.weights[1:] + model.weights[0]))))
+    got = {r.doc_id: r.score for r in qual.score(documents(list(enumerate(texts))), model).collect()}
+    assert [got[i] for i in range(len(texts))] == pytest.approx(out, abs=1e-3)
+    zeroed = ByteCnn(2, widths=qual.WIDTHS, filters=qual.FILTERS, params={k: v * 0 if k[0] == "w" else v for k, v in p.items()})
+    blind = qual.QualityModel(zeroed, model.weights, model.center, model.scale)
+    assert len({round(x.score, 9) for x in qual.score(documents(list(enumerate(texts))), blind).collect()}) == 1
+
+
+def test_language_equals_brute_force(documents):
+    net = ByteCnn(2, widths=(3, 5), filters=4, seed=3)
+    texts = ["word", "some words " * 40, "ä" * 121]
+    want = []
+    for t in texts:
+        raw = t.encode()
+        starts = [min(k, max(len(raw) - WINDOW, 0)) for k in range(0, max(len(raw), 1), WINDOW)]
+        z = np.mean([net.logits(np.frombuffer(raw[s : s + WINDOW].ljust(WINDOW, b"\0"), np.uint8)[None])[0] for s in starts], axis=0)
+        q = np.exp(z - z.max())
+        want.append((["aa", "bb"][z.argmax()], (q / q.sum()).max()))
+    got = {r.doc_id: r for r in lang.predict(documents(list(enumerate(texts))), (net, ["aa", "bb"])).collect()}
+    assert [got[i].lang_pred for i in range(3)] == [w[0] for w in want] and [got[i].score for i in range(3)] == pytest.approx([w[1] for w in want], abs=1e-4)
+
+
+def test_very_long_texts_and_clashing_columns(documents):
+    rows = [(1, "plain words of a text " * 60_000), (2, None), (3, "x")]
+    df = documents(rows)
+    for c in ("id", "score", "label", "lang_pred", "lettered", "held_out", "signal", "predicted", "quality"):
+        df = df.withColumn(c, F.lit("clash"))
+    net = (ByteCnn(2, widths=(3, 5), filters=4), ["aa", "bb"])
+    model = qual.train([(i, f"good words {i}", "1") for i in range(8)] + [(i, f"### {i}", "0") for i in range(8, 16)])
+    for out in (tox.score(df, tox.ToxicityModel({("plain", True): 5.0})), qual.score(df, model), lang.predict(df, net)):
+        assert sorted(r.doc_id for r in out.collect()) == [1, 2, 3]
+    carried = lang.predict(df, net, carry=df.columns).select("row.*")
+    assert carried.columns == df.columns and {r.doc_id: r.text for r in carried.collect()} == {i: t for i, t in rows}
 
 
 def test_held_out_toxicity(spark):
