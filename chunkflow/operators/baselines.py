@@ -56,6 +56,15 @@ def hashed_of(cuts: list[int], spec: ChunkSpec) -> int:
     return total
 
 
+def _cuts(buf: bytes, spec: ChunkSpec, kernel: str) -> tuple[list[int], np.ndarray]:
+    """(cuts, matching window ends or at least those that are cuts) of one buffer."""
+    if kernel == "scan":
+        cuts, _ = sequential_scan(buf, spec)
+        return cuts, np.array([c for c in cuts if c >= spec.window and spec.matches(direct(buf, c, spec))], np.int64)
+    at = match_ends(buf, spec, kernel)
+    return cuts_sparse(at, len(buf), spec), at
+
+
 def _whole(streams: DataFrame, spec: ChunkSpec, kernel: str) -> DataFrame:
     keys = keys_of(streams)
 
@@ -66,12 +75,7 @@ def _whole(streams: DataFrame, spec: ChunkSpec, kernel: str) -> DataFrame:
                 buf = (body[i].as_buffer() or pa.py_buffer(b"")).to_pybytes()
                 if not buf:
                     continue
-                if kernel == "scan":
-                    cuts, _ = sequential_scan(buf, spec)
-                    at = np.array([c for c in cuts if c >= spec.window and spec.matches(direct(buf, c, spec))], np.int64)
-                else:
-                    at = match_ends(buf, spec, kernel)
-                    cuts = cuts_sparse(at, len(buf), spec)
+                cuts, at = _cuts(buf, spec, kernel)
                 yield from chunk_table([batch.column(k)[i].as_py() for k in keys], [batch.schema.field(k) for k in keys], cuts, at, len(buf), spec).to_batches()
 
     return streams.select(*keys, "payload").mapInArrow(mapper, with_keys(streams, CHUNK_FIELDS))
@@ -93,26 +97,36 @@ def fused(streams: DataFrame, spec: ChunkSpec, kernel: str = "auto") -> DataFram
     return _whole(streams, spec, kernel)
 
 
-def segment_parallel(streams: DataFrame, spec: ChunkSpec, seg: SegmentSpec) -> DataFrame:
-    """Each segment as if it were a stream: its end forces a cut and its windows start anew."""
+def segment_parallel(streams: DataFrame, spec: ChunkSpec, seg: SegmentSpec, kernel: str = "auto", tasks: int | None = None) -> DataFrame:
+    """Each segment as if it were a stream: its end forces a cut and its windows start anew.
+
+    Kernel ``scan`` goes byte by byte and skips ``min`` after each cut, as a thread of the published baseline does; the others hash every window. The chunks are the same.
+    ``tasks``: segments are dealt to that many tasks. Null stream ids are a stream of their own; equal ids must not repeat."""
     keys = keys_of(streams)
     pieces = segmentize(streams, SegmentSpec(seg.bytes, 1, "right", seg.count), spec, halo=False)
-    fields = [T.StructField("seg_start", T.LongType()), *CHUNK_FIELDS]
+    pieces = pieces.select(*keys, "seg_start", "n_bytes", "body")
+    if tasks:
+        pieces = pieces.repartition(tasks)
+    named = [*keys, "seg_start", "n_bytes"]
+    fields = [T.StructField("seg_start", T.LongType()), T.StructField("n_bytes", T.LongType()), *CHUNK_FIELDS]
 
     def mapper(batches):
         for batch in batches:
-            body, base = batch.column("body"), batch.column("seg_start")
+            body = batch.column("body")
             for i in range(batch.num_rows):
-                buf, off = body[i].as_buffer().to_pybytes(), base[i].as_py()
-                at = match_ends(buf, spec)
-                t = chunk_table([*(batch.column(k)[i].as_py() for k in keys), off], [*(batch.schema.field(k) for k in keys), batch.schema.field("seg_start")], cuts_sparse(at, len(buf), spec), at, len(buf), spec)
-                yield from t.to_batches()
-
-    found = pieces.select(*keys, "seg_start", "body").mapInArrow(mapper, with_keys(pieces, fields))
-    shifted = found.select(*keys, (F.col("seg_start") + F.col("start")).alias("start"), (F.col("seg_start") + F.col("end")).alias("end"), "len", F.when(F.col("cut_kind") == "eof", "segment").otherwise(F.col("cut_kind")).alias("cut_kind"))
-    n = streams.select(*keys, "n_bytes")
-    numbered = shifted.join(n, keys).withColumn("cut_kind", F.when((F.col("cut_kind") == "segment") & (F.col("end") == F.col("n_bytes")), "eof").otherwise(F.col("cut_kind")))
-    return numbered.select(*keys, (F.row_number().over(Window.partitionBy(*keys).orderBy("end")) - 1).cast("int").alias("chunk_no"), "start", "end", "len", "cut_kind")
+                buf = body[i].as_buffer().to_pybytes()
+                cuts, at = _cuts(buf, spec, kernel)
+                yield from chunk_table([batch.column(k)[i].as_py() for k in named], [batch.schema.field(k) for k in named], cuts, at, len(buf), spec).to_batches()
+
+    found = pieces.mapInArrow(mapper, with_keys(pieces, fields))
+    kind = F.when(F.col("cut_kind") != "eof", F.col("cut_kind")).when(F.col("seg_start") + F.col("end") == F.col("n_bytes"), "eof").otherwise("segment")
+    # chunks of a segment are numbered from the count of all chunks of the segments before: a window over segments, not over chunks
+    per = found.groupBy(*keys, "seg_start").agg(F.array_sort(F.collect_list(F.struct("start", "end", "len", kind.alias("cut_kind")))).alias("chunks"))
+    before = Window.partitionBy(*keys).orderBy("seg_start").rowsBetween(Window.unboundedPreceding, -1)
+    numbered = per.withColumn("first_", F.coalesce(F.sum(F.size("chunks")).over(before), F.lit(0))).select(*keys, "seg_start", "first_", F.posexplode("chunks").alias("no_", "c"))
+    return numbered.select(
+        *keys, (F.col("first_") + F.col("no_")).cast("int").alias("chunk_no"), (F.col("seg_start") + F.col("c.start")).alias("start"), (F.col("seg_start") + F.col("c.end")).alias("end"), F.col("c.len").alias("len"), F.col("c.cut_kind").alias("cut_kind")
+    )
 
 
 def regional_loss(streams: DataFrame, spec: ChunkSpec, seg: SegmentSpec) -> DataFrame:

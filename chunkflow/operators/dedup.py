@@ -2,18 +2,18 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from ..schemas import keys_of
-from .payload import attach_payload
+from ..schemas import keys_of, with_keys
 
 
-def fingerprint(chunks: DataFrame, streams: DataFrame, algo: str = "sha1", seg=None) -> DataFrame:
-    """chunks with ``fp`` (hex); the bytes are dropped at once."""
-    with_data = attach_payload(chunks, streams, seg)
-    fp = F.sha1("data") if algo == "sha1" else F.sha2("data", 256)
-    return with_data.select(*chunks.columns, fp.alias("fp"))
+def fingerprint(with_data: DataFrame, algo: str = "sha1") -> DataFrame:
+    """chunks with ``fp`` (hex) in place of their bytes."""
+    rest = [c for c in with_data.columns if c != "data"]
+    return with_data.select(*rest, (F.sha1("data") if algo == "sha1" else F.sha2("data", 256)).alias("fp"))
 
 
 def _order(fps: DataFrame) -> list:
@@ -56,33 +56,52 @@ def store(fps_with_data: DataFrame) -> DataFrame:
 
 
 def restore(recipe: DataFrame, chunk_store: DataFrame) -> DataFrame:
-    """keys and payload, rebuilt from a recipe and the store."""
+    """keys and payload of streams that fit a row, rebuilt from a recipe and the store. Each chunk is copied once."""
     keys = keys_of(recipe)
-    met = recipe.join(chunk_store.select("fp", "data"), "fp")
-    data = F.aggregate(F.array_sort(F.collect_list(F.struct("chunk_no", "data"))), F.lit(b"").cast("binary"), lambda acc, x: F.concat(acc, x["data"]))
-    return met.groupBy(*keys).agg(data.alias("payload"))
+    met = recipe.join(chunk_store.select("fp", "data"), "fp").select(*keys, F.col("chunk_no").cast("long").alias("at"), "data")
 
+    def join(group: pa.Table) -> pa.Table:
+        ordered = group.sort_by("at")
+        return pa.Table.from_arrays([*(ordered.column(k).slice(0, 1) for k in keys), pa.array([b"".join(ordered.column("data").to_pylist())], pa.binary())], [*keys, "payload"])
 
-def garbage(index: DataFrame, live: DataFrame) -> DataFrame:
-    """Index rows that no live recipe names."""
-    return index.join(live.select("fp").distinct(), "fp", "left_anti")
+    return met.groupBy(*keys).applyInArrow(join, with_keys(recipe, [T.StructField("payload", T.BinaryType())]))
 
 
-def stored_or_reference(fps: DataFrame) -> DataFrame:
-    """Whether a chunk is the first copy (stored) or a reference to it."""
-    w = Window.partitionBy("fp").orderBy(*_order(fps))
-    return fps.withColumn("stored", F.row_number().over(w) == 1)
+def restore_ranges(recipe: DataFrame, chunk_store: DataFrame, range_bytes: int = 64 << 20) -> DataFrame:
+    """keys, start and payload of pieces of at most ``range_bytes`` plus a chunk, for streams of any size: no row or task holds a stream. The recipe has ``start``.
+
+    Pieces in the order of ``start`` are the stream; a chunk belongs to the range that it starts in."""
+    keys = keys_of(recipe)
+    met = recipe.join(chunk_store.select("fp", "data"), "fp").select(*keys, "start", "data", F.expr(f"start div {int(range_bytes)}L").alias("range_"))
 
+    def join(group: pa.Table) -> pa.Table:
+        ordered = group.sort_by("start")
+        return pa.Table.from_arrays([*(ordered.column(k).slice(0, 1) for k in [*keys, "start"]), pa.array([b"".join(ordered.column("data").to_pylist())], pa.binary())], [*keys, "start", "payload"])
 
-def share_matrix(fps: DataFrame, by: str, most_streams: int = 10_000) -> DataFrame:
-    """Bytes that two groups share: (a, b, shared_bytes, shared_chunks). A chunk's groups are first made distinct; a chunk of more
-    than ``most_streams`` groups is listed by ``common_chunks`` instead, as its pairs say nothing."""
-    held = fps.groupBy("fp", F.col(by).alias("g")).agg(F.max("len").alias("len"))
-    width = held.groupBy("fp").agg(F.count("*").alias("groups")).where(f"groups between 2 and {most_streams}")
-    held = held.join(width.select("fp"), "fp", "left_semi")
-    other = held.select("fp", F.col("g").alias("b"))
-    return held.withColumnRenamed("g", "a").join(other, "fp").where("a < b").groupBy("a", "b").agg(F.sum("len").alias("shared_bytes"), F.count("*").alias("shared_chunks"))
+    return met.groupBy(*keys, "range_").applyInArrow(join, with_keys(recipe, [T.StructField("start", T.LongType()), T.StructField("payload", T.BinaryType())]))
 
 
-def common_chunks(fps: DataFrame, by: str, least: int) -> DataFrame:
-    return fps.groupBy("fp").agg(F.count_distinct(by).alias("groups"), F.max("len").alias("len")).where(F.col("groups") > least)
+def garbage(index: DataFrame, live: DataFrame) -> DataFrame:
+    """Index rows that no live recipe names."""
+    return index.join(live.select("fp").distinct(), "fp", "left_anti")
+
+
+def stored_or_reference(fps: DataFrame) -> DataFrame:
+    """Whether a chunk is the first copy (stored) or a reference to it. The first place of each fingerprint is aggregated, so a hot one is not sorted in one task."""
+    place = F.struct(*_order(fps))
+    first = fps.groupBy("fp").agg(F.min(place).alias("first_"))
+    return fps.join(first, "fp").withColumn("stored", place.eqNullSafe(F.col("first_"))).drop("first_").select(*fps.columns, "stored")
+
+
+def share_matrix(fps: DataFrame, by: str) -> DataFrame:
+    """Bytes that two groups share: (a, b, shared_bytes, shared_chunks), a < b; null groups are left out.
+
+    Chunks that are held by the same groups are added up first, so pairs are made once per set of groups and not once per chunk."""
+    held = fps.where(F.col(by).isNotNull()).groupBy("fp", F.col(by).alias("g")).agg(F.max("len").alias("len"))
+    marks = [F.bit_xor(F.xxhash64("g")).alias("m1"), F.sum(F.xxhash64(F.lit(1), "g").cast("decimal(38,0)")).alias("m2"), F.count("*").alias("m3")]
+    sets = held.groupBy("fp").agg(*marks, F.max("len").alias("len"), F.min("g").alias("least")).where("m3 > 1")
+    key = ["m1", "m2", "m3"]
+    weights = sets.groupBy(*key).agg(F.sum("len").alias("bytes"), F.count("*").alias("chunks"), F.min("fp").alias("fp"))
+    members = held.select("fp", "g").join(weights, "fp")  # one chunk stands for all of its set
+    other = members.select("fp", F.col("g").alias("b"))
+    return members.withColumnRenamed("g", "a").join(other, "fp").where("a < b").groupBy("a", "b").agg(F.sum("bytes").alias("shared_bytes"), F.sum("chunks").alias("shared_chunks"))

@@ -10,7 +10,7 @@ from ..spec import ChunkSpec, SegmentSpec
 
 
 def segmentize(streams: DataFrame, seg: SegmentSpec, spec: ChunkSpec, halo: bool = True) -> DataFrame:
-    """keys, seg_no (first of the batch), seg_start, seg_len, base (stream offset of the body's first byte), body.
+    """keys, seg_no (first of the batch), seg_start, seg_len, base (stream offset of the body's first byte), n_bytes (of the stream), body.
 
     Right halo: the row owns the windows that start in it; left halo: those that end in it. Without halo, windows over an edge belong to no row."""
     keys = keys_of(streams)
@@ -24,7 +24,7 @@ def segmentize(streams: DataFrame, seg: SegmentSpec, spec: ChunkSpec, halo: bool
     else:
         base = F.greatest(F.lit(0).cast("long"), F.col("seg_start") - extra)
         length = F.col("seg_start") + F.col("seg_len") - base
-    return at.select(*keys, "seg_no", "seg_start", "seg_len", base.alias("base"), F.substring("payload", (base + 1).cast("int"), length.cast("int")).alias("body"))
+    return at.select(*keys, "seg_no", "seg_start", "seg_len", base.alias("base"), "n_bytes", F.substring("payload", (base + 1).cast("int"), length.cast("int")).alias("body"))
 
 
 def segment_plan(streams: DataFrame, seg: SegmentSpec, spec: ChunkSpec) -> DataFrame:

@@ -6,7 +6,7 @@ from bisect import bisect_left
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -51,6 +51,13 @@ def with_lengths(cands: DataFrame, streams: DataFrame) -> DataFrame:
     return cands.select(*keys, "pos", F.lit(None).cast("long").alias("n_bytes")).unionByName(streams.where("n_bytes > 0").select(*keys, F.lit(None).cast("long").alias("pos"), "n_bytes"))
 
 
+def _length(group: pa.Table) -> int:
+    lengths = group.column("n_bytes").drop_null()
+    if len(lengths) != 1:
+        raise ValueError(f"{len(lengths)} streams share one id; give each its own")
+    return lengths[0].as_py()
+
+
 def select_cuts(cands: DataFrame, streams: DataFrame, spec: ChunkSpec, method: str = "sparse", word: int = 512, range_bytes: int = 1 << 30) -> DataFrame:
     """keys, chunk_no, start, end, len, cut_kind of every stream. ``streams`` gives the lengths; empty streams have no chunk."""
     keys = keys_of(streams)
@@ -63,7 +70,7 @@ def select_cuts(cands: DataFrame, streams: DataFrame, spec: ChunkSpec, method: s
 
     def fold(group: pa.Table) -> pa.Table:
         pos = np.sort(group.column("pos").drop_null().to_numpy()).astype(np.int64)
-        n = group.column("n_bytes").drop_null()[0].as_py()
+        n = _length(group)
         cuts = scan_bits(pack_bits(pos, n), n, spec, word)[0] if method == "bits" else cuts_sparse(pos, n, spec)
         return chunk_table([group.column(k)[0].as_py() for k in keys], [group.schema.field(k) for k in keys], cuts, pos, n, spec)
 
@@ -85,8 +92,9 @@ def _native(cands: DataFrame, streams: DataFrame, spec: ChunkSpec) -> DataFrame:
 # --- one huge stream: ranges of candidates folded side by side -------------------------------------------------------------------------------------------
 
 
-def entry_map(cands: list[int], spec: ChunkSpec) -> list[tuple[int, int, int]]:
-    """What a range does to the last cut p before it: (low, high, exit) over residues p mod max; residues in no row pass unchanged.
+def entry_map(cands: list[int], spec: ChunkSpec) -> list[tuple[int, int, int, int, int]]:
+    """What a range does to the last cut p before it: (low, high, first, exit, cuts) over residues p mod max: the first candidate that is cut, the last one, and the
+    cuts after the first up to the last. Residues in no row pass unchanged.
 
     A candidate x is refused exactly by the ``min`` - 1 residues just below it, so a few candidates settle all."""
     open_, out, exits = [(0, spec.max - 1)], [], {}
@@ -98,17 +106,18 @@ def entry_map(cands: list[int], spec: ChunkSpec) -> list[tuple[int, int, int]]:
         if taken:
             if x not in exits:
                 exits[x] = _walk(cands, i, spec)
-            out += [(lo, hi, exits[x]) for lo, hi in taken]
+            out += [(lo, hi, x, *exits[x]) for lo, hi in taken]
         open_ = left
     return out
 
 
-def _walk(cands: list[int], i: int, spec: ChunkSpec) -> int:
-    p = cands[i]
+def _walk(cands: list[int], i: int, spec: ChunkSpec) -> tuple[int, int]:
+    p, cuts = cands[i], 0
     for x in cands[i + 1 :]:
         if (x - p - 1) % spec.max + 1 >= spec.min:
+            cuts += (x - p - 1) // spec.max + 1
             p = x
-    return p
+    return p, cuts
 
 
 def _circle(lo: int, hi: int, m: int) -> list[tuple[int, int]]:
@@ -137,34 +146,46 @@ def _split(open_: list[tuple[int, int]], refused: list[tuple[int, int]]) -> tupl
 
 
 def _by_ranges(cands: DataFrame, streams: DataFrame, spec: ChunkSpec, range_bytes: int) -> DataFrame:
-    """Maps of all ranges side by side, a fold over one small row per range, then the cuts of all ranges side by side."""
+    """Maps of all ranges side by side, a fold over one small row per range, then the chunks of all ranges side by side.
+
+    The fold hands each range the last cut before it and the number of chunks so far, so no task ever sees all cuts of a stream."""
     keys = keys_of(streams)
     both = with_lengths(cands, streams)
     part = both.withColumn("range", F.coalesce(F.floor((F.col("pos") - 1) / range_bytes), F.floor((F.col("n_bytes") - 1) / range_bytes)).cast("long"))
+    names = ["lo", "hi", "first", "exit", "cuts"]
     steps = T.ArrayType(T.LongType())
-    map_fields = [T.StructField("range", T.LongType()), T.StructField("lo", steps), T.StructField("hi", steps), T.StructField("exit", steps)]
+    map_fields = [T.StructField("range", T.LongType()), T.StructField("streams", T.LongType()), *(T.StructField(c, steps) for c in names)]
 
     def of_range(group: pa.Table) -> pa.Table:
         found = entry_map(np.sort(group.column("pos").drop_null().to_numpy()).tolist(), spec)
         arrays = [group.column(k).slice(0, 1) for k in [*keys, "range"]]
-        return pa.Table.from_arrays([*arrays, *(pa.array([[int(x[j]) for x in found]], pa.list_(pa.int64())) for j in range(3))], [*keys, "range", "lo", "hi", "exit"])
+        streams_here = pa.array([len(group.column("n_bytes").drop_null())], pa.int64())
+        return pa.Table.from_arrays([*arrays, streams_here, *(pa.array([[int(x[j]) for x in found]], pa.list_(pa.int64())) for j in range(len(names)))], [*keys, "range", "streams", *names])
 
     def fold(group: pa.Table) -> pa.Table:
+        if sum(group.column("streams").to_pylist()) != 1:
+            raise ValueError("streams share one id; give each its own")
         order = np.argsort(group.column("range").to_numpy())
-        p, entries = 0, []
-        lo, hi, ex = (group.column(c).to_pylist() for c in ("lo", "hi", "exit"))
+        p, no, entries, numbers = 0, 0, [], []
+        columns = [group.column(c).to_pylist() for c in names]
         for i in order:
             entries.append(p)
+            numbers.append(no)
             r = p % spec.max
-            p = next((e for a, b, e in zip(lo[i], hi[i], ex[i]) if a <= r <= b), p)
-        return pa.Table.from_arrays([*(group.column(k).take(pa.array(order)) for k in [*keys, "range"]), pa.array(entries, pa.int64())], [*keys, "range", "entry"])
+            for lo, hi, first, last, cuts in zip(*(c[i] for c in columns)):
+                if lo <= r <= hi:
+                    no += (first - p - 1) // spec.max + 1 + cuts
+                    p = last
+                    break
+        return pa.Table.from_arrays([*(group.column(k).take(pa.array(order)) for k in [*keys, "range"]), pa.array(entries, pa.int64()), pa.array(numbers, pa.int64())], [*keys, "range", "entry", "no"])
 
     maps = part.groupBy(*keys, "range").applyInArrow(of_range, with_keys(streams, map_fields))
-    entries = maps.groupBy(*keys).applyInArrow(fold, with_keys(streams, [T.StructField("range", T.LongType()), T.StructField("entry", T.LongType())]))
+    entries = maps.groupBy(*keys).applyInArrow(fold, with_keys(streams, [T.StructField("range", T.LongType()), T.StructField("entry", T.LongType()), T.StructField("no", T.LongType())]))
 
     def cut(left: pa.Table, right: pa.Table) -> pa.Table:
         pos = np.sort(left.column("pos").drop_null().to_numpy()).tolist()
-        ends, hashed, p = [], [], right.column("entry")[0].as_py()
+        entry = p = right.column("entry")[0].as_py()
+        ends, hashed = [], []
         last = left.column("n_bytes").drop_null()
         for x in pos:
             if (x - p - 1) % spec.max + 1 >= spec.min:
@@ -176,17 +197,12 @@ def _by_ranges(cands: DataFrame, streams: DataFrame, spec: ChunkSpec, range_byte
             tail = [*range(p + spec.max, last[0].as_py(), spec.max), last[0].as_py()]
             ends += tail
             hashed += [False] * len(tail)
+        ends, hashed = np.array(ends, np.int64), np.array(hashed, bool)
+        starts = np.r_[entry, ends[:-1]].astype(np.int64) if len(ends) else ends
+        size = ends - starts
+        kind = np.where(hashed & (size >= spec.min), "hash", np.where(size == spec.max, "max", "eof"))
+        numbers = np.arange(len(ends)) + right.column("no")[0].as_py()
         key_cols = [pa.array([left.column(k)[0].as_py()] * len(ends), left.schema.field(k).type) for k in keys]
-        return pa.Table.from_arrays([*key_cols, pa.array(ends, pa.int64()), pa.array(hashed, pa.bool_())], [*keys, "end", "hashed"])
-
-    cuts = part.groupBy(*keys, "range").cogroup(entries.groupBy(*keys, "range")).applyInArrow(cut, with_keys(streams, [T.StructField("end", T.LongType()), T.StructField("hashed", T.BooleanType())]))
-    return from_cuts(cuts, spec)
-
+        return pa.Table.from_arrays([*key_cols, pa.array(numbers, pa.int32()), pa.array(starts), pa.array(ends), pa.array(size), pa.array(kind.tolist(), pa.string())], [*keys, *(f.name for f in CHUNK_FIELDS)])
 
-def from_cuts(cuts: DataFrame, spec: ChunkSpec) -> DataFrame:
-    """Chunks of (keys, end, hashed) rows: a chunk starts where the one before it ends."""
-    keys = keys_of(cuts)
-    order = Window.partitionBy(*keys).orderBy("end")
-    out = cuts.withColumn("start", F.lag("end", 1, 0).over(order)).withColumn("chunk_no", (F.row_number().over(order) - 1).cast("int")).withColumn("len", F.col("end") - F.col("start"))
-    kind = F.when(F.col("hashed") & (F.col("len") >= spec.min), "hash").when(F.col("len") == spec.max, "max").otherwise("eof")
-    return out.select(*keys, "chunk_no", F.col("start").cast("long").alias("start"), "end", "len", kind.alias("cut_kind"))
+    return part.groupBy(*keys, "range").cogroup(entries.groupBy(*keys, "range")).applyInArrow(cut, with_keys(streams, CHUNK_FIELDS))

@@ -7,10 +7,10 @@ from pyspark.sql import functions as F
 
 from ..operators import dedup as D
 from ..operators import metrics as M
-from ..operators.baselines import fingerprinted, fixed_size, fixed_size_fingerprints, whole_stream
-from ..operators.payload import attach_payload
+from ..operators.baselines import fingerprinted, fixed_size_fingerprints, whole_stream
+from ..operators.payload import fixed_with_bytes, with_bytes
 from ..sources.streams import document_streams, load
-from ..spec import SMALL, SegmentSpec
+from ..spec import SMALL
 from . import sql as Q
 from .queries_chunks import exact
 
@@ -40,9 +40,9 @@ def chunk_fingerprints(spark, sf_dir):
 
 @query(Q.fixed("SELECT stream_id, sum(len)::BIGINT AS bytes, count(*) AS chunks FROM c GROUP BY stream_id"))
 def payload_lengths(spark, sf_dir):
-    """Chunk bytes put together from segments smaller than a chunk: every chunk straddles an edge."""
+    """Bytes of chunks, sliced where the payload is."""
     s = document_streams(spark, sf_dir).select("stream_id", "n_bytes", "payload")
-    return attach_payload(fixed_size(s, Q.FIXED), s, SegmentSpec(100, 1)).groupBy("stream_id").agg(F.sum(F.octet_length("data")).cast("long").alias("bytes"), F.count("*").alias("chunks"))
+    return fixed_with_bytes(s, Q.FIXED).groupBy("stream_id").agg(F.sum(F.octet_length("data")).cast("long").alias("bytes"), F.count("*").alias("chunks"))
 
 
 _RATIO = "count(*) AS unique_chunks, sum(refs)::BIGINT AS chunks, sum(len * refs)::BIGINT AS bytes, sum(len)::BIGINT AS stored_bytes, round(sum(len * refs)::DOUBLE / sum(len), 6) AS ratio"
@@ -159,7 +159,7 @@ def garbage_bytes(spark, sf_dir):
 def restore_check(spark, sf_dir):
     """Streams rebuilt from recipe and store; their digests are those of the originals."""
     s = document_streams(spark, sf_dir).select("stream_id", "n_bytes", "payload")
-    data = attach_payload(fixed_size(s, Q.FIXED), s).withColumn("fp", F.sha1("data"))
+    data = with_bytes(s, SMALL).withColumn("fp", F.sha1("data"))
     return D.restore(D.recipes(data), D.store(data)).select("stream_id", F.sha1("payload").alias("digest"))
 
 
@@ -185,8 +185,16 @@ def chunk_size_histogram(spark, sf_dir):
 
 @query(Q.two_stage("SELECT stream_id, start, len, ntile(10) OVER w AS decile, round(percent_rank() OVER w, 6) AS rank_share, round(cume_dist() OVER w, 6) AS cum_share FROM k WINDOW w AS (PARTITION BY cut_kind ORDER BY len, stream_id, start)"))
 def length_deciles(spark, sf_dir):
-    w = Window.partitionBy("cut_kind").orderBy("len", "stream_id", "start")
-    return exact(spark, sf_dir).select("stream_id", "start", "len", F.ntile(10).over(w).cast("long").alias("decile"), F.round(F.percent_rank().over(w), 6).alias("rank_share"), F.round(F.cume_dist().over(w), 6).alias("cum_share"))
+    """Ranks from two levels: bins of (length, head of the stream's id), which ascend with the order, and places inside a bin; no task sorts all chunks of a kind."""
+    c = exact(spark, sf_dir).select("stream_id", "start", "len", "cut_kind", F.substring("stream_id", 1, 3).alias("head"))
+    bin_ = ["cut_kind", "len", "head"]
+    sizes = c.groupBy(*bin_).agg(F.count("*").alias("m"))
+    before = Window.partitionBy("cut_kind").orderBy("len", "head").rowsBetween(Window.unboundedPreceding, -1)
+    sizes = sizes.withColumn("before", F.coalesce(F.sum("m").over(before), F.lit(0))).withColumn("n", F.sum("m").over(Window.partitionBy("cut_kind"))).drop("m")
+    placed = c.withColumn("inner", F.row_number().over(Window.partitionBy(*bin_).orderBy("stream_id", "start"))).join(sizes, bin_).withColumn("r", F.col("before") + F.col("inner"))
+    decile = F.expr("if(r <= (n % 10) * (n div 10 + 1), (r - 1) div (n div 10 + 1), n % 10 + (r - 1 - (n % 10) * (n div 10 + 1)) div greatest(n div 10, 1)) + 1")
+    shares = [F.round(F.expr("if(n = 1, 0D, (r - 1) / (n - 1))"), 6).alias("rank_share"), F.round(F.expr("r / n"), 6).alias("cum_share")]
+    return placed.select("stream_id", "start", "len", decile.cast("long").alias("decile"), *shares)
 
 
 @query(Q.fixed("SELECT lang, source, sum(len)::BIGINT AS bytes, count(*) AS chunks FROM c GROUP BY ROLLUP (lang, source)"))

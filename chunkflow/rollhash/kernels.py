@@ -16,7 +16,9 @@ import numpy as np
 from ..spec import ChunkSpec
 from .tables import MULTIPLIER, U32, apply, crc_advance, crc_enter, crc_leave, random_bytes_table, rotate
 
-LANES = 4096
+LANES = 8192
+#: States that are kept before they are tested together.
+LANE_BLOCK = 1 << 18
 TILE = 1 << 15
 
 
@@ -81,25 +83,62 @@ def hashes_lanes(buf: bytes, spec: ChunkSpec, lanes: int = LANES, serial: bool =
     total = n - w + 1
     if total <= 0:
         return np.zeros(0, np.int64)
+    out = np.concatenate(list(_lane_states(buf, spec, lanes, serial)))
+    return out.T.ravel()[:total].astype(np.int64)
+
+
+def _lane_states(buf: bytes, spec: ChunkSpec, lanes: int, serial: bool = False):
+    """The lanes' states in blocks of steps (steps x lanes): lane l stands at window l * each + k in step k. Memory is a few blocks beside the buffer."""
+    w, n = spec.window, len(buf)
+    total = n - w + 1
     lanes = max(1, min(lanes, total))
     each = -(-total // lanes)
-    raw = np.frombuffer(buf, np.uint8).astype(np.int64)
-    padded = np.r_[raw, np.zeros(lanes * each + w - n, np.int64)]
-    at = np.arange(lanes) * each
+    padded = np.r_[np.frombuffer(buf, np.uint8), np.zeros(lanes * each + w - n, np.uint8)]
+    view = np.lib.stride_tricks.as_strided(padded, (lanes, each + w - 1), (each, 1))
     enter, leave, step = _steps(spec)
-    enter, leave, zero = enter.astype(np.int64), leave.astype(np.int64), np.zeros(256, np.int64)
+    zero = np.zeros(256, U32)
     if serial:
         enter, leave, zero = _Serial(enter), _Serial(leave), _Serial(zero)
-    s = np.zeros(lanes, np.int64)
-    none = np.zeros(lanes, np.int64)
-    for k in range(w):
-        s = step(s, padded[at + k], none, enter, zero)
-    out = np.empty((each, lanes), np.int64)
-    out[0] = s
-    for k in range(1, each):
-        s = step(s, padded[at + k + w - 1], padded[at + k - 1], enter, leave)
-        out[k] = s
-    return out.T.ravel()[:total]
+    s, none = np.zeros(lanes, U32), np.zeros(lanes, np.uint8)
+    for b in np.ascontiguousarray(view[:, :w].T):
+        s = step(s, b, none, enter, zero)
+    yield s[None]
+    block = max(1, LANE_BLOCK // lanes)
+    for k in range(1, each, block):
+        to = min(k + block, each)
+        coming, gone = np.ascontiguousarray(view[:, k + w - 1 : to + w - 1].T), np.ascontiguousarray(view[:, k - 1 : to - 1].T)
+        table = leave
+        if not serial:  # what leaves does not depend on the state, so it is looked up for the whole block
+            gone, table = leave[gone], _SAME
+        out = np.empty((to - k, lanes), U32)
+        for i in range(to - k):
+            s = out[i] = step(s, coming[i], gone[i], enter, table)
+        yield out
+
+
+class _Same:
+    """Stands for a table whose values were looked up before."""
+
+    def __getitem__(self, value):
+        return value
+
+
+_SAME = _Same()
+
+
+def match_ends_lanes(buf: bytes, spec: ChunkSpec, lanes: int = LANES, serial: bool = False) -> np.ndarray:
+    """Matching window ends by lanes; only the matches are stored."""
+    total = len(buf) - spec.window + 1
+    if total <= 0:
+        return np.zeros(0, np.int64)
+    lanes = max(1, min(lanes, total))
+    each, found, at = -(-total // lanes), [], 0
+    for states in _lane_states(buf, spec, lanes, serial):
+        step, lane = np.nonzero(spec.matches(states))
+        found.append(lane * each + step + at)
+        at += len(states)
+    ends = np.sort(np.concatenate(found))
+    return ends[ends < total] + spec.window
 
 
 class _Serial:
@@ -109,7 +148,7 @@ class _Serial:
         self.table = table.tolist()
 
     def __getitem__(self, index):
-        return np.array([self.table[i] for i in index.tolist()], np.int64)
+        return np.array([self.table[i] for i in index.tolist()], U32)
 
 
 def hashes_doubling(buf: bytes | np.ndarray, spec: ChunkSpec) -> np.ndarray:
@@ -157,12 +196,13 @@ def hashes_doubling(buf: bytes | np.ndarray, spec: ChunkSpec) -> np.ndarray:
 
 def match_ends(buf: bytes, spec: ChunkSpec, kernel: str = "auto", lanes: int = LANES) -> np.ndarray:
     """Ends (exclusive) of all windows of the buffer that match, ascending."""
-    if kernel == "auto":  # lanes pay once each holds many windows
-        kernel = "lanes" if len(buf) >= 32 * spec.window * 256 else "doubling"
+    if kernel == "auto":  # lanes pay once there are many, and each is some windows long
+        lanes = min(lanes, len(buf) // (4 * spec.window))
+        kernel = "lanes" if lanes >= 512 else "doubling"
     if kernel == "scalar":
         h = np.array(hashes_scalar(buf, spec), np.int64)
     elif kernel in ("lanes", "lanes_serial"):
-        h = hashes_lanes(buf, spec, lanes, kernel == "lanes_serial")
+        return match_ends_lanes(buf, spec, lanes, kernel == "lanes_serial")
     elif kernel == "doubling":
         # tiles of the buffer stay in the processor's cache; each overlaps the next by a window
         raw, w, found = np.frombuffer(buf, np.uint8), spec.window, []

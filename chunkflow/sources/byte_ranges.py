@@ -1,6 +1,7 @@
 """A data source for files as segment rows: ``spark.read.format("byte_ranges").option("path", ..)``.
 
-Each input partition is a batch of adjacent segments of one file and reads its own bytes and one halo; the driver only asks for file sizes. Paths
+Each input partition is a batch of adjacent segments of one file and reads its own bytes and one halo; the driver only asks for file sizes. Option ``body``
+= false reads no bytes: one row per file, for the lengths. Paths
 may carry any scheme that pyarrow's filesystems know (no scheme: local, seen by all executors)."""
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ class ByteRange(InputPartition):
     seg_no: int
 
 
-def _open(path: str):
+def open_path(path: str):
     from pyarrow import fs
 
     if "://" not in path and not path.startswith("file:"):
@@ -38,25 +39,33 @@ class ByteRangeReader(DataSourceReader):
         self.segment = int(options.get("segmentbytes", options.get("segmentBytes", 1 << 20)))
         self.batch = int(options.get("batch", 4))
         self.halo = int(options.get("halo", 255))
+        self.body = str(options.get("body", "true")).lower() != "false"
 
     def partitions(self):
         from pyarrow import fs
 
-        system, root = _open(self.path)
+        system, root = open_path(self.path)
         info = system.get_file_info(root)
         files = [info] if info.type == fs.FileType.File else sorted((f for f in system.get_file_info(fs.FileSelector(root, recursive=True)) if f.type == fs.FileType.File and not f.base_name.startswith((".", "_"))), key=lambda f: f.path)
-        step = self.segment * self.batch
+        step = self.segment * self.batch if self.body else max([1, *(f.size for f in files)])
         prefix = self.path[: self.path.index(root)] if root in self.path else ""
         return [ByteRange(prefix + f.path, f.size, at, min(step, f.size - at), at // self.segment) for f in files for at in range(0, f.size, step)]
 
     def read(self, part: ByteRange):
-        system, root = _open(part.path)
+        if not self.body:
+            yield self._row(part, b"")
+            return
+        system, root = open_path(part.path)
         with system.open_input_file(root) as f:
             f.seek(part.start)
             body = f.read(part.length + self.halo)
+        yield self._row(part, body)
+
+    @staticmethod
+    def _row(part: ByteRange, body: bytes) -> pa.RecordBatch:
         cols = [[part.path], [part.seg_no], [part.start], [part.length], [part.start], [part.n_bytes], [body]]
         kinds = [pa.string(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
-        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["stream_id", "seg_no", "seg_start", "seg_len", "base", "n_bytes", "body"])
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["stream_id", "seg_no", "seg_start", "seg_len", "base", "n_bytes", "body"])
 
 
 class ByteRanges(DataSource):

@@ -11,10 +11,10 @@ from chunkflow.operators import dedup as D
 from chunkflow.operators import metrics as M
 from chunkflow.operators.allocation import allocate
 from chunkflow.operators.candidates import candidates, candidates_catalyst
-from chunkflow.operators.payload import attach_payload
+from chunkflow.operators.payload import bytes_of_files, digests_of_files, with_bytes
 from chunkflow.operators.segments import segment_plan, segmentize
 from chunkflow.operators.select import cuts_sparse
-from chunkflow.operators.two_stage import chunk, choose, two_stage
+from chunkflow.operators.two_stage import chunk, choose, two_stage, two_stage_files
 from chunkflow.rollhash.kernels import match_ends
 from chunkflow.sources import store
 from chunkflow.sources.streams import document_streams, generations, read_files, read_text_streams
@@ -62,10 +62,46 @@ def test_all_methods_agree(streams, expected, kw):
     assert rows(two_stage(streams, SPEC, SegmentSpec(256, 2), **kw)) == expected
 
 
+def test_one_stream_is_hashed_by_many_tasks(spark):
+    """Eight segments of a single row are dealt to eight tasks; ids that repeat are refused."""
+    body = random.Random(1).randbytes(8000)
+    one = spark.createDataFrame([("s", 8000, bytearray(body))], "stream_id string, n_bytes long, payload binary")
+    dealt = segmentize(one, SegmentSpec(1000, 1), SPEC).repartition(8).select(F.spark_partition_id().alias("p"))
+    assert len({r.p for r in dealt.collect()}) == 8
+    for method in ("sparse", "parallel"):
+        kw = {"range_bytes": 512} if method == "parallel" else {}
+        assert [r.end for r in two_stage(one, SPEC, SegmentSpec(1000, 1), method=method, tasks=8, **kw).orderBy("end").collect()] == cuts_sparse(match_ends(body, SPEC), 8000, SPEC)
+        with pytest.raises(Exception, match="share one id"):
+            two_stage(one.unionAll(one), SPEC, method=method, **kw).collect()
+    plain = two_stage(one, SPEC, SegmentSpec(1000, 1), tasks=8)
+    assert rows(chunk(one, SPEC, "SFMS", SegmentSpec(1000, 1))) == rows(plain)
+    assert rows(chunk(one, SPEC, "SFSS", SegmentSpec(1000, 1))) == rows(B.segment_parallel(one, SPEC, SegmentSpec(1000, 1)))
+
+
+def test_files_of_any_size_by_ranges(spark, raw, tmp_path):
+    """Cuts, digests and bytes of files, each range read in place; no exchange holds a body."""
+    for k, v in raw.items():
+        (tmp_path / k).write_bytes(v)
+    for seg in (SegmentSpec(100, 2), SegmentSpec(1 << 20)):
+        cut = two_stage_files(spark, str(tmp_path), SPEC, seg, range_bytes=300)
+        fps = digests_of_files(cut, read_bytes=512)
+        got = sorted((os.path.basename(r.stream_id), r.start, r.end, r.fp) for r in fps.collect())
+        want = []
+        for k, v in raw.items():
+            a = 0
+            for c in cuts_sparse(match_ends(v, SPEC), len(v), SPEC):
+                want.append((k, a, c, hashlib.sha1(v[a:c]).hexdigest()))
+                a = c
+        assert got == sorted(want)
+    plan = fps._jdf.queryExecution().executedPlan().toString()
+    assert all("body" not in line for line in plan.splitlines() if "Exchange" in line)
+    assert all(bytes(r.data) == raw[os.path.basename(r.stream_id)][r.start : r.end] for r in bytes_of_files(cut, 512).collect())
+
+
 @pytest.mark.parametrize("mode", ["SFMS", "MFMS", "MFSS"])
 def test_modes_and_planner(streams, expected, mode):
     assert rows(chunk(streams, SPEC, mode, SegmentSpec(100))) == expected
-    assert rows(choose(streams, SPEC, SegmentSpec(100), task_bytes=900)) == expected
+    assert rows(choose(streams, SPEC, SegmentSpec(100), task_bytes=900, range_bytes=200)) == expected
 
 
 def test_sequential_forms(spark, streams, expected):
@@ -98,8 +134,10 @@ def test_payload_leaves_the_plan_after_stage_one(streams):
 
 
 def test_dedup_restore_and_garbage(spark, streams, raw, tmp_path):
-    cut = two_stage(streams, SPEC, SegmentSpec(300))
-    fps = attach_payload(cut, streams, SegmentSpec(50, 1)).withColumn("fp", F.sha1("data")).cache()
+    fps = with_bytes(streams, SPEC).withColumn("fp", F.sha1("data")).cache()
+    assert "Exchange" not in with_bytes(streams, SPEC)._jdf.queryExecution().executedPlan().toString()
+    pieces = sorted((r.stream_id, r.start, bytes(r.payload)) for r in D.restore_ranges(fps.drop("data"), D.store(fps), 700).collect())
+    assert {k: b"".join(p for i, _, p in pieces if i == k) for k in raw if raw[k]} == {k: v for k, v in raw.items() if v} and len(pieces) > len(raw)
     for r in fps.collect():
         assert bytes(r.data) == raw[r.stream_id][r.start : r.end] and r.fp == hashlib.sha1(bytes(r.data)).hexdigest()
     store.write_store(D.store(fps), str(tmp_path / "store"))

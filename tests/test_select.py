@@ -39,7 +39,7 @@ def test_all_scans_and_range_maps_agree(data):
         assert scan_bits(pack_bits(np.array(cands, int), n), n, spec, word)[0] == want
     # the state that crosses a range is the last candidate cut; the map gives it for any entry
     width = data.draw(st.integers(1, 50))
-    p = 0
+    p = no = 0
     for r in range(0, n, width):
         inside = [c for c in cands if r < c <= r + width]
         q = p
@@ -47,8 +47,9 @@ def test_all_scans_and_range_maps_agree(data):
             if (x - q - 1) % spec.max + 1 >= spec.min:
                 q = x
         table = entry_map(inside, spec)
-        got = next((e for a, b, e in table if a <= p % spec.max <= b), p)
-        assert got == q
+        got, more = next(((e, (x - p - 1) // spec.max + 1 + cuts) for a, b, x, e, cuts in table if a <= p % spec.max <= b), (p, 0))
+        no += more
+        assert got == q and no == (want.index(q) + 1 if q else 0)
         p = q
 
 
