@@ -11,12 +11,14 @@ from pyspark.sql import functions as F
 
 from ..operators.dedup import dedup_ratio
 from ..operators.metrics import ratio_reduction
-from ..operators.select import cuts_sparse
+from ..operators.select import cuts_sparse, entry_map
 from ..rollhash.kernels import match_ends
-from ..sources.streams import SETS, generations
-from ..spec import SCALED, SCALED_DEDUP, ChunkSpec
+from ..sources.streams import SETS, join_pieces, placed_rows, segment_pieces, set_rows
+from ..spec import PUBLISHED, PUBLISHED_DEDUP, SCALED, SCALED_DEDUP, ChunkSpec
 
 SEGMENT = 128 << 10
+#: The sets of the experiments; ``customer`` is a small one beside them that SQL can follow.
+NAMES = ("documents", "pages", "conversations", "orders", "lineitem", "events")
 Config = tuple[str, ChunkSpec, int]
 
 
@@ -33,73 +35,162 @@ def segment_cuts(at: np.ndarray, n: int, spec: ChunkSpec, segment: int) -> list[
     return cuts
 
 
-def sweep(streams: DataFrame, configs: list[Config]) -> DataFrame:
-    """dataset, version, config, method, fp, len of both chunkers under every configuration; a stream is hashed once per match test."""
-    shape = "dataset string, version int, config string, method string, fp string, len long"
-
-    def mapper(batches):
-        for batch in batches:
-            for i in range(batch.num_rows):
-                buf = batch.column("payload")[i].as_buffer().to_pybytes()
-                name, version = batch.column("dataset")[i].as_py(), batch.column("version")[i].as_py()
-                known: dict = {}
-                for label, spec, segment in configs:
-                    test = (spec.family, spec.window, spec.avg, spec.target)
-                    if test not in known:
-                        known[test] = match_ends(buf, spec)
-                    at = known[test]
-                    for method, cuts in (("two_stage", cuts_sparse(at, len(buf), spec)), ("segment_parallel", segment_cuts(at, len(buf), spec, segment))):
-                        starts = [0, *cuts[:-1]]
-                        fps = [hashlib.sha1(memoryview(buf)[a:b]).hexdigest() for a, b in zip(starts, cuts)]
-                        k = len(cuts)
-                        yield pa.RecordBatch.from_arrays(
-                            [pa.array([name] * k), pa.array([version] * k, pa.int32()), pa.array([label] * k), pa.array([method] * k), pa.array(fps, pa.string()), pa.array([b - a for a, b in zip(starts, cuts)], pa.int64())],
-                            ["dataset", "version", "config", "method", "fp", "len"],
-                        )
-
-    # a task per generation: the streams are as many as generations, their payloads must not meet in one task
-    return streams.repartition("dataset", "version").select("dataset", "version", "payload").mapInArrow(mapper, shape)
-
-
-def all_sets(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = tuple(SETS)) -> DataFrame:
+def exact_cuts(at: np.ndarray, entry: int, start: int, end: int, n: int, spec: ChunkSpec) -> tuple[int, list[int]]:
+    """(start of the first, ends) of the exact chunks that end in (start, end], from the last candidate cut ``entry`` at or before ``start`` and the matches ``at`` in between."""
+    first = entry + (start - entry) // spec.max * spec.max
+    cuts = cuts_sparse(at, end, spec, first)
+    if cuts and end < n:  # the last one may be there only because the segment ends
+        size = cuts[-1] - (cuts[-2] if len(cuts) > 1 else first)
+        if size != spec.max and not (size >= spec.min and len(at) and at[-1] == cuts[-1]):
+            cuts.pop()
+    return first, cuts
+
+
+def _body_matches(group: pa.Table, base: int, start: int, end: int, specs: list[ChunkSpec], body: bytes) -> list[np.ndarray]:
+    """Matches in (start, end] under each spec; a match test is run once."""
+    known: dict = {}
+    for spec in specs:
+        test = (spec.family, spec.window, spec.avg, spec.target)
+        if test not in known:
+            found = match_ends(body, spec) + base
+            known[test] = found[(found > start) & (found <= end)]
+    return [known[spec.family, spec.window, spec.avg, spec.target] for spec in specs]
+
+
+def sweep(spark: SparkSession, sf_dir: str, names: tuple[str, ...], configs: list[Config]) -> DataFrame:
+    """dataset, version, config, method, start, len, fp of both chunkers under every configuration, over generations of any size.
+
+    Generations are read as segments (of the largest segment size asked for) with a halo of the largest chunk. A first pass maps each segment's effect on the last cut, a fold
+    over one small row per segment gives each its entry, and a second pass cuts and digests all chunks that end in a segment. Bytes are shuffled by segment, once a pass."""
     out = None
     for name in names:
-        g = generations(spark, sf_dir, name)
-        out = g if out is None else out.unionByName(g)
+        one = _sweep_set(spark, sf_dir, name, configs)
+        out = one if out is None else out.unionByName(one)
     return out
 
 
+def _sweep_set(spark: SparkSession, sf_dir: str, name: str, configs: list[Config]) -> DataFrame:
+    unit = max(segment for _, _, segment in configs)
+    if any(unit % segment for _, _, segment in configs):
+        raise ValueError("segment sizes must divide the largest")
+    specs = list(dict.fromkeys(spec for _, spec, _ in configs))
+    halo = max(spec.max + spec.window for spec in specs)
+    s = SETS[name]
+    pieces = segment_pieces(placed_rows(set_rows(spark, sf_dir, name), s.versions, s.slots), unit, halo)
+    shape = "version int, seg long, spec int, lo array<long>, hi array<long>, exit array<long>"
+
+    def maps(group: pa.Table) -> pa.Table:
+        version, seg, start, base, n, body = join_pieces(group, unit, halo)
+        end = min(start + unit, n)
+        found = [entry_map(at.tolist(), spec) for at, spec in zip(_body_matches(group, base, start, end, specs, body), specs)]
+        columns = [[[int(x[j]) for x in f] for f in found] for j in (0, 1, 3)]
+        k = len(specs)
+        return pa.table({"version": pa.array([version] * k, pa.int32()), "seg": pa.array([seg] * k, pa.int64()), "spec": pa.array(range(k), pa.int32()), **{c: pa.array(v, pa.list_(pa.int64())) for c, v in zip(("lo", "hi", "exit"), columns)}})
+
+    def fold(group: pa.Table) -> pa.Table:
+        group, p, entries = group.sort_by("seg"), 0, []
+        most = specs[group.column("spec")[0].as_py()].max
+        for lo, hi, ex in zip(*(group.column(c).to_pylist() for c in ("lo", "hi", "exit"))):
+            entries.append(p)
+            p = next((e for a, b, e in zip(lo, hi, ex) if a <= p % most <= b), p)
+        return group.select(["version", "seg", "spec"]).append_column("entry", pa.array(entries, pa.int64()))
+
+    entries = pieces.groupBy("version", "seg").applyInArrow(maps, shape).groupBy("version", "spec").applyInArrow(fold, "version int, seg long, spec int, entry long")
+    fields = ["dataset", "version", "config", "method", "start", "len", "fp"]
+
+    def cut(left: pa.Table, right: pa.Table) -> pa.Table:
+        version, _, start, base, n, body = join_pieces(left, unit, halo)
+        end = min(start + unit, n)
+        entry = dict(zip(right.column("spec").to_pylist(), right.column("entry").to_pylist()))
+        matches = _body_matches(left, base, start, end, specs, body)
+        view, rows = memoryview(body), []
+
+        def add(label: str, method: str, starts: list[int], ends: list[int]) -> None:
+            rows.extend((name, version, label, method, a, b - a, hashlib.sha1(view[a - base : b - base]).hexdigest()) for a, b in zip(starts, ends))
+
+        done: dict = {}
+        for label, spec, segment in configs:
+            k = specs.index(spec)
+            if k not in done:
+                done[k] = exact_cuts(matches[k], entry[k], start, end, n, spec)
+            first, cuts = done[k]
+            add(label, "two_stage", [first, *cuts[:-1]], cuts)
+            alone = [start + c for c in segment_cuts(matches[k] - start, end - start, spec, segment)]
+            add(label, "segment_parallel", [start, *alone[:-1]], alone)
+        kinds = [pa.string(), pa.int32(), pa.string(), pa.string(), pa.int64(), pa.int64(), pa.string()]
+        return pa.Table.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)] if rows else [pa.array([], k) for k in kinds], fields)
+
+    return pieces.groupBy("version", "seg").cogroup(entries.groupBy("version", "seg")).applyInArrow(cut, "dataset string, version int, config string, method string, start long, len long, fp string")
+
+
 def loss(fps: DataFrame) -> DataFrame:
     """dataset, config, ratio (segment-parallel), base_ratio (two-stage, which is sequential), reduction_pct."""
     ratios = dedup_ratio(fps, ["dataset", "config", "method"])
     return ratio_reduction(ratios.where("method = 'segment_parallel'"), ratios.where("method = 'two_stage'"), ["dataset", "config"])
 
 
+PUBLISHED_MB = 1 << 20
+#: Configurations of the sweeps: at the scaled sizes, and at the published ones.
+SEGMENTS = [(f"{k}K", SCALED, k << 10) for k in (16, 32, 64, 128, 256, 512)]
+MINS = [(f"min{m}", SCALED.with_(min=m), SEGMENT) for m in (128, 256, 512, 1024)]
+AVGS = [(f"avg{m}", SCALED.with_(avg=m), SEGMENT) for m in (1024, 2048, 4096)]
+MAXES = [(f"max{m}", SCALED.with_(max=m), SEGMENT) for m in (4096, 8192, 16384)]
+PUBLISHED_LOSS = [("4/8/12 KB, 1 MB", PUBLISHED_DEDUP, PUBLISHED_MB)]
+PUBLISHED_SEGMENTS = [(f"{k} KB", PUBLISHED, k << 10) for k in (512, 1024, 2048)]
+PUBLISHED_SIZES = [(f"{k} {v >> 10} KB", PUBLISHED.with_(**{k: v}), PUBLISHED_MB) for k, sizes in (("min", (1024, 2048, 4096, 8192)), ("avg", (8192, 16384, 32768)), ("max", (32768, 65536, 131072))) for v in sizes]
+
+
 def ratio_loss(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ratio of the segment-parallel baseline against exact chunks, tight size limits."""
-    return loss(sweep(all_sets(spark, sf_dir), [("128K", SCALED_DEDUP, SEGMENT)]))
+    return loss(sweep(spark, sf_dir, NAMES, [("128K", SCALED_DEDUP, SEGMENT)]))
+
+
+def ratio_loss_published(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same at the published sizes; tells something where generations are many segments long (sf0.1 on)."""
+    return loss(sweep(spark, sf_dir, NAMES, PUBLISHED_LOSS))
 
 
 def segment_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Loss over segment sizes: falls as segments grow."""
-    return loss(sweep(all_sets(spark, sf_dir), [(f"{k}K", SCALED, k << 10) for k in (16, 32, 64, 128, 256, 512)]))
+    return loss(sweep(spark, sf_dir, NAMES, SEGMENTS))
+
+
+def segment_sweep_published(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return loss(sweep(spark, sf_dir, NAMES, PUBLISHED_SEGMENTS))
+
+
+def size_sweeps_published(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Loss as the minimum, average or maximum changes, one at a time, at the published sizes."""
+    return loss(sweep(spark, sf_dir, NAMES, PUBLISHED_SIZES))
 
 
 def min_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return loss(sweep(all_sets(spark, sf_dir), [(f"min{m}", SCALED.with_(min=m), SEGMENT) for m in (128, 256, 512, 1024)]))
+    return loss(sweep(spark, sf_dir, NAMES, MINS))
 
 
 def avg_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return loss(sweep(all_sets(spark, sf_dir), [(f"avg{m}", SCALED.with_(avg=m), SEGMENT) for m in (1024, 2048, 4096)]))
+    return loss(sweep(spark, sf_dir, NAMES, AVGS))
 
 
 def max_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return loss(sweep(all_sets(spark, sf_dir), [(f"max{m}", SCALED.with_(max=m), SEGMENT) for m in (4096, 8192, 16384)]))
+    return loss(sweep(spark, sf_dir, NAMES, MAXES))
 
 
-def dataset_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+def profile(fps: DataFrame) -> DataFrame:
     """Size, files and exact ratio of each version set, in ascending order of ratio (``rank``)."""
-    fps = sweep(all_sets(spark, sf_dir), [("S", SCALED, SEGMENT)]).where("method = 'two_stage'")
     files = fps.groupBy("dataset").agg(F.count_distinct("version").alias("files"))
     out = dedup_ratio(fps, ["dataset"]).join(files, "dataset")
     return out.select("dataset", "files", "bytes", "chunks", "unique_chunks", "ratio", F.dense_rank().over(Window.partitionBy(F.lit(1)).orderBy("ratio")).alias("rank"))
+
+
+def dataset_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return profile(sweep(spark, sf_dir, NAMES, [("S", SCALED, SEGMENT)]).where("method = 'two_stage'"))
+
+
+def hashed_share(fps: DataFrame, window: int, mins: dict[str, int]) -> DataFrame:
+    """Share of bytes that the sequential chunker hashes on these exact chunks, by minimum size (``mins``: config -> minimum)."""
+    least = F.element_at(F.create_map(*(x for k, v in mins.items() for x in (F.lit(k), F.lit(v)))), F.col("config")).cast("long")
+    first = F.greatest(F.col("start") + F.col("min_size"), F.lit(window))
+    end = F.col("start") + F.col("len")
+    one = fps.where("method = 'two_stage'").withColumn("min_size", least).select("min_size", "len", F.when(end >= first, end - first + window).otherwise(0).alias("hashed"))
+    return one.groupBy("min_size").agg(F.round(F.sum("hashed") / F.sum("len"), 6).alias("hashed_share"))

@@ -2,16 +2,13 @@
 
 from __future__ import annotations
 
-import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators.allocation import POLICIES, allocate
-from ..operators.baselines import fixed_size_fingerprints, hashed_of
+from ..operators.baselines import fixed_size_fingerprints
 from ..operators.metrics import model_share
-from ..operators.select import cuts_sparse
-from ..rollhash.kernels import match_ends
-from ..sources.streams import SETS, generations, load
+from ..sources.streams import SETS, generation_segments, generations, load
 from ..spec import PUBLISHED, SCALED, SMALL
 from ..streaming import ingest as I
 from ..streaming.chunker import chunk_stream
@@ -44,6 +41,23 @@ def _profile(name: str):
 for _name in SETS:
     _profile(_name)
 
+_PIECE = 1 << 16
+
+
+def _segments(name: str):
+    def segments(spark: SparkSession, sf_dir: str) -> DataFrame:
+        g = generation_segments(spark, sf_dir, name, _PIECE)
+        return g.select("version", "seg_no", F.octet_length("body").cast("long").alias("n_bytes"), F.sha1("body").alias("digest"))
+
+    segments.__name__ = f"generation_segments_{name}"
+    segments.__doc__ = f"Size and digest of every segment of every generation of {name}; no row holds a generation."
+    piece = f"b[i * {_PIECE} + 1 : least(i * {_PIECE} + {_PIECE}, n)]"
+    return query(f"WITH {Q.generation_streams(name)}\nSELECT version, i::INT AS seg_no, least({_PIECE}, n - i * {_PIECE})::BIGINT AS n_bytes, sha1({piece}) AS digest FROM d, unnest(range(0, (n + {_PIECE - 1}) // {_PIECE})) AS r(i)")(segments)
+
+
+for _name in SETS:
+    _segments(_name)
+
 _BLOCK = 1024
 _VERSION_CHUNKS = f"""{Q.version_rows("pages")},
 b AS (SELECT version, encode(body) AS b, strlen(body) AS n FROM g),
@@ -52,9 +66,15 @@ firsts AS (SELECT fp, min(version) AS version, max(len) AS len FROM vc GROUP BY
 new AS (SELECT version, count(*) AS new_chunks, sum(len)::BIGINT AS new_bytes FROM firsts GROUP BY version)"""
 
 
+def _version_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fixed-size chunks of the pages' generations, cut in segments that are multiples of a chunk."""
+    g = generation_segments(spark, sf_dir, "pages", 256 * _BLOCK)
+    return fixed_size_fingerprints(g.select("version", "seg_no", F.col("body").alias("payload"), F.octet_length("body").cast("long").alias("n_bytes")), _BLOCK)
+
+
 def _new(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What each generation adds to the store: a chunk counts where it occurs first."""
-    c = fixed_size_fingerprints(generations(spark, sf_dir, "pages"), _BLOCK)
+    c = _version_chunks(spark, sf_dir)
     return c.groupBy("fp").agg(F.min("version").alias("version"), F.max("len").alias("len")).groupBy("version").agg(F.count("*").alias("new_chunks"), F.sum("len").alias("new_bytes"))
 
 
@@ -71,13 +91,64 @@ def growth_moving_avg(spark, sf_dir):
 
 @query(f"WITH {_VERSION_CHUNKS}\nSELECT count(*) AS common FROM (SELECT fp FROM vc WHERE version = 0 INTERSECT SELECT fp FROM vc WHERE version = 1)")
 def generation_intersection(spark, sf_dir):
-    c = fixed_size_fingerprints(generations(spark, sf_dir, "pages").where("version < 2"), _BLOCK)
+    c = _version_chunks(spark, sf_dir).where("version < 2")
     return c.where("version = 0").select("fp").intersect(c.where("version = 1").select("fp")).agg(F.count("*").alias("common"))
 
 
-for _f in (E.ratio_loss, E.segment_sweep, E.min_sweep, E.avg_sweep, E.max_sweep, E.dataset_profile):
+for _f in (E.ratio_loss, E.segment_sweep, E.min_sweep, E.avg_sweep, E.max_sweep, E.dataset_profile, E.ratio_loss_published, E.segment_sweep_published, E.size_sweeps_published):
     query()(_f)
 
+# the experiments on a version set that SQL can follow: the same functions, small sizes, a whole table
+SMALL_SETS = ("customer",)
+SMALL_LOSS = {
+    "small_segment_sweep": [(f"{k}K", SMALL, k << 10) for k in (1, 2, 4, 8)], "small_min_sweep": [(f"min{m}", SMALL.with_(min=m), 4096) for m in (32, 128)],
+    "small_avg_sweep": [(f"avg{m}", SMALL.with_(avg=m), 4096) for m in (128, 512)], "small_max_sweep": [(f"max{m}", SMALL.with_(max=m), 4096) for m in (512, 2048)],
+}
+
+
+def _small(name: str, configs: list):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return E.loss(E.sweep(spark, sf_dir, SMALL_SETS, configs))
+
+    run.__name__ = name
+    run.__doc__ = f"Ratio loss of the segment-parallel baseline on the customers' generations: {', '.join(c[0] for c in configs)}."
+    return query(Q.sweep_loss("customer", configs))(run)
+
+
+for _name, _configs in SMALL_LOSS.items():
+    _small(_name, _configs)
+
+_SEGMENTS = SMALL_LOSS["small_segment_sweep"]
+
+
+@query(Q.sweep_loss("customer", _SEGMENTS, "SELECT dataset, " + ", ".join(f"max(CASE WHEN config = '{c}' THEN reduction_pct END) AS \"{c}\"" for c, _, _ in _SEGMENTS) + " FROM loss GROUP BY dataset"))
+def small_reduction_by_segment(spark, sf_dir):
+    return E.loss(E.sweep(spark, sf_dir, SMALL_SETS, _SEGMENTS)).groupBy("dataset").pivot("config", [c for c, _, _ in _SEGMENTS]).agg(F.first("reduction_pct"))
+
+
+@query(
+    f"""WITH {Q.sweep_chunks("customer", [("S", SMALL, 4096)])}
+SELECT dataset, count(DISTINCT version) AS files, (SELECT sum(len)::BIGINT FROM c WHERE method = 'two_stage') AS bytes, count(*) AS chunks, count(DISTINCT fp) AS unique_chunks,
+round((SELECT sum(len)::DOUBLE FROM c WHERE method = 'two_stage') / (SELECT sum(l) FROM (SELECT max(len) AS l FROM c WHERE method = 'two_stage' GROUP BY fp)), 6) AS ratio, 1::INT AS rank
+FROM c WHERE method = 'two_stage' GROUP BY dataset"""
+)
+def small_profile(spark, sf_dir):
+    return E.profile(E.sweep(spark, sf_dir, SMALL_SETS, [("S", SMALL, 4096)]).where("method = 'two_stage'"))
+
+
+_SMALL_MINS = {f"min{m}": m for m in (32, 64, 128)}
+
+
+@query(
+    f"""WITH {Q.sweep_chunks("customer", [(c, SMALL.with_(min=m), 4096) for c, m in _SMALL_MINS.items()])},
+h AS (SELECT replace(config, 'min', '')::BIGINT AS min_size, start, len FROM c WHERE method = 'two_stage')
+SELECT min_size, round(sum(CASE WHEN start + len >= greatest(start + min_size, {SMALL.window}) THEN start + len - greatest(start + min_size, {SMALL.window}) + {SMALL.window} ELSE 0 END) / sum(len), 6) AS hashed_share FROM h GROUP BY min_size"""
+)
+def small_hashed_share(spark, sf_dir):
+    """Share of the customers' bytes that the sequential chunker hashes, by minimum size."""
+    fps = E.sweep(spark, sf_dir, SMALL_SETS, [(c, SMALL.with_(min=m), 4096) for c, m in _SMALL_MINS.items()])
+    return E.hashed_share(fps, SMALL.window, _SMALL_MINS)
+
 
 @query()
 def ratio_reduction_by_segment(spark, sf_dir):
@@ -86,9 +157,10 @@ def ratio_reduction_by_segment(spark, sf_dir):
 
 
 @query(
-    "SELECT * FROM (VALUES "
-    + ", ".join(f"('{n}', {s.min}::BIGINT, {s.avg}::BIGINT, {s.max}::BIGINT, {round(model_share(s), 6)}::DOUBLE)" for n, s in (("published", PUBLISHED), ("published_min8k", PUBLISHED.with_(min=8192)), ("scaled", SCALED)))
-    + ") t(spec, min_size, avg_size, max_size, hashed_share)"
+    "WITH s AS (SELECT * FROM (VALUES "
+    + ", ".join(f"('{n}', {s.min}::BIGINT, {s.avg}::BIGINT, {s.max}::BIGINT, {s.window})" for n, s in (("published", PUBLISHED), ("published_min8k", PUBLISHED.with_(min=8192)), ("scaled", SCALED)))
+    + ") t(spec, min_size, avg_size, max_size, w)), m AS (SELECT *, min_size + avg_size * (1 - exp(-(max_size - min_size)::DOUBLE / avg_size)) AS mean FROM s)\n"
+    "SELECT spec, min_size, avg_size, max_size, round((mean - min_size + w) / mean, 6) AS hashed_share FROM m"
 )
 def hash_cost_model(spark, sf_dir):
     """Share of bytes that the sequential chunker hashes, by the closed form, written with SQL functions."""
@@ -100,20 +172,10 @@ def hash_cost_model(spark, sf_dir):
 @query()
 def hashed_share_by_min(spark, sf_dir):
     """Share of bytes that the sequential chunker hashes on a version set as the minimum grows, beside the model's; falls with the minimum."""
-    specs = [PUBLISHED.with_(min=m) for m in (256, 512, 1024, 2048, 4096, 8192)]
-
-    def mapper(batches):
-        for batch in batches:
-            for i in range(batch.num_rows):
-                buf = batch.column("payload")[i].as_buffer().to_pybytes()
-                at = match_ends(buf, PUBLISHED)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array([s.min for s in specs], pa.int64()), pa.array([hashed_of(cuts_sparse(at, len(buf), s), s) for s in specs], pa.int64()), pa.array([len(buf)] * len(specs), pa.int64())], ["min_size", "hashed", "n"]
-                )
-
-    each = generations(spark, sf_dir, "lineitem").repartition("version").select("payload").mapInArrow(mapper, "min_size long, hashed long, n long")
-    model = F.element_at(F.create_map(*(x for s in specs for x in (F.lit(s.min), F.lit(round(model_share(s), 6))))), F.col("min_size").cast("int"))
-    return each.groupBy("min_size").agg(F.round(F.sum("hashed") / F.sum("n"), 6).alias("hashed_share")).withColumn("model_share", model)
+    specs = {f"min{m}": PUBLISHED.with_(min=m) for m in (256, 512, 1024, 2048, 4096, 8192)}
+    fps = E.sweep(spark, sf_dir, ("lineitem",), [(c, s, 1 << 20) for c, s in specs.items()])
+    model = F.element_at(F.create_map(*(x for s in specs.values() for x in (F.lit(s.min), F.lit(round(model_share(s), 6))))), F.col("min_size").cast("int"))
+    return E.hashed_share(fps, PUBLISHED.window, {c: s.min for c, s in specs.items()}).withColumn("model_share", model)
 
 
 def _jobs(spark: SparkSession, sf_dir: str) -> DataFrame:

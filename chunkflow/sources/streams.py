@@ -4,7 +4,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, SparkSession
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
@@ -62,6 +63,7 @@ SETS = {
         VersionSet("conversations", 12, 200, "conv_id * 100 + turn", "text"),
         VersionSet("orders", 16, 1500, "o_orderkey", _fields(*_s("o_orderkey", "o_custkey"), "o_orderstatus", _cents("o_totalprice"), "cast(datediff(o_orderdate, date '1970-01-01') as string)", "o_orderpriority")),
         VersionSet("lineitem", 6, 3000, "l_orderkey * 10 + l_linenumber", _fields(*_s("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber"), _cents("l_quantity"), _cents("l_extendedprice"), "l_returnflag", "l_linestatus")),
+        VersionSet("customer", 6, 60, "c_custkey", _fields(*_s("c_custkey", "c_name", "c_nationkey"), _cents("c_acctbal"))),
         VersionSet("events", 10, 1500, "event_id", _fields(*_s("event_id", "user_id"), "event_type", _cents("value"), "props")),
     )
 }
@@ -77,12 +79,65 @@ def edited_rows(rows: DataFrame, versions: int, slots: int) -> DataFrame:
     return every.where(~(hit & (kind == 0))).select("version", "k", "t", text.alias("e"))
 
 
+def set_rows(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """(k, t): key and text of the rows of a version set. Rows without a key or a text are in no generation."""
+    s = SETS[name]
+    return load(spark, sf_dir, s.table).select(F.expr(s.key).cast("long").alias("k"), F.expr(s.text).alias("t")).where("k is not null and t is not null")
+
+
+def placed_rows(rows: DataFrame, versions: int, slots: int, bin_rows: int = 20_000) -> DataFrame:
+    """version, at, n, e: where each row's text (with the line feed that follows it) stands in its generation's stream, in bytes, and the length n of that stream.
+
+    Two levels of sums: bins of a range of keys, then rows inside a bin, so no task sorts a generation. Keys should be spread; equal keys share a bin."""
+    lo, hi, count = rows.agg(F.min("k"), F.max("k"), F.count("*")).first()
+    width = max(1, ((hi or 0) - (lo or 0) + 1) * bin_rows // max(count, 1))
+    e = edited_rows(rows, versions, slots).withColumn("m", F.octet_length("e").cast("long") + 1).withColumn("bin", F.expr(f"k div {width}L"))
+    bins = e.groupBy("version", "bin").agg(F.sum("m").alias("bin_bytes"))
+    before = Window.partitionBy("version").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
+    bins = bins.select("version", "bin", F.coalesce(F.sum("bin_bytes").over(before), F.lit(0)).alias("bin_at"), (F.sum("bin_bytes").over(Window.partitionBy("version")) - 1).alias("n_bytes"))
+    inside = Window.partitionBy("version", "bin").orderBy("k", "t").rowsBetween(Window.unboundedPreceding, 0)
+    placed = e.withColumn("upto", F.sum("m").over(inside)).join(bins, ["version", "bin"])
+    return placed.select("version", (F.col("bin_at") + F.col("upto") - F.col("m")).alias("at"), "m", "n_bytes", F.concat("e", F.lit("\n")).alias("e"))
+
+
+def segment_pieces(placed: DataFrame, segment: int, halo: int) -> DataFrame:
+    """version, seg, at, n_bytes, body: each row's bytes for each segment that it, or the segment's halo before it, overlaps."""
+    last = F.expr(f"(least(at + m, n_bytes) - 1 + {halo}) div {segment}L")
+    at = placed.where("at < n_bytes").withColumn("seg", F.explode(F.sequence(F.expr(f"at div {segment}L"), F.least(last, F.expr(f"(n_bytes - 1) div {segment}L")))))
+    return at.select("version", "seg", "at", "n_bytes", F.encode("e", "UTF-8").alias("body"))
+
+
+def join_pieces(group: pa.Table, segment: int, halo: int) -> tuple[int, int, int, int, int, bytes]:
+    """(version, number, start, base, length of the stream, body from ``base`` on) of one segment."""
+    version, seg, n = (group.column(c)[0].as_py() for c in ("version", "seg", "n_bytes"))
+    start = seg * segment
+    base, end = max(0, start - halo), min(start + segment, n)
+    ordered = group.sort_by("at")
+    offset = ordered.column("at")[0].as_py()
+    body = b"".join(ordered.column("body").to_pylist())
+    return version, seg, start, base, n, body[base - offset : end - offset]
+
+
+def generation_segments(spark: SparkSession, sf_dir: str, name: str, segment: int, halo: int = 0) -> DataFrame:
+    """dataset, version, stream_id, seg_no, seg_start, base, n_bytes, body: the generations of a table as segments of ``segment`` bytes, each with ``halo`` bytes before it.
+
+    No row holds more than a segment and its halo; the table's bytes are shuffled once, by segment."""
+    s = SETS[name]
+    pieces = segment_pieces(placed_rows(set_rows(spark, sf_dir, name), s.versions, s.slots), segment, halo)
+
+    def join(group: pa.Table) -> pa.Table:
+        values = join_pieces(group, segment, halo)
+        kinds = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
+        return pa.Table.from_arrays([pa.array([v], k) for v, k in zip(values, kinds)], ["version", "seg_no", "seg_start", "base", "n_bytes", "body"])
+
+    out = pieces.groupBy("version", "seg").applyInArrow(join, "version int, seg_no int, seg_start long, base long, n_bytes long, body binary")
+    return out.select(F.lit(name).alias("dataset"), "version", F.concat(F.lit(f"{name}/"), F.col("version").cast("string")).alias("stream_id"), "seg_no", "seg_start", "base", "n_bytes", "body")
+
+
 def generations(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """The version set of a table: one stream per generation. One row holds one generation, so for tables whose text fits a row."""
+    """The version set of a table as one row per generation, for tables whose text fits a row; ``generation_segments`` has no such bound."""
     s = SETS[name]
-    rows = load(spark, sf_dir, s.table).select(F.expr(s.key).cast("long").alias("k"), F.expr(s.text).alias("t")).where("k is not null and t is not null")
-    edited = edited_rows(rows, s.versions, s.slots)
-    out = joined(edited, ["version"], ["k", "t", "e"], "e")
+    out = joined(edited_rows(set_rows(spark, sf_dir, name), s.versions, s.slots), ["version"], ["k", "t", "e"], "e")
     return out.select(F.lit(name).alias("dataset"), "version", F.concat(F.lit(f"{name}/"), F.col("version").cast("string")).alias("stream_id"), "n_bytes", "payload")
 
 

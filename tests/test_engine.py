@@ -201,13 +201,34 @@ def test_allocation(spark):
 def test_trends_of_the_ratio_loss(spark, sf):
     from chunkflow.plans import experiments as E
 
-    small = E.generations(spark, "/root/testdata/sf0.01", "pages").unionByName(E.generations(spark, "/root/testdata/sf0.01", "conversations"))
-    got = {(r.dataset, r.config): r.reduction_pct for r in E.loss(E.sweep(small, [(f"{k}K", E.SCALED, k << 10) for k in (32, 64, 128, 256)] + [(f"min{m}", E.SCALED.with_(min=m), E.SEGMENT) for m in (128, 1024)])).collect()}
+    got = {(r.dataset, r.config): r.reduction_pct for r in E.loss(E.sweep(spark, "/root/testdata/sf0.01", ("pages", "conversations"), [(f"{k}K", E.SCALED, k << 10) for k in (32, 64, 128, 256)] + [(f"min{m}", E.SCALED.with_(min=m), E.SEGMENT) for m in (128, 1024)])).collect()}
     for name in ("pages", "conversations"):
         assert got[name, "32K"] > got[name, "64K"] > got[name, "128K"] > got[name, "256K"] > 0
         assert got[name, "min1024"] > got[name, "min128"]
 
 
+def test_generations_by_segments_equal_whole_ones(spark, sf):
+    """Bodies and exact cuts of generations that are never in one row."""
+    from chunkflow.plans import experiments as E
+    from chunkflow.sources.streams import generation_segments
+
+    whole = {r.version: bytes(r.payload) for r in generations(spark, sf, "customer").collect()}
+    got = {v: b"" for v in whole}
+    for r in generation_segments(spark, sf, "customer", 700, 40).orderBy("version", "seg_start").collect():
+        assert bytes(r.body) == whole[r.version][max(0, r.seg_start - 40) : r.seg_start + 700] and r.n_bytes == len(whole[r.version])
+        got[r.version] += bytes(r.body)[r.seg_start - r.base :]
+    assert got == whole
+    for spec in (SMALL, SMALL.with_(min=200, max=300)):
+        rows = E.sweep(spark, sf, ("customer",), [("a", spec, 512), ("b", spec, 1024)]).collect()
+        for version, body in whole.items():
+            cuts = cuts_sparse(match_ends(body, spec), len(body), spec)
+            want = sorted((a, b - a, hashlib.sha1(body[a:b]).hexdigest()) for a, b in zip([0, *cuts[:-1]], cuts))
+            for config, size in (("a", 512), ("b", 1024)):
+                assert sorted((r.start, r.len, r.fp) for r in rows if (r.version, r.config, r.method) == (version, config, "two_stage")) == want
+                alone = E.segment_cuts(match_ends(body, spec), len(body), spec, size)
+                assert sorted(r.start + r.len for r in rows if (r.version, r.config, r.method) == (version, config, "segment_parallel")) == alone
+
+
 def test_published_regression_numbers(spark):
     s = document_streams(spark, "/root/testdata/sf0.01").select("stream_id", "n_bytes", "payload")
     got = two_stage(s, SMALL, SegmentSpec(4096)).agg(F.count("*"), F.sum("end")).first()
