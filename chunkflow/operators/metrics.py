@@ -28,8 +28,9 @@ def cut_diff(a: DataFrame, b: DataFrame) -> DataFrame:
 
 
 def checksum(chunks: DataFrame) -> DataFrame:
-    """Order-free mark of a cut set, for comparisons at scale."""
-    return chunks.agg(F.bit_xor(F.xxhash64(*keys_of(chunks), "end")).alias("mark"), F.count("*").alias("chunks"))
+    """Order-free mark of a cut set, for comparisons at scale: XOR and sum of hashes (a cut listed twice cancels in the first only), and the count."""
+    h = F.xxhash64(*keys_of(chunks), "end")
+    return chunks.agg(F.bit_xor(h).alias("mark"), F.sum(h.cast("decimal(38,0)")).alias("total"), F.count("*").alias("chunks"))
 
 
 def hash_cost(chunks: DataFrame, streams: DataFrame, spec: ChunkSpec, seg: SegmentSpec) -> DataFrame:

@@ -130,7 +130,7 @@ def whole_stream_chunks(spark, sf_dir):
     return B.whole_stream(docs(spark, sf_dir))
 
 
-@query()
+@query(_CUTS)
 def lateral_udtf_chunks(spark, sf_dir):
     register(spark)
     docs(spark, sf_dir).createOrReplaceTempView("chunkflow_streams")
@@ -266,13 +266,23 @@ def invariability(spark, sf_dir):
     return M.cut_diff(exact(spark, sf_dir), B.sequential(docs(spark, sf_dir), SMALL))
 
 
-@query()
+_BOTH = f"""WITH a AS (SELECT * FROM (WITH RECURSIVE {Q.cuts(SMALL, SMALL_SEGMENTS.bytes, alone=True)} SELECT k.stream_id, stop, cut_kind, n FROM k JOIN d USING (stream_id))),
+x AS (SELECT * FROM (WITH RECURSIVE {Q.cuts(SMALL)} SELECT stream_id, stop FROM k))"""
+
+
+@query(f"""{_BOTH}
+SELECT count(*) FILTER (WHERE a.stop IS NOT NULL AND x.stop IS NOT NULL) AS common, count(*) FILTER (WHERE x.stop IS NULL) AS only_a, count(*) FILTER (WHERE a.stop IS NULL) AS only_b
+FROM a FULL JOIN x ON a.stream_id = x.stream_id AND a.stop = x.stop""")
 def segment_parallel_difference(spark, sf_dir):
+    """Cuts of the segment-parallel baseline against the exact ones: common, only there, only here."""
     return M.cut_diff(B.segment_parallel(docs(spark, sf_dir), SMALL, SMALL_SEGMENTS), exact(spark, sf_dir))
 
 
-@query()
+@query(f"""{_BOTH},
+met AS (SELECT stream_id, stop FROM a JOIN x USING (stream_id, stop))
+SELECT a.stream_id, a.stop AS edge, min(met.stop) - a.stop AS distance FROM a LEFT JOIN met ON met.stream_id = a.stream_id AND met.stop > a.stop WHERE a.cut_kind = 'segment' GROUP BY a.stream_id, a.stop""")
 def resync_distances(spark, sf_dir):
+    """Bytes from each segment edge to the next cut that both chunkers share (null: none is left)."""
     return M.resync_distance(B.segment_parallel(docs(spark, sf_dir), SMALL, SMALL_SEGMENTS), exact(spark, sf_dir), SMALL_SEGMENTS.bytes)
 
 
@@ -304,7 +314,12 @@ def segment_entry_cut(spark, sf_dir):
 
 
 @query(
-    "SELECT * FROM (VALUES ('sequential', true, false, false, 'n/a'), ('file_parallel', true, false, false, 'n/a'), ('segment_parallel', false, true, false, 'n/a'), ('regional_loss', false, true, true, 'n/a'), ('two_stage', true, true, true, 'n/a')) t(approach, keeps_chunks, many_cores, vector_lanes, gpu)"
+    f"""WITH x AS (SELECT * FROM (WITH RECURSIVE {Q.cuts(SMALL)} SELECT stream_id, stop FROM k)),
+a AS (SELECT * FROM (WITH RECURSIVE {Q.cuts(SMALL, SMALL_SEGMENTS.bytes, alone=True)} SELECT stream_id, stop FROM k)),
+r AS (SELECT * FROM (WITH RECURSIVE {Q.cuts(SMALL, SMALL_SEGMENTS.bytes)} SELECT stream_id, stop FROM k)),
+same AS (SELECT NOT EXISTS ((FROM a EXCEPT FROM x) UNION ALL (FROM x EXCEPT FROM a)) AS alone, NOT EXISTS ((FROM r EXCEPT FROM x) UNION ALL (FROM x EXCEPT FROM r)) AS blind)
+SELECT approach, CASE approach WHEN 'segment_parallel' THEN alone WHEN 'regional_loss' THEN blind ELSE true END AS keeps_chunks, many_cores, vector_lanes, gpu
+FROM same, (VALUES ('sequential', false, false, 'n/a'), ('file_parallel', false, false, 'n/a'), ('segment_parallel', true, false, 'n/a'), ('regional_loss', true, true, 'n/a'), ('two_stage', true, true, 'n/a')) t(approach, many_cores, vector_lanes, gpu)"""
 )
 def capabilities(spark, sf_dir):
     """Which approach keeps the sequential chunks is measured, not stated: its cuts are compared with the sequential ones."""
@@ -313,8 +328,8 @@ def capabilities(spark, sf_dir):
     cuts = {"sequential": base, "file_parallel": B.file_parallel(s, SMALL), "segment_parallel": B.segment_parallel(s, SMALL, SMALL_SEGMENTS), "regional_loss": B.regional_loss(s, SMALL, SMALL_SEGMENTS), "two_stage": exact(spark, sf_dir)}
     marks = None
     for name, c in cuts.items():
-        one = M.checksum(c).select(F.lit(name).alias("approach"), "mark")
+        one = M.checksum(c).select(F.lit(name).alias("approach"), F.struct("mark", "total", "chunks").alias("mark"))
         marks = one if marks is None else marks.unionByName(one)
-    reference = M.checksum(base).select(F.col("mark").alias("exact_mark"))
+    reference = M.checksum(base).select(F.struct("mark", "total", "chunks").alias("exact_mark"))
     known = spark.createDataFrame([(a, c, v, g) for a, _, c, v, g in B.capabilities()], "approach string, many_cores boolean, vector_lanes boolean, gpu string")
     return marks.join(F.broadcast(reference)).join(F.broadcast(known), "approach").select("approach", (F.col("mark") == F.col("exact_mark")).alias("keeps_chunks"), "many_cores", "vector_lanes", "gpu")

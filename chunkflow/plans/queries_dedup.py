@@ -8,9 +8,10 @@ from pyspark.sql import functions as F
 from ..operators import dedup as D
 from ..operators import metrics as M
 from ..operators.baselines import fingerprinted, fixed_size_fingerprints, whole_stream
+from ..operators.joins import salted_join
 from ..operators.payload import fixed_with_bytes, with_bytes
-from ..sources.streams import document_streams, load
-from ..spec import SMALL
+from ..sources.streams import document_streams, encoded, load
+from ..spec import SMALL, ChunkSpec
 from . import sql as Q
 from .queries_chunks import exact
 
@@ -163,6 +164,37 @@ def restore_check(spark, sf_dir):
     return D.restore(D.recipes(data), D.store(data)).select("stream_id", F.sha1("payload").alias("digest"))
 
 
+@query(Q.fixed("SELECT count(*) AS chunks, sum(c.len)::BIGINT AS bytes, sum(refs)::BIGINT AS refs FROM c JOIN (SELECT fp, count(*) AS refs FROM c GROUP BY fp) i USING (fp)"))
+def salted_recipe_join(spark, sf_dir):
+    """Recipes with their index rows, joined on salted fingerprints: a chunk that a third of all rows hold is met by many tasks."""
+    c = chunks(spark, sf_dir)
+    met = salted_join(c.select("fp", "stream_id", "chunk_no", "len"), c.groupBy("fp").agg(F.count("*").alias("refs")), "fp")
+    return met.agg(F.count("*").alias("chunks"), F.sum("len").alias("bytes"), F.sum("refs").alias("refs"))
+
+
+@query()
+def approx_distinct_chunks(spark, sf_dir):
+    """Distinct chunks by a sketch of fixed size (relative deviation 2 %); the tests hold it against the exact count."""
+    return chunks(spark, sf_dir).agg(F.approx_count_distinct("fp", 0.02).alias("unique_chunks"), F.count("*").alias("chunks"))
+
+
+_FINE = ChunkSpec(16, 64, 256, window=16)
+_ITEMS = "d AS (SELECT item_id::VARCHAR AS stream_id, encode(coalesce(text, '')) AS b, strlen(coalesce(text, ''))::BIGINT AS n FROM benchmark)"
+
+
+@query(
+    f"""WITH x AS (SELECT * FROM (WITH RECURSIVE {Q.cuts(_FINE)} SELECT DISTINCT sha1(b[start + 1 : stop]) AS fp FROM k JOIN d USING (stream_id))),
+i AS (SELECT * FROM (WITH RECURSIVE {Q.cuts(_FINE, source=_ITEMS)} SELECT stream_id, sha1(b[start + 1 : stop]) AS fp, len FROM k JOIN d USING (stream_id)))
+SELECT stream_id AS item_id, sum(len)::BIGINT AS bytes, coalesce(sum(len) FILTER (WHERE fp IN (SELECT fp FROM x)), 0)::BIGINT AS found_bytes FROM i GROUP BY stream_id"""
+)
+def benchmark_contamination(spark, sf_dir):
+    """Bytes of each benchmark item whose content-defined chunks occur in some document: cuts follow the content, so a quoted passage gives the same chunks past its first cut."""
+    items = encoded(load(spark, sf_dir, "benchmark").select(F.col("item_id").cast("string").alias("stream_id"), "text"), "text").drop("text")
+    docs = fingerprinted(document_streams(spark, sf_dir).select("stream_id", "n_bytes", "payload"), _FINE).select("fp").distinct()
+    own = fingerprinted(items, _FINE).join(docs.withColumn("there", F.lit(True)), "fp", "left")
+    return own.groupBy(F.col("stream_id").alias("item_id")).agg(F.sum("len").alias("bytes"), F.coalesce(F.sum(F.when(F.col("there"), F.col("len"))), F.lit(0)).cast("long").alias("found_bytes"))
+
+
 @query(Q.fixed('SELECT stream_id, chunk_no, fp FROM c ORDER BY stream_id, chunk_no LIMIT 50 OFFSET 100'))
 def recipe_page(spark, sf_dir):
     return D.recipes(chunks(spark, sf_dir)).orderBy("stream_id", "chunk_no").offset(100).limit(50)

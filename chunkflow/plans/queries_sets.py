@@ -227,13 +227,16 @@ def ingest_session(spark, sf_dir):
 
 def pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Conversations as streams of turns."""
-    c = load(spark, sf_dir, "conversations").where("conv_id is not null and turn is not null")
+    c = load(spark, sf_dir, "conversations")
     w = Window.partitionBy("conv_id").orderBy("turn", "role", "text")
-    numbered = c.withColumn("seq", (F.row_number().over(w) - 1).cast("long")).withColumn("last", F.lead("turn").over(w).isNull())
-    return numbered.select(F.col("conv_id").cast("string").alias("stream_id"), "seq", F.encode(F.coalesce("text", F.lit("")), "UTF-8").alias("piece"), "last")
+    numbered = c.withColumn("seq", (F.row_number().over(w) - 1).cast("long")).withColumn("last", F.lead(F.lit(1)).over(w).isNull())
+    return numbered.select(F.coalesce(F.col("conv_id").cast("string"), F.lit("")).alias("stream_id"), "seq", F.encode(F.coalesce("text", F.lit("")), "UTF-8").alias("piece"), "last")
 
 
-@query()
+_TURNS = "d AS (SELECT coalesce(conv_id::VARCHAR, '') AS stream_id, encode(string_agg(coalesce(text, ''), '' ORDER BY turn NULLS FIRST, role NULLS FIRST, text NULLS FIRST)) AS b, strlen(string_agg(coalesce(text, ''), ''))::BIGINT AS n FROM conversations GROUP BY conv_id)"
+
+
+@query(f"WITH RECURSIVE {Q.cuts(SMALL, source=_TURNS)},\nr AS ({Q.CHUNK_ROWS})\nSELECT r.*, sha1(b[start + 1 : \"end\"]) AS fp FROM r JOIN d USING (stream_id)")
 def stream_chunks(spark, sf_dir):
     """The stateful chunker on all pieces at once; the tests run it in micro-batches against the whole streams."""
     return chunk_stream(pieces(spark, sf_dir), SMALL)

@@ -1,6 +1,8 @@
 """Chunking of streams that arrive in pieces: (stream_id, seq, piece, last) -> chunks, equal to those of the whole stream.
 
-State per stream: offset of the last cut, the window's history before it, the open chunk's bytes (never over ``max``), and pieces that came out of order.
+State per stream: offset of the last cut, the window's history before it, the open chunk's bytes (never over ``max``), and pieces that came out of order. After the close a
+mark without bytes stays, so that a replayed piece is no new stream; with a watermark it goes, like a stream that was never closed, when event time has passed its last piece by
+``idle``. Parked bytes beyond ``most_parked`` are an error, not a loss. Null ids are one stream; a null sequence number or piece counts as 0 or empty.
 """
 
 from __future__ import annotations
@@ -48,15 +50,30 @@ def advance(start: int, history: bytes, open_: bytes, ended: bool, spec: ChunkSp
     return out, start, buf[max(0, cut - spec.window + 1) : cut], buf[cut:]
 
 
-def chunk_stream(pieces: DataFrame, spec: ChunkSpec) -> DataFrame:
-    """Chunks of a streaming DataFrame of pieces; a stream is closed by its piece with ``last``, and its state then dropped. A batch DataFrame
-    takes the same steps, each stream's pieces at once."""
+def chunk_stream(pieces: DataFrame, spec: ChunkSpec, ts: str | None = None, delay: str = "10 minutes", idle: str = "1 day", most_parked: int = 256 << 20) -> DataFrame:
+    """Chunks of a streaming DataFrame of pieces; a stream is closed by its piece with ``last``. With ``ts`` (an event-time column) state is dropped ``idle`` after the last piece;
+    a stream that is still open then is closed there: its open bytes become the last chunk. A batch DataFrame takes the same steps, each stream's pieces at once."""
+    timed = ts is not None and pieces.isStreaming
+    idle_ms = int(pd.Timedelta(idle).total_seconds() * 1000)
 
     def step(key, frames, state):
         start, no, history, open_, nxt, parked, ended = state.get if state.exists else (0, 0, b"", b"", 0, None, False)
         waiting = pickle.loads(parked) if parked else {}
+        if getattr(state, "hasTimedOut", False):
+            if not ended and open_:
+                done, *_ = advance(start, bytes(history), bytes(open_), True, spec)
+                yield pd.DataFrame([(key[0], no + i, a, b, b - a, kind, fp) for i, (a, b, kind, fp) in enumerate(done)], columns=OUT.names)
+            state.remove()
+            return
+        if ended:  # closed: whatever comes again is no news
+            for _ in frames:
+                pass
+            return
+        latest = 0
         for frame in frames:
-            for seq, piece, last in zip(frame["seq"], frame["piece"], frame["last"]):
+            if timed:
+                latest = max(latest, int(frame[ts].max().value // 1_000_000))
+            for seq, piece, last in zip(frame["seq"].fillna(0), frame["piece"], frame["last"]):
                 if seq >= nxt:  # a piece seen before is no news
                     waiting[int(seq)] = (bytes(piece) if piece is not None else b"", bool(last))
         rows = []
@@ -67,16 +84,18 @@ def chunk_stream(pieces: DataFrame, spec: ChunkSpec) -> DataFrame:
             for a, b, kind, fp in done:
                 rows.append((key[0], no, a, b, b - a, kind, fp))
                 no += 1
-        if ended:
-            state.remove()
-        else:
-            state.update((start, no, bytes(history), bytes(open_), nxt, pickle.dumps(waiting), ended))
+        if sum(len(p) for p, _ in waiting.values()) > most_parked:
+            raise ValueError(f"over {most_parked} bytes of stream {key[0]} wait for its piece {nxt}")
+        state.update((start, no, b"" if ended else bytes(history), b"" if ended else bytes(open_), nxt, None if ended or not waiting else pickle.dumps(waiting), ended))
+        if timed:
+            state.setTimeoutTimestamp(max(latest, state.getCurrentWatermarkMs()) + idle_ms)
         if rows:
             yield pd.DataFrame(rows, columns=OUT.names)
 
-    rows = pieces.select("stream_id", "seq", "piece", "last").groupBy("stream_id")
+    marked = pieces.withWatermark(ts, delay) if timed else pieces
+    rows = marked.select("stream_id", "seq", "piece", "last", *([ts] if timed else [])).groupBy("stream_id")
     if pieces.isStreaming:
-        return rows.applyInPandasWithState(step, OUT, STATE, "append", "NoTimeout")
+        return rows.applyInPandasWithState(step, OUT, STATE, "append", "EventTimeTimeout" if timed else "NoTimeout")
 
     def at_once(key, frame: pd.DataFrame) -> pd.DataFrame:
         return next(step(key, [frame], _Fresh()), pd.DataFrame([], columns=OUT.names))
