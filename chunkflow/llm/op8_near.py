@@ -235,6 +235,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     final = united
     if more.limit(1).count():
         final = scratch.keep(components(links.unionByName(more), scratch, "cc2"), "final")
+    for name in ("shared", "weighed", "centers", "pairs", "wanted", "leads", "sets", "tried", "tagged", "open", "still", "bounded", "rest", "more"):
+        scratch.drop(name)  # what is returned reads sketches, classes and components
     least = final.join(classes.select(F.col("rep").alias("node"), "lead", "lead_row"), "node").groupBy("component").agg(F.min(F.struct("lead", "lead_row")).alias("least"))
     linked = final.join(least, "component").select(F.col("node").alias("rep"), "least")
     groups = classes.select("k1", "k2", "n", "members", "rep", "lead", "lead_row").join(linked, "rep", "left").where("members > 1 or least is not null")
