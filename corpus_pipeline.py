@@ -29,8 +29,13 @@ LEAST_SCORE = 0.4
 
 
 def _numbered(docs: DataFrame, tag: str) -> tuple[DataFrame, str]:
-    """Rows of docs with a number of their own, and that column's name. Written once, as a number must not change between reads; nothing is shuffled."""
+    """Rows of docs with a number of their own, and that column's name.
+
+    That is doc_id where it is never null and never repeats (ids alone are counted). Otherwise the rows are numbered and written once, as a number must not
+    change between reads; texts are not shuffled either way."""
     name = free_name("row_", docs.columns)
+    if docs.groupBy(F.col("doc_id").alias("id_")).count().where("count > 1 or id_ is null").isEmpty():
+        return docs.withColumn(name, F.col("doc_id").cast("long")), name
     return Scratch(docs.sparkSession, tag).keep(docs.withColumn(name, F.monotonically_increasing_id()), "rows"), name
 
 
