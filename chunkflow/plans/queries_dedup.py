@@ -100,28 +100,6 @@ def share_matrix(spark, sf_dir):
     return D.share_matrix(chunks(spark, sf_dir), "source")
 
 
-@query(Q.fixed("SELECT count(*) AS chunks, sum(len)::BIGINT AS bytes FROM c WHERE source <> 'src0' AND fp IN (SELECT fp FROM c WHERE source = 'src0')"))
-def known_chunks(spark, sf_dir):
-    """Chunks of all other sources that the first source's index already holds (left semi join)."""
-    c = chunks(spark, sf_dir)
-    return c.where("source <> 'src0'").join(c.where("source = 'src0'").select("fp"), "fp", "left_semi").agg(F.count("*").alias("chunks"), F.sum("len").alias("bytes"))
-
-
-@query(Q.fixed("SELECT count(*) AS new_chunks, sum(len)::BIGINT AS new_bytes FROM (SELECT fp, max(len) AS len FROM c WHERE source = 'src1' AND fp NOT IN (SELECT fp FROM c WHERE source = 'src0') GROUP BY fp)"))
-def ingested_chunks(spark, sf_dir):
-    """A second source ingested into the index of the first: what has to be stored."""
-    c = chunks(spark, sf_dir)
-    fresh, _, _ = D.ingest(c.where("source = 'src1'"), D.build_index(c.where("source = 'src0'")))
-    return fresh.agg(F.count("*").alias("new_chunks"), F.sum("len").alias("new_bytes"))
-
-
-@query(Q.fixed("SELECT count(*) AS chunks, sum(refs)::BIGINT AS refs, sum(len)::BIGINT AS bytes FROM (SELECT fp, max(len) AS len, count(*) AS refs FROM c WHERE source IN ('src0', 'src1') GROUP BY fp)"))
-def index_after_ingest(spark, sf_dir):
-    c = chunks(spark, sf_dir)
-    _, index, _ = D.ingest(c.where("source = 'src1'"), D.build_index(c.where("source = 'src0'")))
-    return index.agg(F.count("*").alias("chunks"), F.sum("refs").alias("refs"), F.sum("len").alias("bytes"))
-
-
 _FIRST = "source IS NOT DISTINCT FROM (SELECT min(source) FROM documents)"
 _LATER = "source IS DISTINCT FROM (SELECT min(source) FROM documents)"
 
@@ -134,8 +112,15 @@ def _generations(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame
     return c.where(old).drop("first_"), c.where(~old).drop("first_")
 
 
+@query(Q.fixed(f"SELECT count(*) AS chunks, sum(len)::BIGINT AS bytes FROM c WHERE {_LATER} AND fp IN (SELECT fp FROM c WHERE {_FIRST})"))
+def known_chunks(spark, sf_dir):
+    """Chunks of all other rows that the first source's index already holds (left semi join)."""
+    old, new = _generations(spark, sf_dir)
+    return new.join(old.select("fp"), "fp", "left_semi").agg(F.count("*").alias("chunks"), F.sum("len").alias("bytes"))
+
+
 @query(Q.fixed(f"SELECT count(*) AS new_chunks, sum(len)::BIGINT AS new_bytes FROM (SELECT fp, max(len) AS len FROM c WHERE {_LATER} AND fp NOT IN (SELECT fp FROM c WHERE {_FIRST}) GROUP BY fp)"))
-def ingested_chunks_of_table(spark, sf_dir):
+def ingested_chunks(spark, sf_dir):
     """The rest of the table ingested into the index of its first source: what has to be stored."""
     old, new = _generations(spark, sf_dir)
     fresh, _, _ = D.ingest(new, D.build_index(old))
@@ -143,7 +128,7 @@ def ingested_chunks_of_table(spark, sf_dir):
 
 
 @query(Q.fixed("SELECT count(*) AS chunks, sum(refs)::BIGINT AS refs, sum(len)::BIGINT AS bytes FROM (SELECT fp, max(len) AS len, count(*) AS refs FROM c GROUP BY fp)"))
-def index_of_table_after_ingest(spark, sf_dir):
+def index_after_ingest(spark, sf_dir):
     old, new = _generations(spark, sf_dir)
     _, index, _ = D.ingest(new, D.build_index(old))
     return index.agg(F.count("*").alias("chunks"), F.sum("refs").alias("refs"), F.sum("len").alias("bytes"))

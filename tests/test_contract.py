@@ -27,7 +27,7 @@ def test_entry_and_names(spark):
     assert set(entry.oracle_sql()) <= set(entry.queries())
 
 
-@pytest.mark.parametrize("name", ["ingested_chunks_of_table", "index_of_table_after_ingest"])
+@pytest.mark.parametrize("name", ["ingested_chunks", "index_after_ingest", "known_chunks"])
 def test_ingestion_reads_sources_of_any_name(spark, tmp_path, name):
     rows = [(1, "x" * 300, "en", "web"), (2, "x" * 256 + "y", "en", None), (3, "z" * 600, "de", "book"), (4, "z" * 512, "de", "web"), (5, None, "de", "web")]
     spark.createDataFrame(rows, "doc_id long, text string, lang string, source string").write.parquet(str(tmp_path / "documents.parquet"))
@@ -35,4 +35,5 @@ def test_ingestion_reads_sources_of_any_name(spark, tmp_path, name):
     con.sql(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
     got, want = entry.queries()[name](spark, str(tmp_path)).toPandas(), con.sql(entry.oracle_sql()[name]).df()
     assert values(got) == values(want)
-    assert (got["refs"] if "refs" in got else got["new_chunks"])[0] == (9 if "refs" in got else 3)
+    if name != "known_chunks":
+        assert (got["refs"] if "refs" in got else got["new_chunks"])[0] == (9 if "refs" in got else 3)
