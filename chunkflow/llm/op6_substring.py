@@ -8,9 +8,9 @@ hashed in full (two independent 64-bit hashes under a key drawn for the run) and
 Data flow: blocks of texts become packed runs, one per hash range; within a block equal hashes are collapsed first, so a passage held by a
 third of all rows is shuffled once per block and never meets as a group. Places come back per document and are joined to the texts that have any.
 
-Nulls: a null text has no words. A null doc_id sorts after all others. Rows that share a doc_id are one document for the order of places: identical rows do not
-repeat each other and get one and the same result; the places found for an id apply to each of its rows. Empty tables give no rows; texts
-are read whole however long. Extra columns are ignored.
+Nulls: a null text has no words. A null doc_id sorts after all others. Rows with one doc_id and one text are one document: they do not repeat each other and get
+one and the same result. Different texts under one doc_id, or under none, are documents of their own, in the order of a hash of the text. Empty tables give no
+rows; texts are read whole however long. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -130,8 +130,14 @@ def strip_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     """id, tag, n_removed and the kept words (UTF-8 bytes, joined by one space) of every document that loses a word."""
     scratch = Scratch(docs.sparkSession, "substring")
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(int(NO_ID))).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    own = None
+    if not rows.groupBy("id").count().where("count > 1").isEmpty():  # an id does not tell its texts apart: each gets a number that ascends with the id
+        own = rows.withColumn("tag", F.xxhash64("text")).dropDuplicates(["id", "tag"]).repartitionByRange("id", "tag").sortWithinPartitions("id", "tag")
+        own = scratch.keep(own.select(F.col("id").alias("of"), F.monotonically_increasing_id().alias("id"), "text"), "documents")
+        rows = own.select("id", "text")
     texts, found = repeated_places(rows, scratch)
-    return texts.join(found, "id").mapInArrow(frugal(_cut_out), "id long, tag long, n_removed long, kept binary").dropDuplicates(["id", "tag"])
+    cut = texts.join(found, "id").mapInArrow(frugal(_cut_out), "id long, tag long, n_removed long, kept binary")
+    return cut if own is None else cut.join(own.select("id", "of"), "id").select(F.col("of").alias("id"), "tag", "n_removed", "kept")
 
 
 def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -171,6 +171,17 @@ def test_substring_equals_brute_force(documents):
         assert (cut[i].n_removed, bytes(cut[i].kept).decode()) == (gone, kept) if gone else i not in cut or cut[i].n_removed == 0
 
 
+def test_substring_tells_texts_of_one_id_apart(documents):
+    """Rows without an id, or with a shared one, lose only words that another text really repeats."""
+    p, clean, tail = (" ".join(f"{x}{i}" for i in range(25)) for x in "pct")
+    rows = [(1, p), (None, f"{p} {tail}"), (None, clean), (None, clean), (7, f"{tail} head"), (7, f"{tail} other"), (9, f"own {tail}")]
+    cut = defaultdict(list)
+    for x in sub.strip_repeats(documents(rows)).where("n_removed > 0").collect():
+        cut[x.id].append((x.n_removed, bytes(x.kept).decode()))
+    assert cut.pop(int(sub.NO_ID)) == [(50, "")] and cut.pop(9) == [(25, "own")]
+    assert cut.pop(7) in ([(25, "head")], [(25, "other")]) and not cut
+
+
 def test_substring_repeated_rows_and_empty(documents, spark):
     twice = [(1, " ".join(f"a{i}" for i in range(30)))] * 2
     assert all(x.n_removed == 0 for x in sub.strip_repeats(documents(twice)).collect())
