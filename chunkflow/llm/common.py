@@ -134,11 +134,6 @@ def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
 
-def plan_bytes(df: DataFrame) -> int:
-    """Catalyst's estimate of the input size (file sizes for scans); no job is run."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-
-
 def words_expr(text: str) -> str:
     """SQL for the array of words of a string column (null or blank: an empty array)."""
     in_sql = SPACE.replace("\\", "\\\\")
@@ -179,7 +174,3 @@ def mix64(x: np.ndarray) -> np.ndarray:
     x *= np.uint64(0x94D049BB133111EB)
     x ^= x >> np.uint64(31)
     return x
-
-
-def blob_array(parts: list[bytes]) -> pa.Array:
-    return pa.array(parts, pa.binary())
