@@ -18,6 +18,9 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Bytes that meet in one hash range, about.
+RANGE_BYTES = 64 << 20
+
 #: The white space of the word rule ``[^\x20\x09-\x0D]+``, as a Java and Python character class body.
 SPACE = r"\x20\x09-\x0D"
 
@@ -134,6 +137,12 @@ def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
 
+def hash_ranges(spark: SparkSession, n_bytes: int | None) -> int:
+    """Hash ranges for so many bytes: one per ``RANGE_BYTES``, and no fewer than a shuffle has partitions. A group's memory is bounded by this, whatever that setting;
+    the groups of one partition are worked on one after the other."""
+    return max(shuffle_width(spark), -(-int(n_bytes or 0) // RANGE_BYTES))
+
+
 def words_expr(text: str) -> str:
     """SQL for the array of words of a string column (null or blank: an empty array)."""
     in_sql = SPACE.replace("\\", "\\\\")

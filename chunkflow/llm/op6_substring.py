@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import SPACE, Scratch, frugal, shuffle_width, table, text_buffer
+from .common import SPACE, Scratch, frugal, hash_ranges, table, text_buffer
 from .runs import NO_ID, RUN, emit_runs, later_places, place_lists, repeated
 from .wordhash import Words, blocks, fresh_key
 
@@ -114,7 +114,8 @@ def _cut_out(batches):
 
 def repeated_places(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
     """(texts over repeated anchors with id, tag, text, places; starts of windows that occur earlier, by id)."""
-    buckets, key = shuffle_width(docs.sparkSession), fresh_key()
+    # an anchor takes about as many bytes in its run as the text has per anchor
+    buckets, key = hash_ranges(docs.sparkSession, docs.agg(F.sum(F.octet_length("text").cast("long"))).first()[0]), fresh_key()
     runs = docs.select("id", "text").mapInArrow(frugal(_anchors(buckets, key)), RUN)
     live = place_lists(runs, ["<u4", "<u2"], True, buckets)
     live = scratch.keep(live, "live")

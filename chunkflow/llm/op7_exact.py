@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, fold_spaces, frugal, shuffle_width, table
+from .common import Scratch, fold_spaces, frugal, hash_ranges, table
 
 KEY_WORDS = 6  # four words of SHA-256, then length and second hash
 NO_ID = np.iinfo(np.int64).max  # stands for a null id inside runs
@@ -64,7 +64,7 @@ def _runs(buckets: int, run_rows: int):
         keys, ids, counts = _collapse(keys, ids, np.ones(len(ids), np.int64))
         which = ((keys[:, 0] >> np.uint64(32)) * np.uint64(buckets)) >> np.uint64(32)  # ranges of the leading digest word
         edges = np.searchsorted(which, np.arange(buckets + 1, dtype=np.uint64))
-        full = [b for b in range(buckets) if edges[b] < edges[b + 1]]
+        full = np.flatnonzero(np.diff(edges)).tolist()
         blobs = [_pack(keys[edges[b] : edges[b + 1]], ids[edges[b] : edges[b + 1]], counts[edges[b] : edges[b + 1]]) for b in full]
         run = TaskContext.get().partitionId()
         return pa.RecordBatch.from_arrays([pa.array([run] * len(full), pa.int64()), pa.array(full, pa.int32()), pa.array(blobs, pa.binary())], ["run", "bucket", "blob"])
@@ -107,7 +107,7 @@ def _rows(batches):
 
 def merged_runs(keyed: DataFrame, scratch: Scratch, fan: int = FAN, run_rows: int = 500_000) -> DataFrame:
     """key, keep_id, keep_row and group_size of every key held by two rows or more."""
-    buckets = shuffle_width(keyed.sparkSession)
+    buckets = hash_ranges(keyed.sparkSession, 8 * (KEY_WORDS + 3) * keyed.count())
     shape = "run long, bucket int, blob binary"
     runs = scratch.keep(keyed.select("id", "row", "key").mapInArrow(frugal(_runs(buckets, run_rows)), shape), "runs")
     last = runs.agg(F.max("run")).first()[0] or 0

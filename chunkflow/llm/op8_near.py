@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, frugal, mix64, shuffle_width, table, text_buffer
+from .common import Scratch, frugal, hash_ranges, mix64, table, text_buffer
 from .components import components
 from .runs import NO_ID, RUN, emit_runs, place_lists, repeated
 from .wordhash import Words, blocks, fresh_key
@@ -169,7 +169,8 @@ def _shared(buckets: int):
 
 def shared_counts(sets: DataFrame) -> DataFrame:
     """id, m: how many of a set's shingles other sets hold, too. No partner can have more in common with it."""
-    buckets = shuffle_width(sets.sparkSession)
+    # hash, id and place of every shingle
+    buckets = hash_ranges(sets.sparkSession, sets.agg(F.sum(F.octet_length("shingles") * F.lit(2.5))).first()[0])
     runs = sets.select("id", "shingles").mapInArrow(frugal(_shared(buckets)), RUN)
     return place_lists(runs, ["<u8"], True, buckets).select("id", F.size("places").cast("long").alias("m"))
 

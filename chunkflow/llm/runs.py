@@ -48,7 +48,7 @@ def _cut(which: np.ndarray, buckets: int):
     """(bucket, rows) of the buckets that have rows."""
     order = np.argsort(which, kind="stable")
     edges = np.searchsorted(which[order], np.arange(buckets + 1))
-    return [(b, order[edges[b] : edges[b + 1]]) for b in range(buckets) if edges[b] < edges[b + 1]]
+    return [(int(b), order[edges[b] : edges[b + 1]]) for b in np.flatnonzero(np.diff(edges))]
 
 
 def emit_runs(h: np.ndarray, columns: list[np.ndarray], ids: np.ndarray, places: np.ndarray, buckets: int, known: np.ndarray):

@@ -8,6 +8,7 @@ import numpy as np
 import pandas as pd
 import pytest
 
+from chunkflow.llm import common
 from chunkflow.llm import op6_substring as sub
 from chunkflow.llm import op7_exact as exact
 from chunkflow.llm import op8_near as near
@@ -189,6 +190,28 @@ def test_substring_repeated_rows_and_empty(documents, spark):
     assert sub.strip_repeats(documents(EDGE)).where("n_removed > 0").select("id").first().id == 5
 
 
+def test_hash_ranges_follow_the_bytes(spark, documents, monkeypatch):
+    """More ranges than shuffle partitions: the results stay the same."""
+    width = common.shuffle_width(spark)
+    assert common.hash_ranges(spark, None) == common.hash_ranges(spark, common.RANGE_BYTES * width) == width
+    assert common.hash_ranges(spark, common.RANGE_BYTES * width + 1) == width + 1
+    r = random.Random(8)
+    passage = " ".join(f"p{i}" for i in range(60))
+    rows = [(i, " ".join([f"w{r.randrange(900)}" for _ in range(40)] + [passage] * (i % 3 == 0))) for i in range(60)]
+    rows += [(100 + i, rows[i][1]) for i in range(20)] + [(200 + i, f"{rows[i][1]} {passage} end{i}") for i in range(20)]
+    df = documents(rows)
+
+    def all_three():
+        cut = sorted((x.id, x.n_removed, bytes(x.kept)) for x in sub.strip_repeats(df).where("n_removed > 0").collect())
+        return cut, *(sorted(map(tuple, f.collect())) for f in (exact.exact_dedup(df), near.near_duplicates(df)))
+
+    want = all_three()
+    monkeypatch.setattr(common, "RANGE_BYTES", 50)
+    assert common.hash_ranges(spark, 40_000) == 800
+    got = all_three()
+    assert got == want and len(want[0]) > 20 and any(x[2] > 1 for x in want[1])
+
+
 # --- exact
 
 
