@@ -93,29 +93,27 @@ def _merge(group: pa.Table) -> pa.Table:
     return pa.table({"run": group.column("run").slice(0, 1), "bucket": group.column("bucket").slice(0, 1), "blob": pa.array([merged], pa.binary())})
 
 
-def _rows(batches):
-    """Runs -> rows of groups with two or more members."""
-    for batch in batches:
-        for blob in batch.column("blob").to_pylist():
-            keys, ids, counts = _unpack([blob])
-            at = np.flatnonzero(counts > 1)
-            packed = keys[at].astype(">u8")
-            yield pa.RecordBatch.from_arrays(
-                [pa.array([x.tobytes() for x in packed], pa.binary()), pa.array(ids[at, 0], mask=ids[at, 0] == NO_ID), pa.array(ids[at, 1]), pa.array(counts[at])], ["key", "keep_id", "keep_row", "group_size"]
-            )
-
-
-def merged_runs(keyed: DataFrame, scratch: Scratch, fan: int = FAN, run_rows: int = 500_000) -> DataFrame:
-    """key, keep_id, keep_row and group_size of every key held by two rows or more."""
+def _rows(group: pa.Table) -> pa.Table:
+    """The root of a tree: its runs are merged, and groups of two or more members become rows."""
+    keys, ids, counts = _collapse(*_unpack(group.column("blob").to_pylist()))
+    at = np.flatnonzero(counts > 1)
+    packed = keys[at].astype(">u8")
+    return pa.Table.from_arrays([pa.array([x.tobytes() for x in packed], pa.binary()), pa.array(ids[at, 0], mask=ids[at, 0] == NO_ID), pa.array(ids[at, 1]), pa.array(counts[at])], ["key", "keep_id", "keep_row", "group_size"])
+
+
+def merged_runs(keyed: DataFrame, fan: int = FAN, run_rows: int = 500_000) -> DataFrame:
+    """key, keep_id, keep_row and group_size of every key held by two rows or more. ``keyed`` is a table, so its tasks are known without a job.
+
+    No stage runs two Python functions: a task has one worker beside it, not two."""
     buckets = hash_ranges(keyed.sparkSession, 8 * (KEY_WORDS + 3) * keyed.count())
     shape = "run long, bucket int, blob binary"
-    runs = scratch.keep(keyed.select("id", "row", "key").mapInArrow(frugal(_runs(buckets, run_rows)), shape), "runs")
-    last = runs.agg(F.max("run")).first()[0] or 0
+    keyed = keyed.select("id", "row", "key")
+    runs, last = keyed.mapInArrow(frugal(_runs(buckets, run_rows)), shape), keyed.rdd.getNumPartitions() - 1
     while True:
-        runs = runs.withColumn("run", F.floor(F.col("run") / fan).cast("long")).groupBy("bucket", "run").applyInArrow(_merge, shape)
         last //= fan
-        if not last:
-            return runs.mapInArrow(_rows, "key binary, keep_id long, keep_row long, group_size long")
+        if last <= 0:
+            return runs.groupBy("bucket").applyInArrow(_rows, "key binary, keep_id long, keep_row long, group_size long")
+        runs = runs.withColumn("run", F.floor(F.col("run") / fan).cast("long")).groupBy("bucket", "run").applyInArrow(_merge, shape)
 
 
 def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fan: int = FAN, row_col: str | None = None) -> DataFrame:
@@ -124,8 +122,7 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     ``row_col`` names a column with a number of each row: it breaks ties of the id, is returned, and exactly one row of a group is kept."""
     scratch = Scratch(docs.sparkSession, "exact")
     keyed = scratch.keep(digests(docs, id_col, text_col, row_col), "digests")
-    groups = scratch.keep(merged_runs(keyed, scratch, fan), "groups")
-    scratch.drop("runs")
+    groups = scratch.keep(merged_runs(keyed, fan), "groups")
     joined = keyed.join(groups, "key", "left")  # both sides come from tables, so AQE may split a hot key
     keep = F.when(F.col("group_size").isNull(), F.col("id")).otherwise(F.col("keep_id"))
     own = [F.col("row").alias(row_col)] if row_col else []
