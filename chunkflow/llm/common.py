@@ -6,18 +6,15 @@ folder that a cluster shares between driver and executors, so a lost executor ne
 
 from __future__ import annotations
 
-import atexit
 import ctypes
-import tempfile
-import uuid
-from contextlib import contextmanager
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..scratch import Scratch, scratch_dir, scratch_scope  # noqa: F401
+
 #: Bytes that meet in one hash range, about.
 RANGE_BYTES = 64 << 20
 
@@ -30,69 +27,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def scratch_dir(spark: SparkSession) -> str:
-    """The shared folder named by the session, or (unset, local runs only) a temporary one."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if found:
-        return found.rstrip("/")
-    if not spark.sparkContext.master.startswith("local"):
-        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
-    return _own_dir()
-
-
-@lru_cache(maxsize=1)
-def _own_dir() -> str:
-    return f"file://{tempfile.mkdtemp(prefix='chunkflow-')}"
-
-
-class Scratch:
-    """Parquet tables of one operator run; ``drop`` removes a table that no later step reads.
-
-    What an operator returns still reads its tables, so they go at the end of the enclosing ``scratch_scope``, or else when the driver ends."""
-
-    scopes: list[list[Scratch]] = []
-
-    def __init__(self, spark: SparkSession, tag: str):
-        self.spark, self.root = spark, f"{scratch_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-        if Scratch.scopes:
-            Scratch.scopes[-1].append(self)
-        else:
-            atexit.register(self._last)
-
-    def _last(self) -> None:
-        if self.spark.sparkContext._jsc is not None and not self.spark.sparkContext._jsc.sc().isStopped():
-            self.clear()
-
-    def keep(self, df: DataFrame, name: str) -> DataFrame:
-        path = f"{self.root}/{name}"
-        df.write.mode("overwrite").option("compression", "zstd").parquet(path)
-        return self.spark.read.schema(df.schema).parquet(path)
-
-    def clear(self) -> None:
-        self.drop("")
-
-    def drop(self, name: str) -> None:
-        jvm = self.spark._jvm
-        path = jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}".rstrip("/"))
-        path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
-
-    def sweep(self) -> None:
-        """Let the driver's collector see finished shuffles, whose files it then removes."""
-        self.spark._jvm.System.gc()
-
-
-@contextmanager
-def scratch_scope():
-    """All scratch tables that are made inside are removed at the end: what is kept must be written by then."""
-    Scratch.scopes.append(made := [])
-    try:
-        yield
-    finally:
-        Scratch.scopes.pop()
-        for s in made:
-            s.clear()
-
-
 #: What a Python worker holds beyond a task, by operator: functions that let go of it.
 _held: dict[str, object] = {}
 
