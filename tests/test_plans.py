@@ -106,3 +106,12 @@ def test_small_measures(spark, sf, tmp_path):
     (tmp_path / "r.json").write_text('{"k": 1, "v": "a"}\n{"k": 1, "v": "b"}\n{"k": 2, "v": null}\n')
     got = {r.stream_id: bytes(r.payload).decode() for r in read_records(spark, str(tmp_path / "r.json"), "json", "k").collect()}
     assert got == {"1": '{"k":1,"v":"a"}\n{"k":1,"v":"b"}', "2": '{"k":2}'}
+
+
+def test_hash_cost_model_reads_the_documents(spark, sf):
+    """The closed form on given bytes: every document counts once for each setting."""
+    rows = QUERIES["hash_cost_model"](spark, sf).collect()
+    total = spark.read.parquet(f"{sf}/documents.parquet").agg(F.sum(F.octet_length("text"))).first()[0]
+    for name in ("published", "published_min8k", "scaled"):
+        mine = [r for r in rows if r.spec == name]
+        assert sum(r.n_bytes for r in mine) == total and all(abs(r.hashed_bytes - r.n_bytes * r.hashed_share) <= 1 + r.n_bytes * 1e-6 for r in mine)
