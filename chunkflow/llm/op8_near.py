@@ -19,7 +19,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import Scratch, frugal, hash_ranges, mix64, table, text_buffer
@@ -183,17 +183,21 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     scratch = Scratch(spark, "near")
     row = F.lit(0) if row_col is None else F.col(row_col)
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(int(NO_ID))).alias("id"), row.cast("long").alias("row"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    sketched = scratch.keep(rows.mapInArrow(frugal(_sketched(size, key)), "id long, row long, n long, k1 long, k2 long, bands array<long>"), "sketches")
+    sketched = scratch.keep(rows.mapInArrow(frugal(_sketched(size, key)), "id long, row long, n long, k1 long, k2 long, bands array<long>"), "banded")
     classes = sketched.where("n > 0").groupBy("k1", "k2", "n").agg(F.min(F.struct("id", "row", "bands")).alias("lead"), F.count("*").alias("members"))
     # numbered as they are written: from here on a class goes by its number ``rep``, never by an id
     classes = scratch.keep(classes.select("k1", "k2", "n", "members", F.monotonically_increasing_id().alias("rep"), F.col("lead.id").alias("lead"), F.col("lead.row").alias("lead_row"), F.col("lead.bands").alias("bands")), "classes")
+    sketched = scratch.keep(sketched.select("id", "row", "n", "k1", "k2"), "sketches")  # the bands of copies are not kept
+    scratch.drop("banded")
     scratch.sweep()
     placed = classes.select("rep", "n", F.explode("bands").alias("key"))
-    shared = scratch.keep(placed.groupBy("key").agg(F.count("*").alias("size"), F.min("rep").alias("least"), F.max("rep").alias("most")).where("least <> most").select("key", "size"), "shared")
-    met = scratch.keep(placed.join(shared, "key"), "met")  # places in buckets of two or more
+    # places in buckets of two or more; one shuffle counts and keeps them
+    met = scratch.keep(placed.withColumn("size", F.count("*").over(Window.partitionBy("key"))).where("size > 1"), "met")
+    scratch.sweep()
     weight = met.groupBy("rep").agg(F.sum("size").alias("meets"))
     met = scratch.keep(met.join(weight, "rep"), "weighed")
     scratch.drop("met")
+    scratch.sweep()
     centers = met.groupBy("key").agg(F.max(F.struct("meets", (-F.col("rep")).alias("order"), "n")).alias("c")).select("key", (-F.col("c.order")).alias("center"), F.col("c.n").alias("center_n"))
     fits = "100 * least(n, other_n) >= {s} * greatest(n, other_n)".format(s=share)
     centers = scratch.keep(centers, "centers")
@@ -201,6 +205,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     first = scratch.keep(first.distinct(), "pairs")
     wanted = classes.select("k1", "k2", "n", "rep", F.col("lead").alias("id"), F.col("lead_row").alias("row")).join(met.select("rep").distinct(), "rep", "left_semi")
     wanted = scratch.keep(wanted, "wanted")
+    scratch.sweep()
     # a lead's id may name other rows, too: the set itself tells which class it is of
     sets = rows.join(scratch.keep(wanted.select("id", "row").distinct(), "leads"), ["id", "row"], "left_semi").mapInArrow(frugal(_sets(size, key)), "k1 long, k2 long, n long, shingles binary").dropDuplicates(["k1", "k2", "n"])
     sets = scratch.keep(sets.join(wanted, ["k1", "k2", "n"]).select(F.col("rep").alias("id"), "shingles"), "sets")
@@ -220,6 +225,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     known = tried.select("a", "b", F.col("common").alias("core"))
     still = still.withColumn("a", F.least("rep", "center")).withColumn("b", F.greatest("rep", "center")).join(known, ["a", "b"], "left")
     still = scratch.keep(still.select("key", "rep", "n", "component", F.coalesce("m", F.lit(0)).alias("m"), F.when(F.col("rep") == F.col("center"), F.col("n")).otherwise(F.col("core")).alias("core")), "bounded")
+    scratch.sweep()
     # at most m in common leaves partners of at most ``bound`` shingles; a member with none of that size in its bucket is done
     bound = f"(100 + {share}) * m div {share} - n"
     least = still.groupBy("key").agg(F.min("n").alias("least_n"))
@@ -236,7 +242,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     final = united
     if more.limit(1).count():
         final = scratch.keep(components(links.unionByName(more), scratch, "cc2"), "final")
-    for name in ("shared", "weighed", "centers", "pairs", "wanted", "leads", "sets", "tried", "tagged", "open", "still", "bounded", "rest", "more"):
+    for name in ("weighed", "centers", "pairs", "wanted", "leads", "sets", "tried", "tagged", "open", "still", "bounded", "rest", "more"):
         scratch.drop(name)  # what is returned reads sketches, classes and components
     least = final.join(classes.select(F.col("rep").alias("node"), "lead", "lead_row"), "node").groupBy("component").agg(F.min(F.struct("lead", "lead_row")).alias("least"))
     linked = final.join(least, "component").select(F.col("node").alias("rep"), "least")
