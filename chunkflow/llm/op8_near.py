@@ -167,10 +167,9 @@ def _shared(buckets: int):
     return mapper
 
 
-def shared_counts(sets: DataFrame) -> DataFrame:
-    """id, m: how many of a set's shingles other sets hold, too. No partner can have more in common with it."""
-    # hash, id and place of every shingle
-    buckets = hash_ranges(sets.sparkSession, sets.agg(F.sum(F.octet_length("shingles") * F.lit(2.5))).first()[0])
+def shared_counts(sets: DataFrame, n_shingles: int | None) -> DataFrame:
+    """id, m: how many of a set's shingles other sets hold, too. No partner can have more in common with it. ``n_shingles``: of all sets together."""
+    buckets = hash_ranges(sets.sparkSession, 20 * (n_shingles or 0))  # hash, id and place of every shingle
     runs = sets.select("id", "shingles").mapInArrow(frugal(_shared(buckets)), RUN)
     return place_lists(runs, ["<u8"], True, buckets).select("id", F.size("places").cast("long").alias("m"))
 
@@ -217,9 +216,14 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     # pairs of different components that still share a bucket
     tagged = met.join(united.select(F.col("node").alias("rep"), "component"), "rep", "left").select("key", "rep", "n", F.coalesce("component", "rep").alias("component"))
     tagged = scratch.keep(tagged, "tagged")
+    scratch.sweep()
     open_ = scratch.keep(tagged.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).where("lo <> hi and size > 2").select("key"), "open")
     still = scratch.keep(tagged.join(open_, "key"), "still")
-    common = shared_counts(sets.join(still.select(F.col("rep").alias("id")).distinct(), "id", "left_semi"))
+    scratch.drop("tagged")
+    members = scratch.keep(still.select("rep", "n").distinct(), "members")
+    scratch.sweep()
+    # the sets move once: what they hold is summed beside them
+    common = shared_counts(sets.join(members.select(F.col("rep").alias("id")), "id", "left_semi"), members.agg(F.sum("n")).first()[0])
     still = still.join(common.withColumnRenamed("id", "rep"), "rep").join(centers.select("key", "center"), "key")
     # what a member has in common with its bucket's center is known from the first pass; the rest of m lies outside the center
     known = tried.select("a", "b", F.col("common").alias("core"))
@@ -238,11 +242,12 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     possible = f"100 * ({most}) >= {share} * (n + other_n - ({most}))"
     rest = still.join(other, "key").where(f"rep < other_rep and component <> other_component and {fits} and {possible} and {here}").select(F.col("rep").alias("a"), F.col("other_rep").alias("b"))
     rest = scratch.keep(rest.join(first, ["a", "b"], "left_anti"), "rest")
+    scratch.sweep()
     more = scratch.keep(compared(rest, sets, share).where("linked").select("a", "b"), "more")
     final = united
     if more.limit(1).count():
         final = scratch.keep(components(links.unionByName(more), scratch, "cc2"), "final")
-    for name in ("weighed", "centers", "pairs", "wanted", "leads", "sets", "tried", "tagged", "open", "still", "bounded", "rest", "more"):
+    for name in ("weighed", "centers", "pairs", "wanted", "leads", "sets", "tried", "open", "still", "members", "bounded", "rest", "more"):
         scratch.drop(name)  # what is returned reads sketches, classes and components
     least = final.join(classes.select(F.col("rep").alias("node"), "lead", "lead_row"), "node").groupBy("component").agg(F.min(F.struct("lead", "lead_row")).alias("least"))
     linked = final.join(least, "component").select(F.col("node").alias("rep"), "least")
