@@ -1,11 +1,13 @@
 import hashlib
+import time
+from pathlib import Path
 
 from pyspark.sql import functions as F
 
 from chunkflow.operators.select import cuts_sparse, entry_map
 from chunkflow.plans import experiments as E
 from chunkflow.rollhash.kernels import match_ends
-from chunkflow.scratch import Scratch
+from chunkflow.scratch import Scratch, scratch_dir
 from chunkflow.sources import bins as B
 from chunkflow.sources.streams import SETS, generations, set_rows
 from chunkflow.spec import SMALL
@@ -69,3 +71,33 @@ def test_entry_maps_share_their_walks():
         got = [c for c in cuts_sparse([x + spec.max for x in at], at[-1] + spec.max, spec, p)]
         kept = [c - spec.max for c in got if c - spec.max in at]
         assert (first, last) == (kept[0], kept[-1]) and cuts == sum(first < c - spec.max <= last for c in got)
+
+
+def _shuffle_blocks(spark) -> int:
+    kept = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllBlocks()
+    return sum(str(kept.apply(i)).startswith("shuffle_") for i in range(kept.size()))
+
+
+def test_a_sweep_right_after_a_table_frees_its_shuffle(spark):
+    scratch = Scratch(spark, "test")
+    scratch.sweep()
+    before = _shuffle_blocks(spark)
+    for k in range(3):
+        rows = spark.range(50_000).repartition(7, "id")
+        scratch.keep(rows, f"rows{k}")
+        assert _shuffle_blocks(spark) > before
+        scratch.sweep()
+        for _ in range(30):  # files go beside the caller
+            if _shuffle_blocks(spark) <= before:
+                break
+            time.sleep(0.1)
+        assert _shuffle_blocks(spark) <= before
+
+
+def test_counted_sets_leave_no_bins_behind(spark):
+    """Once a set's chunks are counted, its bins and who owns them are gone from the disk, before the next set makes its own."""
+    root = Path(scratch_dir(spark).removeprefix("file://"))
+    before = set(root.glob("sweep-*"))
+    ratios = E.swept_ratios(spark, SF, ("customer",), [("a", SMALL, 512)])
+    assert [sorted(p.name for p in made.iterdir()) for made in set(root.glob("sweep-*")) - before] == [["counted"]]
+    assert ratios.count() == 2
