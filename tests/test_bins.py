@@ -1,7 +1,9 @@
 import hashlib
 import time
+from collections import Counter
 from pathlib import Path
 
+import pytest
 from pyspark.sql import functions as F
 
 from chunkflow.operators.select import cuts_sparse, entry_map
@@ -47,6 +49,30 @@ def test_bins_hold_rows_once_whatever_the_keys(spark, monkeypatch):
     assert B.binned(rows.where("k < 0"), 6, 3, scratch).count() == 0
 
 
+def test_digests_shuffle_each_bin_once_and_sort_stretches_only(spark):
+    """All lanes read one shuffle of the bins as they are, and no task sorts what is more than a stretch of them."""
+    got = B.generation_digests(spark, SF, "customer")
+    assert got.count() == SETS["customer"].versions
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "Generate" not in plan and "Coalesce 1" in plan
+    got.collect()
+    plan = got._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[0]
+    assert plan.count("MapInArrow") == B.LANES and plan.count("ReusedExchange") == B.LANES - 1
+
+
+def test_bins_before_their_turn_wait_for_it(spark, monkeypatch):
+    monkeypatch.setattr(B, "BIN_BYTES", 500)
+    s = SETS["customer"]
+    rows = B.binned(set_rows(spark, SF, "customer"), s.versions, s.slots, Scratch(spark, "test")).toArrow().sort_by("bin")
+    counts = sorted(Counter(b >> 32 for b in rows.column("bin").to_pylist()).items())
+    assert len(counts) > 1 and rows.num_rows > 20
+    digests = [B._digests(range(1, s.versions, 2), counts)(order.to_batches(7)) for order in (rows, rows.take(list(range(9, rows.num_rows)) + list(range(9))), rows.take(list(range(rows.num_rows))[::-1]))]
+    found = [[b.to_pylist() for b in d] for d in digests]
+    assert len(found[0][0]) == 3 and found[0] == found[1] == found[2]
+    with pytest.raises(RuntimeError, match="not whole"):
+        list(B._digests(range(1), counts)(rows.slice(1).to_batches()))
+
+
 def test_matches_around_edits(spark):
     base = bytes(range(65, 91)) * 40
     hits = [(0, 3, 0, b""), (30, 31, 1, b"longer than it was"), (32, 60, 1, b"y"), (60, 61, 2, b""), (1000, 1040, 0, b"z" * 9)]
