@@ -127,3 +127,20 @@ def test_counted_sets_leave_no_bins_behind(spark):
     ratios = E.swept_ratios(spark, SF, ("customer",), [("a", SMALL, 512)])
     assert [sorted(p.name for p in made.iterdir()) for made in set(root.glob("sweep-*")) - before] == [["counted"]]
     assert ratios.count() == 2
+
+
+def test_bins_are_written_by_as_few_tasks_as_bytes_and_cores_need(spark, monkeypatch):
+    """Shuffle partitions are not what decides: many would make many small files, few would make tasks sort too much."""
+    rows = spark.range(3000).selectExpr("id AS k", "repeat('x', 50) AS t")
+    kept = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    cores = 2 * spark.sparkContext.defaultParallelism
+    try:
+        for partitions, most, want in ((64, B.SORT_BYTES, cores), (1, 51 * 3000 // (3 * cores), 3 * cores)):
+            spark.conf.set("spark.sql.shuffle.partitions", partitions)
+            monkeypatch.setattr(B, "SORT_BYTES", most)
+            scratch = Scratch(spark, "test")
+            bins = B.binned(rows, 6, 3, scratch)
+            files = len(list(Path(scratch.root.removeprefix("file://"), "bins").glob("part-*")))
+            assert want // 2 <= files <= want + 1 and bins.agg(F.sum("raw")).first()[0] == 51 * 3000
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", kept)
