@@ -144,3 +144,37 @@ def test_bins_are_written_by_as_few_tasks_as_bytes_and_cores_need(spark, monkeyp
             assert want // 2 <= files <= want + 1 and bins.agg(F.sum("raw")).first()[0] == 51 * 3000
     finally:
         spark.conf.set("spark.sql.shuffle.partitions", kept)
+
+
+def test_long_rows_are_packed_in_small_batches(spark, monkeypatch):
+    """What is sent to a worker at once is bounded by bytes, not only by rows; the session's own setting stays."""
+    pack, before = B._pack, spark.conf.get(B._BATCH)
+
+    def watched(versions, bin_bytes):
+        def mapper(batches):
+            def small():
+                for b in batches:
+                    assert b.num_rows == 1 or b.nbytes < 3 << 20
+                    yield b
+
+            yield from pack(versions, bin_bytes)(small())
+
+        return mapper
+
+    monkeypatch.setattr(B, "_pack", watched)
+    monkeypatch.setattr(B, "BATCH_BYTES", 1 << 20)
+    rows = spark.range(64).selectExpr("id * 3 AS k", "repeat('x', 500000) AS t")
+    assert B.binned(rows, 6, 3, Scratch(spark, "test")).agg(F.sum("raw")).first()[0] == 64 * 500001
+    assert spark.conf.get(B._BATCH) == before
+
+
+def test_a_sweep_ends_when_the_shuffles_of_its_tables_are_gone(spark, monkeypatch):
+    """Two rounds may be too few: here a shuffle goes in the fourth."""
+    scratch, rounds = Scratch(spark, "test"), []
+    scratch.keep(spark.range(5000).repartition(5, "id"), "rows")
+    assert len(scratch.shuffles) == 1
+    last = set(scratch.shuffles)
+    monkeypatch.setattr(Scratch, "_registered", lambda self: last if len(rounds) < 4 else set())
+    monkeypatch.setattr(time, "sleep", rounds.append)
+    scratch.sweep()
+    assert not scratch.shuffles and len(rounds) == 4
